@@ -183,24 +183,25 @@ def _stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 class Trie:
-    """Path-compressed prefix tree of ascending hash arrays; a leaf names its set's owner."""
+    """Path-compressed prefix tree of ascending hash arrays. ``under`` has a bit for each set below a node."""
 
-    __slots__ = ("run", "below", "leaf", "least", "most")
+    __slots__ = ("run", "below", "leaf", "least", "most", "under")
 
     def __init__(self, run: np.ndarray, size: int):
-        self.run, self.below, self.leaf, self.least, self.most = run, {}, False, size, size
+        self.run, self.below, self.leaf, self.least, self.most, self.under = run, {}, False, size, size, 0
 
-    def insert(self, x: np.ndarray, size: int) -> None:
+    def insert(self, x: np.ndarray, size: int, bit: int) -> None:
         node = self
         while True:
-            before = node.least, node.most
+            before = node.least, node.most, node.under
+            node.under |= bit
             node.least, node.most = min(node.least, size), max(node.most, size)
             n = min(len(node.run), len(x))
             other = np.flatnonzero(node.run[:n] != x[:n])
             same = int(other[0]) if len(other) else n
             if same < len(node.run):  # split: what the node held moves below the common part
                 rest = Trie(node.run[same:], size)
-                rest.below, rest.leaf, (rest.least, rest.most) = node.below, node.leaf, before
+                rest.below, rest.leaf, (rest.least, rest.most, rest.under) = node.below, node.leaf, before
                 node.run, node.below, node.leaf = node.run[:same], {int(rest.run[0]): rest}, False
             x = x[same:]
             if not len(x):
@@ -209,19 +210,18 @@ class Trie:
             child = node.below.get(int(x[0]))
             if child is None:
                 leaf = Trie(x, size)
-                leaf.leaf = True
+                leaf.leaf, leaf.under = True, bit
                 node.below[int(x[0])] = leaf
                 return
             node = child
 
-    def finds(self, x: np.ndarray, scheme: Scheme) -> bool:
-        """Whether a stored set links with x."""
+    def finds(self, x: np.ndarray, scheme: Scheme, wanted: int) -> bool:
+        """Whether one of the wanted sets links with x."""
         a = len(x)
         stack = [(self, 0, 0)]
         while stack:
             node, depth, common = stack.pop()
-            # linked sizes only
-            if node.most * scheme.q < a * scheme.p or a * scheme.q < node.least * scheme.p:
+            if not node.under & wanted or node.most * scheme.q < a * scheme.p or a * scheme.q < node.least * scheme.p:
                 continue
             need = scheme.needed(a, node.least)
             if len(node.run):
@@ -271,11 +271,15 @@ def link_block(sets: list[np.ndarray], owners: list[int], scheme: Scheme) -> lis
     for i, own in enumerate(kept):
         x, n = sets[own], size[i]
         fit = np.flatnonzero((size[:i] * scheme.q >= n * scheme.p) & (n * scheme.q >= size[:i] * scheme.p))
-        near: set[int] = set()
+        near: dict[int, int] = {}
         for some in np.array_split(fit, len(fit) // 4096 + 1):
             differ = np.bitwise_count(maps[some] ^ maps[i]).sum(axis=1, dtype=np.int64)
-            near.update(np.unique(cluster[some[differ * (scheme.q + scheme.p) <= (scheme.q - scheme.p) * (size[some] + n)]]).tolist())
-        linked = [c for c in near if tries[c].finds(x, scheme)]
+            some = some[differ * (scheme.q + scheme.p) <= (scheme.q - scheme.p) * (size[some] + n)]
+            for c in np.unique(cluster[some]).tolist():
+                flags = np.zeros(i, bool)
+                flags[some[cluster[some] == c]] = True
+                near[c] = near.get(c, 0) | int.from_bytes(np.packbits(flags, bitorder="little").tobytes(), "little")
+        linked = [c for c, wanted in near.items() if tries[c].finds(x, scheme, wanted)]
         if not linked:
             tries[i], members[i] = Trie(np.zeros(0, U), int(n)), []
             linked = [i]
@@ -284,13 +288,13 @@ def link_block(sets: list[np.ndarray], owners: list[int], scheme: Scheme) -> lis
             if c != home:
                 out.append((owners[kept[members[home][0]]], owners[kept[members[c][0]]]))
                 for j in members[c]:
-                    tries[home].insert(sets[kept[j]], int(size[j]))
+                    tries[home].insert(sets[kept[j]], int(size[j]), 1 << j)
                 members[home] += members.pop(c)
                 del tries[c]
                 cluster[cluster == c] = home
         if members[home]:
             out.append((owners[kept[members[home][0]]], owners[own]))
-        tries[home].insert(x, int(n))
+        tries[home].insert(x, int(n), 1 << i)
         members[home].append(i)
         cluster[i] = home
     return [(a, b) for a, b in out if a != b]
@@ -397,6 +401,11 @@ def _close(similarity: str):
     return run
 
 
+def tasks(spark) -> int:
+    """A fixed number of partitions, for work whose cost isn't in its bytes: adaptive execution would join them."""
+    return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
 def _chunk_pairs(chunk: str, n_chunks: str):
     """Chunk c of several meets each other chunk once: pairs (i, j) with i <= j, numbered i * n + j."""
     return F.transform(F.sequence(F.lit(0), F.col(n_chunks) - 1), lambda j: F.least(j, F.col(chunk)) * F.col(n_chunks) + F.greatest(j, F.col(chunk)))
@@ -416,7 +425,7 @@ def _take_apart(placed: DataFrame, profile: DataFrame, similarity: str, block_ro
     rows = large.select(F.col("node").alias("doc_id"), "block").join(profile.where("n_shingles > 0"), "doc_id").select("doc_id", "block", "n_shingles", "bitmap")
     binned = checkpoint(spark, rows.mapInArrow(_bins(similarity), "block long, bin int, guest boolean, doc long, n long, bitmap binary"))
     dealt = _deal(binned, ["block", "bin"], block_rows)
-    edges = dealt.repartition("block", "bin", "pair").sortWithinPartitions("block", "bin", "pair", "guest", "doc").mapInArrow(_close(similarity), "a long, b long")
+    edges = dealt.repartition(tasks(spark), "block", "bin", "pair").sortWithinPartitions("block", "bin", "pair", "guest", "doc").mapInArrow(_close(similarity), "a long, b long")
     smaller = components(edges).select("node", F.col("component").alias("block"))
     return checkpoint(spark, placed.where(F.col("n_members") <= block_rows).select("node", "block").unionByName(smaller))
 
@@ -439,7 +448,7 @@ def similar_components(docs: DataFrame, n: int = 3, similarity: str = "0.9", blo
         chunks = placed.groupBy("block").count().where(F.col("count") > block_rows).select("block", F.ceil(F.col("count") / F.lit(block_rows)).cast("int").alias("n_chunks"))
         held = sets.join(chunks, "block", "left").withColumn("n_chunks", F.coalesce("n_chunks", F.lit(1))).withColumn("chunk", F.pmod(F.xxhash64("doc"), F.col("n_chunks")).cast("int"))
         dealt = held.select("block", "doc", "tokens", F.explode(_chunk_pairs("chunk", "n_chunks")).alias("pair"))
-    links = dealt.repartition("block", "pair").sortWithinPartitions("block", "pair", "doc").mapInArrow(_verify(similarity), "a long, b long")
+    links = dealt.repartition(tasks(spark), "block", "pair").sortWithinPartitions("block", "pair", "doc").mapInArrow(_verify(similarity), "a long, b long")
     return components(links).select(F.col("node").alias("doc_id"), F.col("component").alias("component_id"))
 
 
