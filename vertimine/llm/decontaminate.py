@@ -162,7 +162,7 @@ def _judge(blocks, with_text: bool):
                 ids = [sorted(x[2] for x in found.get(r, ())) for r in range(words.rows)]
                 yield pa.record_batch({
                     "doc_id": part.column("doc_id"), **({"text": part.column("text")} if with_text else {}), "n_words": words.count.astype(np.int64),
-                    "n_hit": n_hit.astype(np.int64), "items": pa.array(ids, pa.list_(pa.string())),
+                    "n_hit": n_hit.astype(np.int64), "items": pa.array(ids, pa.list_(pa.string())), **({"rest": part.column("rest")} if "rest" in part.schema.names else {}),
                 })
 
     return run
@@ -201,11 +201,11 @@ def shingle_rarity(docs: DataFrame, items: list[tuple[str, str]], window: int) -
     return {r.shingle & 0xFFFFFFFFFFFFFFFF: r.n for r in counts.collect()}  # at most one row for each shingle of the benchmark
 
 
-def find_contamination(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_bytes: int = 16 << 20, broadcast_bytes: int = 256 << 20, with_text: bool = True) -> DataFrame:
-    """doc_id, text (if asked for), n_words, n_hit and the sorted ids of the items with a window in the document."""
+def find_contamination(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_bytes: int = 16 << 20, broadcast_bytes: int = 256 << 20, with_text: bool = True, carry: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, text (if asked for), n_words, n_hit, the sorted ids of the items with a window in the document, and carried columns as a struct ``rest``."""
     spark = docs.sparkSession
     ship(spark)
-    docs = docs.select("doc_id", F.col("text").cast("string").alias("text"))
+    docs = docs.select("doc_id", F.col("text").cast("string").alias("text"), *([F.struct(*carry).alias("rest")] if carry else []))
     size = benchmark.agg(F.coalesce(F.sum(F.octet_length(F.col("text").cast("string"))), F.lit(0)).alias("n")).first().n
     if size > broadcast_bytes:
         return _in_several_scans(docs, benchmark, window, block_bytes, broadcast_bytes, size)
@@ -227,7 +227,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, window: int = 10,
 
 
 def _schema(docs: DataFrame) -> str:
-    return f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, text string, n_words long, n_hit long, items array<string>"
+    return f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, text string, n_words long, n_hit long, items array<string>" + (f", rest {docs.schema['rest'].dataType.simpleString()}" if "rest" in docs.columns else "")
 
 
 def _span_rows(shared):
@@ -259,14 +259,16 @@ def _in_several_scans(docs: DataFrame, benchmark: DataFrame, window: int, block_
         spans = one if spans is None else spans.unionByName(one)
     hits = spans.select("digest", F.explode(F.sequence("at", F.col("at") + F.col("n") - 1)).alias("word")).groupBy("digest").agg(F.count_distinct("word").alias("n_hit"))
     listed = spans.groupBy("digest").agg(F.array_sort(F.collect_set("item")).alias("items"))
-    counted = keyed.mapInArrow(_word_counts, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, text string, digest string, n_words long")
-    return counted.join(hits, "digest", "left").join(listed, "digest", "left").select("doc_id", "text", "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<string>")).alias("items"))
+    more = ["rest"] if "rest" in docs.columns else []
+    form = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, text string, digest string, n_words long" + "".join(f", rest {docs.schema['rest'].dataType.simpleString()}" for _ in more)
+    counted = keyed.mapInArrow(_word_counts, form)
+    return counted.join(hits, "digest", "left").join(listed, "digest", "left").select("doc_id", "text", "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<string>")).alias("items"), *more)
 
 
 def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for part in slices(batch):
-            yield pa.record_batch({"doc_id": part.column("doc_id"), "text": part.column("text"), "digest": part.column("digest"), "n_words": Words(part.column("text"), ALNUM, lower=True).count.astype(np.int64)})
+            yield pa.record_batch({"doc_id": part.column("doc_id"), "text": part.column("text"), "digest": part.column("digest"), "n_words": Words(part.column("text"), ALNUM, lower=True).count.astype(np.int64), **({"rest": part.column("rest")} if "rest" in part.schema.names else {})})
 
 
 def without_text(found: DataFrame) -> DataFrame:

@@ -42,7 +42,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from vertimine.llm.graph import components
-from vertimine.llm.textkit import U, Words, checkpoint, group_starts, mix, ship, slices, whole_groups, windows
+from vertimine.llm.textkit import U, Words, checkpoint, group_starts, mix, release, ship, slices, whole_groups, windows
 
 FLUSH_ROWS = 3_000_000
 
@@ -437,6 +437,7 @@ def similar_components(docs: DataFrame, n: int = 3, similarity: str = "0.9", blo
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     profile = set_profile(docs, n) if profile is None else profile
     found = components(candidate_edges(docs, n, similarity))
+    release(spark)
     sizes = found.groupBy("component").agg(F.count("*").alias("n_members"))
     placed = checkpoint(spark, found.join(sizes, "component").select("node", F.col("component").alias("block"), "n_members"))
     most = placed.agg(F.max("n_members")).first()[0] or 0
@@ -449,7 +450,9 @@ def similar_components(docs: DataFrame, n: int = 3, similarity: str = "0.9", blo
         held = sets.join(chunks, "block", "left").withColumn("n_chunks", F.coalesce("n_chunks", F.lit(1))).withColumn("chunk", F.pmod(F.xxhash64("doc"), F.col("n_chunks")).cast("int"))
         dealt = held.select("block", "doc", "tokens", F.explode(_chunk_pairs("chunk", "n_chunks")).alias("pair"))
     links = dealt.repartition(tasks(spark), "block", "pair").sortWithinPartitions("block", "pair", "doc").mapInArrow(_verify(similarity), "a long, b long")
-    return components(links).select(F.col("node").alias("doc_id"), F.col("component").alias("component_id"))
+    linked = components(links)
+    release(spark)
+    return linked.select(F.col("node").alias("doc_id"), F.col("component").alias("component_id"))
 
 
 def set_profile(docs: DataFrame, n: int) -> DataFrame:

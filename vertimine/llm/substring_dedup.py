@@ -242,46 +242,46 @@ def _cut(window: int):
                     kept.append(b" ".join(own))
                 yield pa.record_batch({
                     "doc": part.column("doc"), "n_words": words.count.astype(np.int64), "n_removed": removed,
-                    "kept": pa.array(kept, pa.binary()).cast(pa.string()), "text": part.column("text"),
+                    "kept": pa.array(kept, pa.binary()).cast(pa.string()), "text": part.column("text"), "rest": part.column("rest"),
                 })
 
     return run
 
 
 def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in _cut_to_digest(batches):
-        yield batch
-
-
-def _cut_to_digest(batches):
     for b in batches:
         kept = [hashlib.sha256(x.encode()).hexdigest() for x in b.column("kept").to_pylist()]
         yield pa.record_batch({"doc": b.column("doc"), "n_words": b.column("n_words"), "n_removed": b.column("n_removed"), "kept_sha256": pa.array(kept, pa.string())})
 
 
-def repeated_runs(docs: DataFrame, window: int = 50) -> tuple[DataFrame, DataFrame]:
-    """(keyed texts, their runs of repeated windows as doc, loc, n); see ``remove_repeats``."""
+def repeated_runs(docs: DataFrame, window: int = 50, carry: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame]:
+    """(keyed texts, their runs of repeated windows as doc, loc, n); see ``remove_repeats``.
+
+    Both joins of the plan read the same exchange of texts by document, which Spark reuses; so the first carries
+    the columns of the second."""
     ship(docs.sparkSession)
-    keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("doc"), F.col("text").cast("string").alias("text"))
-    anchors = keyed.mapInArrow(_emit_anchors(window), "k long, doc long, loc long")
+    rest = F.struct(*carry) if carry else F.lit(True)
+    keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("doc"), F.col("text").cast("string").alias("text"), rest.alias("rest"))
+    anchors = keyed.select("doc", "text").mapInArrow(_emit_anchors(window), "k long, doc long, loc long")
     shared = anchors.repartition("k").sortWithinPartitions("k", "doc").mapInArrow(_shared, "doc long, loc long")
     places = shared.groupBy("doc").agg(F.collect_list("loc").alias("locs"))
-    around = keyed.join(places.hint("shuffle_hash"), "doc").select("doc", "text", "locs")
+    around = keyed.join(places.hint("shuffle_hash"), "doc").select("doc", "text", "locs", "rest")
     spans = around.mapInArrow(_emit_windows(window), "k long, k2 long, doc long, loc long, n int")
     runs = spans.repartition("k").sortWithinPartitions("k", "k2", "doc").mapInArrow(_later, "doc long, loc long, n int")
     return keyed, runs
 
 
-def _joined(docs: DataFrame, window: int) -> DataFrame:
-    keyed, runs = repeated_runs(docs, window)
+def _joined(docs: DataFrame, window: int, carry: tuple[str, ...] = ()) -> DataFrame:
+    keyed, runs = repeated_runs(docs, window, carry)
     gathered = runs.groupBy("doc").agg(F.collect_list(F.struct("loc", "n")).alias("runs"))
-    return keyed.join(gathered.hint("shuffle_hash"), "doc", "left").select("doc", "text", "runs")
+    return keyed.join(gathered.hint("shuffle_hash"), "doc", "left").select("doc", "text", "runs", "rest")
 
 
-def remove_repeats(docs: DataFrame, window: int = 50) -> DataFrame:
-    """Every document with what is left of it: doc_id, text, n_words, n_removed, kept (words joined by one blank)."""
-    out = _joined(docs, window).mapInArrow(_cut(window), "doc long, n_words long, n_removed long, kept string, text string")
-    return out.select(F.nullif("doc", F.lit(LAST)).alias("doc_id"), "text", "n_words", "n_removed", "kept")
+def remove_repeats(docs: DataFrame, window: int = 50, carry: tuple[str, ...] = ()) -> DataFrame:
+    """Every document with what is left of it: doc_id, text, n_words, n_removed, kept (words joined by one blank), and carried columns as a struct ``rest``."""
+    joined = _joined(docs, window, carry)
+    out = joined.mapInArrow(_cut(window), f"doc long, n_words long, n_removed long, kept string, text string, rest {joined.schema['rest'].dataType.simpleString()}")
+    return out.select(F.nullif("doc", F.lit(LAST)).alias("doc_id"), "text", "n_words", "n_removed", "kept", "rest")
 
 
 def digests(docs: DataFrame, window: int = 50) -> DataFrame:

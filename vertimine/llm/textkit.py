@@ -7,6 +7,7 @@ multiple of the slice (or of one document, if that is longer).
 
 from __future__ import annotations
 
+import gc
 import os
 import shutil
 import tempfile
@@ -217,10 +218,24 @@ def ship(spark) -> None:
     _shipped.add(app)
 
 
+def release(spark) -> None:
+    """Lets Spark delete the shuffle files of finished jobs now; else they stay until the driver collects its garbage."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
+def checkpoint_folder(spark) -> str:
+    """The shared folder the cluster names; one of its own where none is set, as in tests."""
+    where = spark.conf.get("spark.checkpoint.dir", None)
+    if not where:
+        context = spark.sparkContext._jsc.sc().getCheckpointDir()
+        where = context.get() if context.isDefined() else tempfile.mkdtemp(prefix="checkpoint-")
+    if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
+        spark.sparkContext.setCheckpointDir(where)
+    return where
+
+
 def checkpoint(spark, df):
     """Cuts the lineage at a copy in the shared checkpoint folder, which a lost executor doesn't take along."""
-    if not spark.conf.get("spark.checkpoint.dir", None) and not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp())
-    elif not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir"))
+    checkpoint_folder(spark)
     return df.checkpoint(eager=True)
