@@ -70,7 +70,7 @@ def encode(long: DataFrame, minsup, order: str = "support_asc", block: int = BLO
 
 def _ranked(spark, long, n, need, got, block) -> Encoded:
     table = spark.createDataFrame([(x, i) for i, (x, _) in enumerate(got)], "item string, rank int")
-    rows = long.join(F.broadcast(table), "item").select("tid", F.col("rank").alias("item"), F.expr(f"cast(tid div {block} as int)").alias("block"))
+    rows = long.join(F.broadcast(table), "item").select("tid", F.col("rank").alias("item"), F.expr(f"tid div {block}").alias("block"))
     return Encoded(spark, n, need, [x for x, _ in got], [int(s) for _, s in got], rows, long)
 
 
@@ -135,7 +135,7 @@ def to_horizontal(v: DataFrame) -> DataFrame:
 
 def diff_root(e: Encoded) -> DataFrame:
     """(item, block, tids) of the transactions that lack each item; a block that an item misses counts whole."""
-    universe = e.long.select("tid").distinct().select("tid", F.expr(f"cast(tid div {BLOCK} as int)").alias("block")).groupBy("block").agg(F.array_sort(F.collect_list("tid")).alias("all"))
+    universe = e.long.select("tid").distinct().select("tid", F.expr(f"tid div {BLOCK}").alias("block")).groupBy("block").agg(F.array_sort(F.collect_list("tid")).alias("all"))
     items = e.spark.createDataFrame([(i,) for i in range(len(e.items))], "item int")
     grid = universe.crossJoin(F.broadcast(items))  # one row for each block and frequent item
     return grid.join(vertical(e), ["item", "block"], "left").select("item", "block", F.when(F.col("tids").isNull(), F.col("all")).otherwise(F.array_except("all", "tids")).alias("tids"))
