@@ -9,7 +9,7 @@ row for each word, so only sampled anchors are compared first:
 * two equal windows at any two positions share an anchor at the same shift, since some
   shift below the period takes both residues into the set. So a window without a shared
   anchor is unique, and only windows around shared anchors are extended and compared
-  whole, under 128 bits.
+  whole, under 96 bits (10**13 windows then leave one chance in a thousand of any false match).
 
 Each map task first settles what it can by itself: of the equal anchors or windows it
 saw, one row (that of the smallest document) stays open for the shuffle, the others are
@@ -170,7 +170,7 @@ def _emit_windows(window: int):
             d, l = d[runs], l[runs] | 1
             k = mix(d.view(U) ^ mix(l.view(U)))
             return pa.record_batch({
-                "k": _signed(np.concatenate([a[open_], k])), "k2": _signed(np.concatenate([b[open_], k])), "doc": np.concatenate([doc[open_], d]),
+                "k": _signed(np.concatenate([a[open_], k])), "k2": np.concatenate([b[open_], (k >> U(32)).astype(np.uint32)]).view(np.int32), "doc": np.concatenate([doc[open_], d]),
                 "loc": np.concatenate([loc[open_], l]), "n": np.concatenate([np.ones(int(open_.sum()), np.int32), length]),
             })
 
@@ -192,7 +192,7 @@ def _emit_windows(window: int):
                 if not len(start):
                     continue
                 row = words.row_of_word()[start]
-                held.append((windows(hashes, window)[start], windows(words.hashes(1), window, 1)[start], part.column("doc").to_numpy()[row], _loc(words.position()[start], tags[row], 0)))
+                held.append((windows(hashes, window)[start], (windows(words.hashes(1), window, 1)[start] >> U(32)).astype(np.uint32), part.column("doc").to_numpy()[row], _loc(words.position()[start], tags[row], 0)))
                 n += len(start)
                 if n >= FLUSH_ROWS:
                     yield flush()
@@ -266,7 +266,7 @@ def repeated_runs(docs: DataFrame, window: int = 50, carry: tuple[str, ...] = ()
     shared = anchors.repartition("k").sortWithinPartitions("k", "doc").mapInArrow(_shared, "doc long, loc long")
     places = shared.groupBy("doc").agg(F.collect_list("loc").alias("locs"))
     around = keyed.join(places.hint("shuffle_hash"), "doc").select("doc", "text", "locs", "rest")
-    spans = around.mapInArrow(_emit_windows(window), "k long, k2 long, doc long, loc long, n int")
+    spans = around.mapInArrow(_emit_windows(window), "k long, k2 int, doc long, loc long, n int")
     runs = spans.repartition("k").sortWithinPartitions("k", "k2", "doc").mapInArrow(_later, "doc long, loc long, n int")
     return keyed, runs
 
