@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import checkpoint
+from vertimine.llm.textkit import checkpoint, release
 
 
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
@@ -31,5 +31,7 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         if state == before and state.n == state.d:
             break
         before = state
+        del both, low, large, low2, small
+        release(spark)  # plans and shuffle files of the round
     roots = nodes.select(F.col("hi").alias("node")).unionAll(nodes.select(F.col("lo").alias("node"))).distinct()
     return roots.join(now, roots.node == now.hi, "left").select("node", F.coalesce("lo", "node").alias("component"))

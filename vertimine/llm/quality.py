@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import NON_BLANK, U, Words, ship, slices, windows
+from vertimine.llm.textkit import NON_BLANK, U, Words, release, ship, slices, windows
 
 CUT = 0.3
 KINDS = 8
@@ -88,13 +88,13 @@ N_FEATURES = 3 * (KINDS + 7) + 5
 def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for part in slices(batch):
-            yield pa.record_batch({"doc_id": part.column("doc_id"), "x": pa.array(list(features(part.column("text"))), pa.list_(pa.float64()))})
+            yield pa.record_batch({"doc_id": part.column("doc_id"), "x": pa.array([x.tobytes() for x in features(part.column("text"))], pa.binary())})
 
 
 class Ranking:
     """Weights over standardised features, the cut and the scale of scores."""
 
-    def __init__(self, x: np.ndarray, y: np.ndarray, pairs: int = 60_000, steps: int = 300, penalty: float = 1e-3, seed: int = 5):
+    def __init__(self, x: np.ndarray, y: np.ndarray, pairs: int = 30_000, steps: int = 300, penalty: float = 1e-3, seed: int = 5):
         self.mean = x.mean(axis=0) if len(x) else np.zeros(N_FEATURES)
         self.std = x.std(axis=0) + 1e-6 if len(x) else np.ones(N_FEATURES)
         self.weights, self.cut, self.scale = np.zeros(N_FEATURES), 0.0, 1.0
@@ -108,7 +108,7 @@ class Ranking:
         w, m, v = self.weights, np.zeros(N_FEATURES), np.zeros(N_FEATURES)
         for t in range(1, steps + 1):
             lost = 1 / (1 + np.exp(np.clip(d @ w, -30, 30)))  # chance the model gives to the wrong order
-            g = -(d * lost[:, None]).mean(axis=0) + penalty * w
+            g = -(lost @ d) / pairs + penalty * w
             m, v = 0.9 * m + 0.1 * g, 0.99 * v + 0.01 * g * g
             w = w - 0.05 * (m / (1 - 0.9 ** t)) / (np.sqrt(v / (1 - 0.99 ** t)) + 1e-9)
         self.weights = w
@@ -152,8 +152,12 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 20_000) -> Rankin
     chosen = labels.where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull() & ~is_held_out()).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality"))
     chosen = chosen.orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(sample_rows)  # what is broadcast has this bound
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(chosen.select("doc_id").distinct()), "doc_id", "left_semi")
-    rows = texts.mapInArrow(_measure, "doc_id long, x array<double>").join(F.broadcast(chosen), "doc_id").orderBy("doc_id", "quality").limit(2 * sample_rows).collect()
-    return Ranking(np.array([r.x for r in rows], float).reshape(-1, N_FEATURES), np.array([r.quality for r in rows], int))
+    rows = texts.mapInArrow(_measure, "doc_id long, x binary").join(F.broadcast(chosen), "doc_id").orderBy("doc_id", "quality").limit(2 * sample_rows).collect()
+    x = np.frombuffer(b"".join(bytes(r.x) for r in rows)).reshape(-1, N_FEATURES)
+    out = Ranking(x, np.array([r.quality for r in rows], int))
+    del rows, x
+    release(docs.sparkSession)
+    return out
 
 
 def score_documents(docs: DataFrame, ranking: Ranking) -> DataFrame:
