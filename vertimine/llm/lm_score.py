@@ -43,7 +43,7 @@ from vertimine.llm.textkit import checkpoint, ship, slices
 
 HEAD, CLASS_SIZE, HIDDEN = 1023, 32, 16
 BANDS = 48
-KNOWN = 300_000
+KNOWN = 150_000
 SHARE, SHARD_TOKENS, ROUNDS = 1 / 32, 200_000, 1
 LANES, WINDOW, TRAIN_LANES, TRAIN_WINDOW = 384, 48, 32, 20
 END = " end"  # no word holds a blank
