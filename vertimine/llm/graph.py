@@ -19,7 +19,6 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     spark = edges.sparkSession
     now = checkpoint(spark, edges.where("a is not null and b is not null").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct())
     nodes = now
-    before = None
     for _ in range(most_rounds):
         both = now.select(F.col("hi").alias("u"), F.col("lo").alias("v")).unionAll(now.where("hi != lo").select(F.col("lo").alias("u"), F.col("hi").alias("v")))
         low = checkpoint(spark, both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")))
@@ -27,11 +26,11 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         low2 = checkpoint(spark, large.groupBy("hi").agg(F.min("lo").alias("m")))
         small = large.join(low2, "hi")
         now = checkpoint(spark, small.where("lo != m").select(F.col("lo").alias("hi"), F.col("m").alias("lo")).unionAll(low2.select("hi", F.col("m").alias("lo"))).where("hi != lo").distinct())
-        state = now.agg(F.count("*").alias("n"), F.sum(F.col("lo").cast("decimal(38,0)")).alias("s"), F.sum(F.col("hi").cast("decimal(38,0)")).alias("h"), F.count_distinct("hi").alias("d")).first()
-        if state == before and state.n == state.d:
-            break
-        before = state
-        del both, low, large, low2, small
+        ends = now.select(F.col("hi").alias("node"), F.lit(1).alias("h"), F.lit(0).alias("l")).unionAll(now.select("lo", F.lit(0), F.lit(1))).groupBy("node").agg(F.sum("h").alias("h"), F.sum("l").alias("l"))
+        state = ends.agg(F.coalesce(F.max("h"), F.lit(0)).alias("parents"), F.count_if((F.col("h") > 0) & (F.col("l") > 0)).alias("inner")).first()
+        del both, low, large, low2, small, ends
         release(spark)  # plans and shuffle files of the round
+        if state.parents <= 1 and not state.inner:  # only stars are left
+            break
     roots = nodes.select(F.col("hi").alias("node")).unionAll(nodes.select(F.col("lo").alias("node"))).distinct()
     return roots.join(now, roots.node == now.hi, "left").select("node", F.coalesce("lo", "node").alias("component"))
