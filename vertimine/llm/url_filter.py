@@ -18,10 +18,12 @@ further columns are ignored.
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import checkpoint
+from vertimine.llm.textkit import checkpoint_folder
 
 #: (verdict, host, path); fixed values
 RULES = (("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/"))
@@ -31,6 +33,14 @@ DAMPING, ROUNDS, WRITE_EVERY, THRESHOLD = 0.85, 12, 6, 0.5
 SPLIT = r"(?s)^.*?://([^/?#]*)([^?#]*)"
 
 
+def written(spark, df: DataFrame) -> DataFrame:
+    """A copy as a table in the shared folder. (A checkpointed frame would keep its partitioning by expressions on the pages'
+    url, which the planner can't resolve where the copy is used twice.)"""
+    where = f"{checkpoint_folder(spark)}/hosts-{uuid.uuid4().hex}"
+    df.write.parquet(where)
+    return spark.read.schema(df.schema).parquet(where)
+
+
 def host_of(url: Column) -> Column:
     return F.translate(F.coalesce(F.regexp_extract(url, SPLIT, 1), F.lit("")), UPPER, LOWERED)
 
@@ -90,16 +100,16 @@ def propagate(edges: DataFrame, seeds: DataFrame, rounds: int = ROUNDS) -> DataF
     spark = edges.sparkSession
     both = edges.select(F.lit("trust").alias("kind"), "src", "dst", "w").unionAll(edges.select(F.lit("distrust"), "dst", "src", "w"))
     out = both.groupBy("kind", "src").agg(F.sum("w").alias("all"))
-    steps = checkpoint(spark, both.join(out, ["kind", "src"]).select("kind", "src", "dst", (F.col("w") / F.col("all")).alias("p")))
+    steps = written(spark, both.join(out, ["kind", "src"]).select("kind", "src", "dst", (F.col("w") / F.col("all")).alias("p")))
     totals = seeds.groupBy("kind").agg(F.sum("weight").alias("all"))
-    start = checkpoint(spark, seeds.join(F.broadcast(totals), "kind").select("kind", "host", (F.col("weight") / F.col("all")).alias("r")))
+    start = written(spark, seeds.join(F.broadcast(totals), "kind").select("kind", "host", (F.col("weight") / F.col("all")).alias("r")))
     home = start.select("kind", "host", (F.col("r") * F.lit(1 - DAMPING)).alias("r"))
     rank = start
     for k in range(1, rounds + 1):
         moved = rank.join(steps, (rank.kind == steps.kind) & (rank.host == steps.src)).select(rank.kind, F.col("dst").alias("host"), (F.col("r") * F.col("p") * F.lit(DAMPING)).alias("r"))
         rank = moved.unionAll(home).groupBy("kind", "host").agg(F.sum("r").alias("r"))
         if k % WRITE_EVERY == 0 or k == rounds:
-            rank = checkpoint(spark, rank)
+            rank = written(spark, rank)
     return rank.groupBy("host").agg(F.coalesce(F.sum(F.when(F.col("kind") == "trust", F.col("r"))), F.lit(0.0)).alias("trust"), F.coalesce(F.sum(F.when(F.col("kind") == "distrust", F.col("r"))), F.lit(0.0)).alias("distrust"))
 
 
@@ -110,7 +120,7 @@ def judge(pages: DataFrame, rules=RULES, threshold: float = THRESHOLD) -> DataFr
     ruled = with_rule(pages.select("page_id", "url", host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path")), rules)
     seeds = ruled.where("ruled is not null and host != ''").groupBy(F.when(F.col("ruled") == "allow", "trust").otherwise("distrust").alias("kind"), "host").agg(F.count("*").cast("double").alias("weight"))
     ranks = propagate(host_edges(pages), seeds)
-    hosts = checkpoint(spark, ranks.select(F.col("host").alias("h"), "trust", "distrust", (F.col("distrust") > F.lit(threshold) * (F.col("trust") + F.col("distrust")) + F.lit(1e-12)).alias("bad")))
+    hosts = written(spark, ranks.select(F.col("host").alias("h"), "trust", "distrust", (F.col("distrust") > F.lit(threshold) * (F.col("trust") + F.col("distrust")) + F.lit(1e-12)).alias("bad")))
     joined = ruled.join(hosts, ruled.host == hosts.h, "left")
     return joined.select("page_id", "host", "path", "rule", F.coalesce("ruled", F.when(F.col("bad"), "block").otherwise("allow")).alias("verdict"), F.round(F.coalesce("trust", F.lit(0.0)), 9).alias("trust"), F.round(F.coalesce("distrust", F.lit(0.0)), 9).alias("distrust"))
 
