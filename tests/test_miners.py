@@ -86,6 +86,10 @@ def test_random_against_enumeration(spark, seed):
     long = table(spark, baskets)
     assert rows(mine_frequent(long, need, "adaptive")) == want
     assert set(rows(mine_closed(long, need, order=r.choice(["lex", "support_asc", "support_desc"])))) == closed
+    for layout in ("tids", "diffs"):
+        assert set(rows(mine_closed(long, need, layout, order="lex" if seed % 2 else "support_asc", physical="levels"))) == closed
+        assert set(rows(mine_maximal(long, need, layout, physical="levels"))) == maximal
+    assert rows(A.expand_closed(mine_closed(long, need))) == want
     for order in ("lex", "class_size"):
         assert set(rows(mine_maximal(long, need, order=order, waves=1 + seed % 2))) == maximal
     assert set(rows(B.two_ended_maximal(long, need))) == maximal
@@ -106,6 +110,37 @@ def test_corner_cases(spark):
     assert set(rows(mine_maximal(lonely, 2))) == {"a|b", "c"}
 
 
+def test_large_classes_go_by_levels(running, monkeypatch):
+    from vertimine.operators import closed, maximal
+
+    def refuse(*_):
+        raise AssertionError("one task would hold a whole class")
+
+    monkeypatch.setattr(closed, "TASK_ENTRIES", 1)
+    monkeypatch.setattr(maximal, "TASK_ENTRIES", 1)
+    monkeypatch.setattr(closed, "closed_by_classes", refuse)
+    assert set(rows(mine_closed(running, 3))) == CLOSED and set(rows(mine_maximal(running, 3))) == MAXIMAL
+
+
+def test_rules_against_definition(running):
+    got = {(r.antecedent, r.consequent): (r.support, r.confidence) for r in A.association_rules(mine_frequent(running, 3), 0.7, strict=False).collect()}
+    want = {}
+    for whole, s in FREQUENT.items():
+        items = whole.split("|")
+        for k in range(1, len(items)):
+            for x in combinations(items, k):
+                c = s / FREQUENT["|".join(x)]
+                if c >= 0.7:
+                    want["|".join(x), "|".join(i for i in items if i not in x)] = (s, c)
+    assert got == want
+
+
+def test_dense_numbers(spark):
+    ids = [5, -3, 1 << 50, 77, 0]
+    got = {r.tid: r.pos for r in M.numbered(spark.createDataFrame([(i,) for i in ids], "tid long")).collect()}
+    assert got == {t: k for k, t in enumerate(sorted(ids))}
+
+
 def test_threshold_is_exact():
     assert E.to_abs("0.3", 15000) == 4500 and E.to_abs("0.1", 3) == 1
 

@@ -1,4 +1,7 @@
-"""Closed itemsets: the four-relation walk in class tasks, then one global step by signature."""
+"""Closed itemsets: the four-relation walk in class tasks or level by level, then one exact global step.
+
+The walk emits every closed set and some sets that are not closed; each of those has a superset of equal
+support among the candidates, so an anti join on containment settles the rest."""
 
 from __future__ import annotations
 
@@ -9,18 +12,27 @@ from pyspark.sql import functions as F
 
 from vertimine.functions.lists import signature
 from vertimine.functions.search import grow_closed
-from vertimine.operators.encode import Encoded, encode
-from vertimine.operators.frequent import class_lists
+from vertimine.operators.encode import Encoded, encode, frequent_pairs
+from vertimine.operators.frequent import TASK_ENTRIES, class_entries, class_lists, union_all
+from vertimine.plans.lineage import cut
 
 SIGNED = "ranks array<int>, support long, sig1 decimal(20,0), sig2 decimal(20,0)"
 
 
-def unite_by_signature(candidates: DataFrame) -> DataFrame:
-    """Candidates with one transaction set (equal support and 128-bit signature) have one closure: the union of their items."""
-    return candidates.groupBy("support", "sig1", "sig2").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("ranks")))).alias("ranks")).select("ranks", "support")
+def keep_closed(candidates: DataFrame, same: list[str]) -> DataFrame:
+    """Candidates without a larger one of equal support that contains them, compared under equal ``same`` columns.
+
+    Sets of equal transactions agree on support and signature; a clash of signatures only costs a comparison."""
+    c = candidates.withColumn("ranks", F.array_sort("ranks")).dropDuplicates(["ranks"])
+    big = c.select(F.col("ranks").alias("big"), *[F.col(s).alias(f"big_{s}") for s in same])
+    inside = (F.size("big") > F.size("ranks")) & (F.size(F.array_except("ranks", "big")) == 0)
+    for s in same:
+        inside = (F.col(s) == F.col(f"big_{s}")) & inside
+    return c.join(big, inside, "left_anti").select("ranks", "support")
 
 
-def run_closed(e: Encoded, layout: str = "diffs", counters: bool = False) -> DataFrame:
+def closed_by_classes(e: Encoded, layout: str) -> DataFrame:
+    """Candidates with their signatures, each first item's subtree in one task; rows of empty ranks carry counters."""
     need = e.need
 
     def search(pdf):
@@ -38,15 +50,63 @@ def run_closed(e: Encoded, layout: str = "diffs", counters: bool = False) -> Dat
         rows, count = [(list(mine), s_a, *map(Decimal, sig))], Counter()
         emit = lambda r, s, g: rows.append((list(r), s, Decimal(g[0]), Decimal(g[1])))
         grow_closed(mine, [m for m in members if m[1] < s_a], sig, need, layout, emit, count)
-        if counters:
-            rows.append(([], count["intersections"], Decimal(count["touched"]), Decimal(0)))
+        rows.append(([], count["intersections"], Decimal(count["touched"]), Decimal(0)))
         return pd.DataFrame(rows, columns=["ranks", "support", "sig1", "sig2"])
 
-    found = class_lists(e, layout, own=True).groupBy("a").applyInPandas(search, SIGNED)
-    return found if counters else unite_by_signature(found)
-
-
-def mine_closed(long: DataFrame, minsup, layout: str = "diffs", order: str = "support_asc") -> DataFrame:
-    """itemset, k, support of all closed frequent itemsets."""
+    return class_lists(e, layout, own=True).groupBy("a").applyInPandas(search, SIGNED)
+
+
+def closed_by_levels(e: Encoded, layout: str) -> DataFrame:
+    """(ranks, support) candidates from one plan a level; lists never leave their blocks. Forms: all tids, or all diffs.
+
+    Members of a class are in order of support, so of a pair (x, y) either y is in every transaction of x
+    (x absorbs y, and y's own branch goes if supports are equal) or the pair opens a child."""
+    tids = layout == "tids"
+    s = F.array(*[F.lit(x).cast("long") for x in e.supports]) if e.supports else F.array().cast("array<bigint>")
+    pairs = frequent_pairs(e).withColumn("sa", F.get(s, F.col("a")))
+    root = e.spark.createDataFrame(list(enumerate(e.supports)), "a int, support long")
+    with_all = pairs.where("support = sa").groupBy("a").agg(F.collect_list("b").alias("grown"))
+    nodes = cut(root.join(with_all, "a", "left").select(F.array("a").alias("path"), F.concat(F.array("a"), F.coalesce("grown", F.array().cast("array<int>"))).alias("ranks"), "support"))
+    meta = cut(pairs.where("support < sa").select(F.array("a").alias("path"), F.col("b").alias("item"), "support"))
+    lists = cut(class_lists(e, "tids" if tids else "diffs").select(F.array("a").alias("path"), F.col("b").alias("item"), "block", "tids").join(meta.select("path", "item"), ["path", "item"], "left_semi"))
+    out = [nodes.select("ranks", "support")]
+    while not meta.isEmpty():
+        x, y = (meta.select("path", F.col("item").alias(c), F.col("support").alias(f"s{c}")) for c in "xy")
+        cand = x.join(y, "path").where("sx < sy or (sx = sy and x < y)")
+        lx, ly = (lists.select("path", F.col("item").alias(c), "block", F.col("tids").alias(f"t{c}")) for c in "xy")
+        both = cand.select("path", "x", "y").join(ly, ["path", "y"]).join(lx, ["path", "x", "block"], "inner" if tids else "left")
+        list_ = F.array_intersect("tx", "ty") if tids else F.when(F.col("tx").isNull(), F.col("ty")).otherwise(F.array_except("ty", "tx"))
+        made = cut(both.select("path", "x", "y", "block", list_.alias("tids")).where(F.size("tids") > 0))
+        sizes = made.groupBy("path", "x", "y").agg(F.sum(F.size("tids")).alias("n"))
+        n = F.coalesce("n", F.lit(0))
+        pair = cut(cand.join(sizes, ["path", "x", "y"], "left").withColumn("support", n if tids else F.col("sx") - n))
+        gone = pair.where("support = sx and sx = sy").select("path", F.col("y").alias("item")).distinct()
+        live = cut(meta.join(gone, ["path", "item"], "left_anti"))
+        grown = pair.where("support = sx").groupBy("path", F.col("x").alias("item")).agg(F.collect_list("y").alias("grown"))
+        down = F.concat("path", F.array("item"))
+        above = nodes.select("path", "ranks")
+        nodes = cut(live.join(above, "path").join(grown, ["path", "item"], "left").select(down.alias("path"), F.concat("ranks", F.array("item"), F.coalesce("grown", F.array().cast("array<int>"))).alias("ranks"), "support"))
+        out.append(nodes.select("ranks", "support"))
+        open_ = pair.where(F.col("support") < F.col("sx")).where(F.col("support") >= e.need)
+        for c in "xy":
+            open_ = open_.join(live.select("path", F.col("item").alias(c)), ["path", c], "left_semi")
+        meta = cut(open_.select(F.concat("path", F.array("x")).alias("path"), F.col("y").alias("item"), "support"))
+        lists = made.select(F.concat("path", F.array("x")).alias("path"), F.col("y").alias("item"), "block", "tids").join(meta.select("path", "item"), ["path", "item"], "left_semi")
+    return union_all(out)
+
+
+def run_closed(e: Encoded, layout: str = "diffs", counters: bool = False, physical: str = "auto") -> DataFrame:
+    """(ranks, support); with ``counters`` the candidates of the class tasks and their counter rows."""
+    if counters:
+        return closed_by_classes(e, layout)
+    if physical == "auto":  # the largest class and its own list decide, from supports, before a list moves
+        physical = "class_tasks" if class_entries(e, layout) + max(e.supports, default=0) <= TASK_ENTRIES else "levels"
+    if physical == "class_tasks":
+        return keep_closed(closed_by_classes(e, layout).where(F.size("ranks") > 0), ["support", "sig1", "sig2"])
+    return keep_closed(closed_by_levels(e, layout), ["support"])
+
+
+def mine_closed(long: DataFrame, minsup, layout: str = "diffs", order: str = "support_asc", physical: str = "auto") -> DataFrame:
+    """itemset, k, support of all closed frequent itemsets. physical: class_tasks, levels, auto."""
     e = encode(long, minsup, order)
-    return e.decode(run_closed(e, layout))
+    return e.decode(run_closed(e, layout, physical=physical))

@@ -79,8 +79,8 @@ def _ranked(spark, long, n, need, got, block) -> Encoded:
 def pairs_horizontal(e: Encoded) -> DataFrame:
     """(a, b, support) of item pairs, counted inside baskets: one shuffle on the basket, partial counts before the second."""
     held = e.rows.groupBy("tid").agg(F.array_sort(F.collect_list("item")).alias("i"))
-    pair = F.explode(F.flatten(F.transform("i", lambda x, k: F.transform(F.slice("i", k + 2, F.size("i")), lambda y: F.struct(x.alias("a"), y.alias("b"))))))
-    return held.select(pair.alias("p")).groupBy("p.a", "p.b").agg(F.count("*").alias("support"))
+    first = held.select("i", F.posexplode("i").alias("k", "a"))  # one item at a time, so a long basket's pairs are never held at once
+    return first.select("a", F.explode(F.slice("i", F.col("k") + 2, F.size("i"))).alias("b")).groupBy("a", "b").agg(F.count("*").alias("support"))
 
 
 def pairs_by_intersection(e: Encoded) -> DataFrame:

@@ -5,6 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from vertimine.operators.frequent import union_all
+from vertimine.plans.lineage import cut
+
 
 def as_array(result: DataFrame) -> DataFrame:
     """(itemset text, k, support) with ``items``; for items without a bar."""
@@ -31,21 +34,27 @@ def maximal_of(frequent: DataFrame) -> DataFrame:
 
 
 def subsets(result: DataFrame, max_k: int | None = None) -> DataFrame:
-    """(items, support) of every nonempty subset, from masks over at most 20 items (longer sets have over a million subsets and raise an error downstream if asked for)."""
-    f = as_array(result).where("k <= 20")
-    mask = F.explode(F.expr("sequence(1, cast(shiftleft(1, k) - 1 as int))"))
-    out = f.select("items", "support", mask.alias("m")).select(F.expr("filter(items, (x, i) -> getbit(m, i) = 1)").alias("items"), "support")
-    return out.where(F.size("items") <= max_k) if max_k else out
+    """(items, support) of every nonempty subset with the largest support of a given superset; one plan a length, equal subsets united before they are shortened further."""
+    f = as_array(result).select("items", "support")
+    k = f.agg(F.max(F.size("items"))).first()[0] or 0
+    out, level = [], f.where(F.size("items") == k)
+    while k >= 1:
+        level = cut(level.groupBy("items").agg(F.max("support").alias("support")))
+        if max_k is None or k <= max_k:
+            out.append(level)
+        k -= 1
+        level = level.select(F.explode(_shorter("items")).alias("items"), "support").where(F.size("items") > 0).unionByName(f.where(F.size("items") == k))
+    return union_all(out) if out else f
 
 
 def expand_closed(closed: DataFrame, max_k: int | None = None) -> DataFrame:
     """All frequent itemsets with supports from the closed ones: the largest support of a closed superset."""
-    return subsets(closed, max_k).groupBy("items").agg(F.max("support").alias("support")).select(F.array_join("items", "|").alias("itemset"), F.size("items").alias("k"), "support")
+    return subsets(closed, max_k).select(F.array_join("items", "|").alias("itemset"), F.size("items").alias("k"), "support")
 
 
 def expand_maximal(maximal: DataFrame, max_k: int | None = None) -> DataFrame:
     """All frequent itemsets, without supports, from the maximal ones."""
-    return subsets(maximal, max_k).select("items").distinct().select(F.array_join("items", "|").alias("itemset"), F.size("items").alias("k"))
+    return subsets(maximal, max_k).select(F.array_join("items", "|").alias("itemset"), F.size("items").alias("k"))
 
 
 def closure_support(closed: DataFrame, queries: DataFrame) -> DataFrame:
@@ -69,9 +78,20 @@ def class_of(result: DataFrame, length: int) -> DataFrame:
 
 
 def association_rules(frequent: DataFrame, min_conf: float, need: int = 0, strict: bool = True) -> DataFrame:
-    """antecedent, consequent, support, confidence; strict asks for more than the thresholds, else at least them."""
+    """antecedent, consequent, support, confidence; strict asks for more than the thresholds, else at least them.
+
+    Antecedents shrink by one item a round: a shorter one is held by more baskets, so once a rule lacks
+    confidence none with a smaller antecedent has it, and only confident rules are shortened."""
     f = as_array(frequent)
-    cut = F.expr("filter(items, (x, i) -> getbit(m, i) = 1)")
-    split = f.where("k between 2 and 20").select("items", F.col("support").alias("s"), F.explode(F.expr("sequence(1, cast(shiftleft(1, k) - 2 as int))")).alias("m")).select("items", "s", cut.alias("x"))
-    rules = split.join(f.select(F.col("items").alias("x"), F.col("support").alias("sx")), "x").select(F.array_join("x", "|").alias("antecedent"), F.array_join(F.array_except("items", "x"), "|").alias("consequent"), F.col("s").alias("support"), (F.col("s") / F.col("sx")).alias("confidence"))
-    return rules.where((F.col("confidence") > min_conf) & (F.col("support") > need)) if strict else rules.where((F.col("confidence") >= min_conf) & (F.col("support") >= need))
+    known = f.select(F.col("items").alias("x"), F.col("support").alias("sx"))
+    s, c = F.col("s"), F.col("s") / F.col("sx")
+    good = (c > min_conf) & (s > need) if strict else (c >= min_conf) & (s >= need)
+    level = f.where("k > 1").select("items", F.col("support").alias("s"), F.explode(_shorter("items")).alias("x"))
+    out = []
+    while True:
+        level = cut(level.join(known, "x").where(good))
+        if out and level.isEmpty():
+            break
+        out.append(level.select(F.array_join("x", "|").alias("antecedent"), F.array_join(F.array_except("items", "x"), "|").alias("consequent"), s.alias("support"), c.alias("confidence")))
+        level = level.where(F.size("x") > 1).select("items", "s", F.explode(_shorter("x")).alias("x")).distinct()
+    return union_all(out)

@@ -103,7 +103,7 @@ def frequent_by_levels(e: Encoded, layout: str, max_k: int | None) -> DataFrame:
         meta = cut(cand.join(sizes, ["prefix", "x", "y"], "left").select(F.concat("prefix", F.array("x")).alias("prefix"), F.col("y").alias("item"), (n if tids else F.col("sx") - n).alias("support"), F.col("sx").alias("p_support")).where(F.col("support") >= e.need))
         lists = made.select(F.concat("prefix", F.array("x")).alias("prefix"), F.col("y").alias("item"), "block", F.col("t").alias("tids")).join(meta.select("prefix", "item"), ["prefix", "item"], "left_semi")
         k += 1
-    return _union(out)
+    return union_all(out)
 
 
 def frequent_by_rows(e: Encoded, max_k: int | None) -> DataFrame:
@@ -124,10 +124,10 @@ def frequent_by_rows(e: Encoded, max_k: int | None) -> DataFrame:
         meta = cut(cand.join(sizes, ["prefix", "x", "y"], "left").select(F.concat("prefix", F.array("x")).alias("prefix"), F.col("y").alias("item"), (F.col("sx") - F.coalesce("n", F.lit(0))).alias("support"), F.col("sx").alias("p_support")).where(F.col("support") >= e.need))
         rows = made.select(F.concat("prefix", F.array("x")).alias("prefix"), F.col("y").alias("item"), "tid").join(meta.select("prefix", "item"), ["prefix", "item"], "left_semi")
         k += 1
-    return _union(out)
+    return union_all(out)
 
 
-def _union(parts: list[DataFrame]) -> DataFrame:
+def union_all(parts: list[DataFrame]) -> DataFrame:
     out = parts[0]
     for p in parts[1:]:
         out = out.unionByName(p)

@@ -1,6 +1,7 @@
 """Maximal itemsets: backtracking in class tasks with progressive focusing, then a global antichain filter.
 
-Classes are dealt in waves; a wave starts from a snapshot of what earlier waves found, which only prunes."""
+Classes are dealt in waves; a wave starts from a snapshot of what earlier waves found, which only prunes.
+A class too large for a task goes level by level over closed sets instead, of which the maximal ones are the largest."""
 
 from __future__ import annotations
 
@@ -10,8 +11,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from vertimine.functions import search
+from vertimine.operators.closed import closed_by_levels
 from vertimine.operators.encode import Encoded, encode
-from vertimine.operators.frequent import class_lists, members_of
+from vertimine.operators.frequent import TASK_ENTRIES, class_entries, class_lists, members_of
 
 FOUND = "ranks array<int>, support long, p_support long"
 SNAPSHOT = 100_000
@@ -46,8 +48,12 @@ def _search(supports: list[int], need: int, layout: str, focus: bool, prune: boo
     return go
 
 
-def run_maximal(e: Encoded, layout: str = "diffs", focus: bool = True, prune: bool = True, waves: int = 1, counters: bool = False) -> DataFrame:
+def run_maximal(e: Encoded, layout: str = "diffs", focus: bool = True, prune: bool = True, waves: int = 1, counters: bool = False, physical: str = "auto") -> DataFrame:
     """Rows of empty ranks carry counters: (intersections, entries touched) and (superset checks, -1 - branches pruned)."""
+    if physical == "auto" and not counters:
+        physical = "class_tasks" if class_entries(e, layout) + max(e.supports, default=0) <= TASK_ENTRIES else "levels"
+    if physical == "levels":
+        return antichain(closed_by_levels(e, layout).withColumn("ranks", F.array_sort("ranks")))
     out, known = None, []
     for w in range(waves):
         snapshot = e.spark.sparkContext.broadcast([frozenset(x) for x in known])
@@ -60,7 +66,7 @@ def run_maximal(e: Encoded, layout: str = "diffs", focus: bool = True, prune: bo
     return out if counters else antichain(out.where(F.size("ranks") > 0).select("ranks", "support"))
 
 
-def mine_maximal(long: DataFrame, minsup, layout: str = "diffs", order: str = "class_size", focus: bool = True, prune: bool = True, waves: int = 1) -> DataFrame:
-    """itemset, k, support of all maximal frequent itemsets."""
+def mine_maximal(long: DataFrame, minsup, layout: str = "diffs", order: str = "class_size", focus: bool = True, prune: bool = True, waves: int = 1, physical: str = "auto") -> DataFrame:
+    """itemset, k, support of all maximal frequent itemsets. physical: class_tasks, levels, auto."""
     e = encode(long, minsup, order)
-    return e.decode(run_maximal(e, layout, focus, prune, waves))
+    return e.decode(run_maximal(e, layout, focus, prune, waves, physical=physical))

@@ -6,12 +6,14 @@ import time
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from vertimine.functions import codec
 from vertimine.operators.closed import run_closed
 from vertimine.operators.encode import encode, frequent_pairs
 from vertimine.operators.frequent import run_frequent
 from vertimine.operators.maximal import run_maximal
+from vertimine.plans.lineage import cut
 
 
 def lex_run(long: DataFrame, minsup) -> DataFrame:
@@ -83,13 +85,18 @@ def crossover_level(long: DataFrame, minsup) -> DataFrame:
     return avg_list_size_by_length(long, minsup).where("diff_entries < tid_entries").agg(F.min("k").alias("level"))
 
 
+def numbered(ids: DataFrame) -> DataFrame:
+    """(tid, pos): distinct tids numbered densely in order. Ranges of tids are numbered each for itself and moved by the sizes of those before (one row a range)."""
+    held = cut(ids.repartitionByRange("tid").select("tid", F.spark_partition_id().alias("part")))  # written once, so that ranges cannot differ between both uses
+    sizes = held.groupBy("part").agg(F.count("*").alias("size")).groupBy().agg(F.collect_list(F.struct("part", "size")).alias("sizes"))
+    before = sizes.select(F.explode("sizes").alias("p"), "sizes").select("p.part", F.aggregate(F.filter("sizes", lambda q: q["part"] < F.col("p.part")), F.lit(0).cast("long"), lambda total, q: total + q["size"]).alias("before"))
+    return held.withColumn("at", F.row_number().over(Window.partitionBy("part").orderBy("tid"))).join(F.broadcast(before), "part").select("tid", (F.col("before") + F.col("at") - 1).alias("pos"))
+
+
 def codec_bits(long: DataFrame, minsup) -> DataFrame:
-    """Bits of each frequent item's vector as run groups, as run lengths (two words a run of ones), and as 32-bit tids; tids are numbered densely by block."""
+    """Bits of each frequent item's vector as run groups, as run lengths (two words a run of ones), and as 32-bit tids; tids are numbered densely in their order."""
     e = encode(long, minsup)
-    ids = e.long.select("tid").distinct().withColumn("part", F.spark_partition_id() * 0)
-    from pyspark.sql.window import Window
-
-    small = ids.withColumn("pos", F.row_number().over(Window.partitionBy("part").orderBy("tid")) - 1) if e.n <= 1 << 24 else ids.withColumn("pos", F.col("tid"))  # order numbers for tables of up to 2**24 baskets, the tid itself beyond
+    small = numbered(e.long.select("tid").distinct())
     n = F.lit(e.n)
     w = Window.partitionBy("item").orderBy("pos")
     runs = e.rows.join(small, "tid").withColumn("gap", F.col("pos") - F.coalesce(F.lag("pos").over(w), F.lit(-1)) - 1)

@@ -84,6 +84,10 @@ for _order in ("lex", "support_desc", "class_size"):
 for _p in ("levels", "rows"):
     _mined(f"frequent_{_p}", "W6", lambda b, s, p=_p: mine_frequent(b, s, physical=p))
 _mined("frequent_levels_tids", "W6", lambda b, s: mine_frequent(b, s, "tids", physical="levels"))
+for _w in ("W4", "W6"):
+    for _layout in ("tids", "diffs"):
+        _mined(f"closed_levels_{_layout}", _w, lambda b, s, y=_layout: mine_closed(b, s, y, physical="levels"), "closed")
+        _mined(f"maximal_levels_{_layout}", _w, lambda b, s, y=_layout: mine_maximal(b, s, y, physical="levels"), "maximal")
 _mined("expand_closed", "W6", lambda b, s: A.expand_closed(mine_closed(b, s)))
 _mined("expand_maximal", "W6", lambda b, s: A.expand_maximal(mine_maximal(b, s)), select="array_to_string(s, '|') AS itemset, k::INT AS k")
 _measured("closure_support", "W6", lambda b, s: A.closure_support(mine_closed(b, s), E.encode(b, s).spark.createDataFrame([("price>=050k|price>=100k",), ("price>=050k|status!=F",), ("price>=050k|price>=100k|price>=150k|price>=200k|price>=250k|status!=P",)], "itemset string")),
@@ -96,7 +100,8 @@ for _w in ("W1", "W6", "W15"):
     _measured("rules", _w, lambda b, s: A.association_rules(mine_frequent(b, s), 0.8), RULES)
 _measured("to_horizontal", "W6", lambda b, s: (lambda e: E.to_horizontal(E.vertical(e)).selectExpr("tid", "size(items) AS n"))(E.encode(b, s)), "SELECT tid, count(*)::INT AS n FROM b GROUP BY tid")
 _measured("diff_root", "W6", lambda b, s: (lambda e: E.diff_root(e).groupBy("item").agg({"block": "count"}).join(e.decode(E.diff_root(e).selectExpr("array(item) AS ranks", "size(tids) AS support", "item"), "item").groupBy("item", "itemset").sum("support"), "item").selectExpr("itemset", "`sum(support)` AS diff_entries"))(E.encode(b, s)), "SELECT s[1] AS itemset, (p - c)::BIGINT AS diff_entries FROM f1")
-_add("totals_W14", lambda spark, d: M.totals(baskets(spark, d, "W14"), 3), "SELECT 76::BIGINT AS tid_entries, 22::BIGINT AS diff_entries")
+_add("totals_W14", lambda spark, d: M.totals(baskets(spark, d, "W14"), 3),
+     f"{levels_sql('W14', 3, 6)}, parts AS (SELECT c, p FROM family WHERE k <> 2 UNION ALL SELECT (SELECT count(*) FROM b u JOIN b v ON u.tid = v.tid WHERE u.item = x.s[1] AND v.item = y.s[1]), x.c FROM f1 x JOIN f1 y ON x.s[1] < y.s[1]) SELECT sum(c)::BIGINT AS tid_entries, sum(p - c)::BIGINT AS diff_entries FROM parts")
 _add("totals_frequent_only_W14", lambda spark, d: M.totals(baskets(spark, d, "W14"), 3, "frequent_only"), f"{levels_sql('W14', 3, 6)} SELECT sum(c)::BIGINT AS tid_entries, sum(p - c)::BIGINT AS diff_entries FROM family")
 _add("codec_bounds", lambda spark, d: M.codec_bounds(spark), "SELECT share, round(1 / (1407 / 4096 + 1 / (8192 * share::DOUBLE)), 6) AS worst, round(1 / (255 / 8192 + 1 / (8192 * share::DOUBLE)), 6) AS best FROM (VALUES ('0.0002'), ('0.001'), ('0.01'), ('0.1'), ('0.5')) q(share)")
 CODEC = """, pos AS (SELECT tid, row_number() OVER (ORDER BY tid) - 1 AS pos FROM (SELECT DISTINCT tid FROM long)), g AS (SELECT item, pos, pos - coalesce(lag(pos) OVER (PARTITION BY item ORDER BY pos), -1) - 1 AS gap FROM b JOIN pos USING (tid)),
