@@ -14,7 +14,7 @@ def as_array(result: DataFrame) -> DataFrame:
     return result.withColumn("items", F.split("itemset", r"\|"))
 
 
-def _shorter(column: str):
+def shorter(column: str):
     """All subsets with one item less."""
     return F.transform(F.sequence(F.lit(0), F.size(column) - 1), lambda i: F.filter(F.col(column), lambda x, j: j != i))
 
@@ -22,14 +22,14 @@ def _shorter(column: str):
 def closed_of(frequent: DataFrame) -> DataFrame:
     """Sets without a superset of equal support (one more item is enough to look for)."""
     f = as_array(frequent)
-    inner = f.where("k > 1").select(F.explode(_shorter("items")).alias("items"), F.col("support"))
+    inner = f.where("k > 1").select(F.explode(shorter("items")).alias("items"), F.col("support"))
     return f.join(inner, ["items", "support"], "left_anti").select("itemset", "k", "support")
 
 
 def maximal_of(frequent: DataFrame) -> DataFrame:
     """Sets without a frequent superset."""
     f = as_array(frequent)
-    inner = f.where("k > 1").select(F.explode(_shorter("items")).alias("items"))
+    inner = f.where("k > 1").select(F.explode(shorter("items")).alias("items"))
     return f.join(inner, "items", "left_anti").select("itemset", "k", "support")
 
 
@@ -43,7 +43,7 @@ def subsets(result: DataFrame, max_k: int | None = None) -> DataFrame:
         if max_k is None or k <= max_k:
             out.append(level)
         k -= 1
-        level = level.select(F.explode(_shorter("items")).alias("items"), "support").where(F.size("items") > 0).unionByName(f.where(F.size("items") == k))
+        level = level.select(F.explode(shorter("items")).alias("items"), "support").where(F.size("items") > 0).unionByName(f.where(F.size("items") == k))
     return union_all(out) if out else f
 
 
@@ -86,12 +86,12 @@ def association_rules(frequent: DataFrame, min_conf: float, need: int = 0, stric
     known = f.select(F.col("items").alias("x"), F.col("support").alias("sx"))
     s, c = F.col("s"), F.col("s") / F.col("sx")
     good = (c > min_conf) & (s > need) if strict else (c >= min_conf) & (s >= need)
-    level = f.where("k > 1").select("items", F.col("support").alias("s"), F.explode(_shorter("items")).alias("x"))
+    level = f.where("k > 1").select("items", F.col("support").alias("s"), F.explode(shorter("items")).alias("x"))
     out = []
     while True:
         level = cut(level.join(known, "x").where(good))
         if out and level.isEmpty():
             break
         out.append(level.select(F.array_join("x", "|").alias("antecedent"), F.array_join(F.array_except("items", "x"), "|").alias("consequent"), s.alias("support"), c.alias("confidence")))
-        level = level.where(F.size("x") > 1).select("items", "s", F.explode(_shorter("x")).alias("x")).distinct()
+        level = level.where(F.size("x") > 1).select("items", "s", F.explode(shorter("x")).alias("x")).distinct()
     return union_all(out)

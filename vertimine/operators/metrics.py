@@ -114,11 +114,14 @@ def codec_bounds(spark, shares=("0.0002", "0.001", "0.01", "0.1", "0.5")) -> Dat
 
 
 def counters(long: DataFrame, minsup, order: str = "support_asc") -> DataFrame:
-    """Intersections and list entries touched by each miner and layout."""
+    """Intersections and list entries touched by each miner and layout; runs in class tasks, so for classes that fit one."""
     e = encode(long, minsup, order)
     rows = []
     for layout in ("tids", "diffs"):
-        for name, run in (("frequent", lambda: run_frequent(e, layout, counters=True, physical="class_tasks").select("ranks", "support", "p_support")), ("maximal", lambda: run_maximal(e, layout, counters=True).where("p_support >= 0"))):
+        runs = {"frequent": lambda: run_frequent(e, layout, counters=True, physical="class_tasks"),
+                "closed": lambda: run_closed(e, layout, counters=True).select("ranks", "support", F.col("sig1").cast("long").alias("p_support")).where("size(ranks) = 0"),
+                "maximal": lambda: run_maximal(e, layout, counters=True).where("p_support >= 0")}
+        for name, run in runs.items():
             got = run().where(F.size("ranks") == 0).agg(F.sum("support"), F.sum("p_support")).first()
             rows.append((name, layout, got[0] or 0, got[1] or 0))
     return e.spark.createDataFrame(rows, "miner string, layout string, intersections long, entries_touched long")

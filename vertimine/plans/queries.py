@@ -115,13 +115,22 @@ _add("closed_diffs_W13", lambda spark, d: mine_closed(baskets(spark, d, "W13"),
 _add("maximal_diffs_W13", lambda spark, d: mine_maximal(baskets(spark, d, "W13"), "0.95"), Q["closed_diffs_W13"][1])
 
 
-def queries() -> dict:
+def _others():
+    from vertimine.plans import experiments, surroundings
     from vertimine.streaming import queries as streams
 
-    return {k: make for k, (make, _) in Q.items()} | streams.queries()
+    return experiments, surroundings, streams
 
 
-def oracle_sql() -> dict[str, str]:
-    from vertimine.streaming import queries as streams
+def queries() -> dict:
+    out = {k: make for k, (make, _) in Q.items()}
+    for module in _others():
+        out |= module.queries()
+    return out
+
 
-    return {k: sql for k, (_, sql) in Q.items() if sql} | streams.oracle_sql()
+def oracle_sql() -> dict[str, str]:
+    out = {k: sql for k, (_, sql) in Q.items() if sql}
+    for module in _others():
+        out |= module.oracle_sql()
+    return out

@@ -8,10 +8,18 @@ from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 
 def read_item_lists(spark: SparkSession, path: str, separator: str = " ") -> DataFrame:
-    """(tid, item) of a text file with one basket a line; a line's hash and occurrence number is not needed, since the file gives its place."""
-    lines = spark.read.text(path).select("value", F.col("_metadata.file_path").alias("file"), F.monotonically_increasing_id().alias("n"))
-    rows = lines.select(F.xxhash64("file", "n", "value").alias("tid"), F.explode(F.split(F.trim("value"), separator)).alias("item"))
-    return rows.where("item <> ''").distinct()
+    """(tid, item) of text files with one basket a line; a line's place (split and number in it) is its tid, so no two lines share one and blocks stay contiguous."""
+    lines = spark.read.text(path).select(F.monotonically_increasing_id().alias("tid"), "value")
+    return lines.select("tid", F.explode(F.array_distinct(F.split(F.trim("value"), separator))).alias("item")).where("item <> ''")
+
+
+def read_baskets(spark: SparkSession, path: str, fmt: str, tid: str, item: str | None = None, items: str | None = None, **options) -> DataFrame:
+    """(tid, item) from Parquet, ORC, JSON or CSV, of a column with one item a row or of an array (in CSV: space-separated) of items."""
+    df = spark.read.options(**({"header": "true"} if fmt == "csv" else {}), **options).format(fmt).load(path)
+    if items is not None:
+        many = F.split(items, " +") if dict(df.dtypes)[items] == "string" else F.col(items)
+        df, item = df.select(tid, F.explode(many).alias("one_item")), "one_item"
+    return from_long(df, tid, item)
 
 
 def from_long(df: DataFrame, tid: str, item: str) -> DataFrame:
@@ -55,3 +63,13 @@ class _Reader(DataSourceReader):
 def write_result(result: DataFrame, path: str) -> None:
     """Itemsets by length, so that a level can be written again alone."""
     result.write.mode("overwrite").partitionBy("k").parquet(path)
+
+
+def write_vertical(lists: DataFrame, path: str) -> None:
+    """Lists (item, block, tids) by item within files, so that a reader of few items skips row groups."""
+    lists.repartition("item").sortWithinPartitions("item", "block").write.mode("overwrite").parquet(path)
+
+
+def export_result(result: DataFrame, path: str, fmt: str = "json") -> None:
+    """Itemsets as JSON, CSV or ORC for other tools."""
+    result.write.mode("overwrite").options(**({"header": "true"} if fmt == "csv" else {})).format(fmt).save(path)

@@ -39,6 +39,20 @@ def batch_item_counts(spark, sf_dir: str):
     return S.stream_item_counts(S.stream_baskets(events))
 
 
+def batch_sliding_counts(spark, sf_dir: str):
+    """Event types of two-day windows that slide by a day, in user baskets."""
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    return S.stream_item_counts(S.stream_baskets(events, "2 days", "1 day"))
+
+
+def stream_running_sets(spark, sf_dir: str):
+    """Each user's events and event types so far after the whole replay, from custom state."""
+    name = f"running_{uuid.uuid4().hex}"
+    stream = S.running_sets(_closing(spark, sf_dir)).writeStream.format("memory").queryName(name).outputMode("update").option("checkpointLocation", f"{_folder(spark)}/state")
+    stream.trigger(availableNow=True).start().awaitTermination()
+    return spark.table(name).groupBy("user_id").agg(F.max_by(F.struct("n_events", "items"), "n_events").alias("r")).select("user_id", "r.n_events", "r.items")
+
+
 def batch_pair_counts(spark, sf_dir: str):
     events = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
     return S.pair_counts(S.stream_baskets(events))
@@ -48,11 +62,13 @@ DAYS = "SELECT DISTINCT user_id, CAST(ts AS DATE) AS day, event_type AS item FRO
 
 
 def queries() -> dict:
-    return {"stream_mine_W10": stream_mine, "stream_sessions": stream_sessions, "window_item_counts": batch_item_counts, "window_pair_counts": batch_pair_counts}
+    return {"stream_mine_W10": stream_mine, "stream_sessions": stream_sessions, "window_item_counts": batch_item_counts, "sliding_item_counts": batch_sliding_counts, "stream_running_sets": stream_running_sets, "window_pair_counts": batch_pair_counts}
 
 
 def oracle_sql() -> dict[str, str]:
     return {
         "window_item_counts": f"SELECT item, count(*) AS support FROM ({DAYS}) q GROUP BY item",
+        "sliding_item_counts": f"SELECT item, count(*) AS support FROM (SELECT DISTINCT user_id, day - o AS start, item FROM ({DAYS}) q, (VALUES (0), (1)) z(o)) w GROUP BY item",
+        "stream_running_sets": "SELECT user_id, count(*) AS n_events, string_agg(DISTINCT event_type, '|' ORDER BY event_type) AS items FROM events GROUP BY user_id",
         "window_pair_counts": f"SELECT x.item AS a, y.item AS b, count(*) AS support FROM ({DAYS}) x JOIN ({DAYS}) y ON x.user_id = y.user_id AND x.day = y.day AND x.item < y.item GROUP BY 1, 2",
     }
