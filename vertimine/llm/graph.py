@@ -32,5 +32,7 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         release(spark)  # plans and shuffle files of the round
         if state.parents <= 1 and not state.inner:  # only stars are left
             break
+    else:
+        raise RuntimeError(f"components are not settled after {most_rounds} rounds")
     roots = nodes.select(F.col("hi").alias("node")).unionAll(nodes.select(F.col("lo").alias("node"))).distinct()
     return roots.join(now, roots.node == now.hi, "left").select("node", F.coalesce("lo", "node").alias("component"))
