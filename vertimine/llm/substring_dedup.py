@@ -64,6 +64,12 @@ def _loc(pos: np.ndarray, tag: np.ndarray, shared: np.ndarray | int) -> np.ndarr
     return (pos.astype(np.int64) << 33) | (tag << 1) | shared
 
 
+def _as_read(order: np.ndarray, keep: np.ndarray) -> np.ndarray:
+    """Indices of the kept sorted rows in the order they were read: rows of a document stay together, so a shuffle's compression finds its id again."""
+    kept = np.flatnonzero(keep)
+    return kept[np.argsort(order[kept])]
+
+
 def _anchors(words: Words, hashes: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
     """Word indices of the anchors in rows of at least ``window`` words, and their hashes."""
     period, size, mask = _shape(window)
@@ -91,7 +97,8 @@ def _emit_anchors(window: int):
             once[1:] = (h[1:] != h[:-1]) | (doc[1:] != doc[:-1]) | ((loc[1:] ^ loc[:-1]) & 0x1FFFFFFFF != 0)
             keep &= once
             key = np.where(open_, h, mix(h ^ mix(doc.view(U))))
-            return pa.record_batch({"k": _signed(key[keep]), "doc": doc[keep], "loc": loc[keep] | several[keep]})
+            keep = _as_read(order, keep)
+            return pa.record_batch({"doc": doc[keep], "k": _signed(key[keep]), "loc": (loc[keep] >> 33 << 1) | several[keep]})
 
         n = 0
         for batch in batches:
@@ -153,8 +160,8 @@ def _emit_windows(window: int):
         def flush() -> pa.RecordBatch:
             a, b, doc, loc = (np.concatenate(x) for x in zip(*held))
             held.clear()
-            order = np.lexsort((loc, doc, b, a))
-            a, b, doc, loc = a[order], b[order], doc[order], loc[order]
+            read = np.lexsort((loc, doc, b, a))
+            a, b, doc, loc = a[read], b[read], doc[read], loc[read]
             first = group_starts({"a": a, "b": b}, ["a", "b"])
             lead = np.repeat(doc[first], np.diff([*first, len(a)]))
             open_ = np.zeros(len(a), bool)
@@ -169,9 +176,10 @@ def _emit_windows(window: int):
             length = np.diff([*runs, len(d)]).astype(np.int32)
             d, l = d[runs], l[runs] | 1
             k = mix(d.view(U) ^ mix(l.view(U)))
+            open_ = _as_read(read, open_)
             return pa.record_batch({
-                "k": _signed(np.concatenate([a[open_], k])), "k2": np.concatenate([b[open_], (k >> U(32)).astype(np.uint32)]).view(np.int32), "doc": np.concatenate([doc[open_], d]),
-                "loc": np.concatenate([loc[open_], l]), "n": np.concatenate([np.ones(int(open_.sum()), np.int32), length]),
+                "n": np.concatenate([np.ones(len(open_), np.int32), length]), "doc": np.concatenate([doc[open_], d]), "loc": np.concatenate([loc[open_], l]),
+                "k": _signed(np.concatenate([a[open_], k])), "k2": np.concatenate([b[open_], (k >> U(32)).astype(np.uint32)]).view(np.int32),
             })
 
         n = 0
@@ -183,7 +191,9 @@ def _emit_windows(window: int):
                 hashes, tags = words.hashes(), text_tag(words)
                 at, h = _anchors(words, hashes, window)
                 loc, row = _lists(part, "locs")
-                picked = np.isin(at, _places(part, words, tags, loc.to_numpy(zero_copy_only=False), row))
+                pos = loc.to_numpy(zero_copy_only=False) >> 1
+                inside = pos < words.count[row]  # places of another text with this doc_id only add windows to compare
+                picked = np.isin(at, (words.first[:-1][row] + pos)[inside])
                 at = at[_same_in_row(h, words.row_of_word()[at], picked)]
                 edge = np.zeros(len(words) + 1, np.int32)  # a window with this anchor starts at most period - 1 words before it
                 np.add.at(edge, np.maximum(at - (period - 1), words.first[:-1][words.row_of_word()[at]]), 1)
@@ -262,11 +272,11 @@ def repeated_runs(docs: DataFrame, window: int = 50, carry: tuple[str, ...] = ()
     ship(docs.sparkSession)
     rest = F.struct(*carry) if carry else F.lit(True)
     keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("doc"), F.col("text").cast("string").alias("text"), rest.alias("rest"))
-    anchors = keyed.select("doc", "text").mapInArrow(_emit_anchors(window), "k long, doc long, loc long")
+    anchors = keyed.select("doc", "text").mapInArrow(_emit_anchors(window), "doc long, k long, loc long")
     shared = anchors.repartition("k").sortWithinPartitions("k", "doc").mapInArrow(_shared, "doc long, loc long")
     places = shared.groupBy("doc").agg(F.collect_list("loc").alias("locs"))
     around = keyed.join(places.hint("shuffle_hash"), "doc").select("doc", "text", "locs", "rest")
-    spans = around.mapInArrow(_emit_windows(window), "k long, k2 int, doc long, loc long, n int")
+    spans = around.mapInArrow(_emit_windows(window), "n int, doc long, loc long, k long, k2 int")
     runs = spans.repartition("k").sortWithinPartitions("k", "k2", "doc").mapInArrow(_later, "doc long, loc long, n int")
     return keyed, runs
 
