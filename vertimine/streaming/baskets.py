@@ -2,15 +2,47 @@
 
 from __future__ import annotations
 
+import threading
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQueryListener
+
+
+class LateRows(StreamingQueryListener):
+    """Counts what the queries of a session drop behind their watermarks, over all batches (a query itself only keeps its latest progress)."""
+
+    def __init__(self):
+        self.late: dict[str, int] = {}
+        self._ended = threading.Condition()
+        self._over: set[str] = set()
+
+    def onQueryStarted(self, event) -> None:
+        pass
+
+    def onQueryProgress(self, event) -> None:
+        run = str(event.progress.runId)
+        self.late[run] = self.late.get(run, 0) + sum(op.numRowsDroppedByWatermark for op in event.progress.stateOperators)
+
+    def onQueryTerminated(self, event) -> None:
+        with self._ended:
+            self._over.add(str(event.runId))
+            self._ended.notify_all()
+
+    def of(self, query, wait: float = 60) -> int:
+        """Rows that an ended query dropped; waits for its last events."""
+        run = str(query.runId)
+        with self._ended:
+            if not self._ended.wait_for(lambda: run in self._over, wait):
+                raise TimeoutError("the query's last progress was not reported")
+        return self.late.get(run, 0)
 
 
-def read_events(spark, path: str) -> DataFrame:
+def read_events(spark, path: str, files_per_batch: int = 1000) -> DataFrame:
     """A file stream of event Parquet files; ts as a timestamp in the session's zone."""
     schema = spark.read.parquet(path).schema
     folder, name = path.rsplit("/", 1)
-    return spark.readStream.schema(schema).option("pathGlobFilter", name).parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
+    return spark.readStream.schema(schema).option("pathGlobFilter", name).option("maxFilesPerTrigger", files_per_batch).parquet(folder).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def stream_baskets(events: DataFrame, window: str = "1 day", slide: str | None = None, gap: str | None = None, lateness: str = "2 hours") -> DataFrame:
@@ -30,14 +62,21 @@ def pair_counts(baskets: DataFrame) -> DataFrame:
     return baskets.select(pairs.alias("p")).groupBy("p.a", "p.b").agg(F.count("*").alias("support"))
 
 
-def store_baskets(baskets: DataFrame, table: str, checkpoint: str) -> None:
-    """Appends closed windows as new blocks of (tid, item); a batch that is run again replaces its own block."""
+def store_baskets(baskets: DataFrame, table: str, checkpoint: str) -> int:
+    """Appends closed windows as new blocks of (tid, item); a batch that is run again replaces its own block. Returns the number of late rows."""
 
     def write(batch: DataFrame, batch_id: int) -> None:
         rows = batch.select(F.xxhash64("user_id", "start").alias("tid"), F.explode("items").alias("item"))
         rows.write.mode("overwrite").parquet(f"{table}/batch={batch_id}")
 
-    baskets.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    listener = LateRows()
+    baskets.sparkSession.streams.addListener(listener)
+    try:
+        query = baskets.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start()
+        query.awaitTermination()
+        return listener.of(query)
+    finally:
+        baskets.sparkSession.streams.removeListener(listener)
 
 
 def mine_stored(spark, table: str, minsup, mine) -> DataFrame:
