@@ -134,6 +134,33 @@ def test_language_model_is_a_distribution():
     assert abs(total - 1) < 1e-3
 
 
+def test_all_documents_are_trained_on(spark, monkeypatch):
+    monkeypatch.setattr(lm_score, "SHARD_TOKENS", 50)
+    seen, average = [], lm_score._average
+    monkeypatch.setattr(lm_score, "_average", lambda *a: seen.append(average(*a)) or seen[-1])
+    rows = [(i, f"the cat {W[i % 7]} sat on the mat {W[i % 3]}") for i in range(500)] + [(1001, " ".join(W * 3)), (1002, " ".join(W[:333])), (None, "same text"), (None, "same text")]
+    got = lm_score.score_documents(docs(spark, rows)).collect()
+    assert len(got) == len(rows) and seen[-1][0] == got[0].train_tokens > 5000
+
+
+def test_pieces_carry_state(spark, monkeypatch):
+    monkeypatch.setattr(lm_score, "SHARD_TOKENS", 50)
+    monkeypatch.setattr(lm_score, "checkpoint", lambda spark, df: df)
+    voc = lm_score.Vocabulary([(b" end", 5)] + [(w.encode(), 9) for w in W[:40]], 400, 41, 0)
+    model = lm_score.prior(voc, lm_score.Gru(voc.n_head + lm_score.BANDS, voc.n_out, voc.n_class))
+    send = spark.sparkContext.broadcast
+    text = " ".join(W[i * 7 % 40] for i in range(170))
+    pieces = docs(spark, [(1, text), (2, "w1 w2")]).select("doc_id", "text").mapInArrow(lm_score._cut(send(voc), 4), lm_score.PIECES).sort("document", "part")
+    assert sorted(len(r.ids) // 4 for r in pieces.collect()) == [3, 21, 50, 50, 50]
+    got = {r.part: r.state for r in pieces.coalesce(1).mapInArrow(lm_score._states(send(model.flat()), send(voc)), "document binary, part int, state array<float>").collect()}
+    h, x = np.zeros((1, lm_score.HIDDEN), np.float32), np.array([0])
+    for t, y in enumerate(voc.ids_of(text.encode().split())):
+        if t and t % 50 == 0:
+            assert np.allclose(got[t // 50], h[0], atol=1e-5)
+        h, x = model.step(h * (x != 0)[:, None], x), np.array([y])
+    assert set(got) == {1, 2, 3}
+
+
 def test_state_is_carried_across_windows():
     voc = lm_score.Vocabulary([(b" end", 5)] + [(w.encode(), 9) for w in W[:40]], 400, 41, 0)
     model = lm_score.prior(voc, lm_score.Gru(voc.n_head + lm_score.BANDS, voc.n_out, voc.n_class))

@@ -11,9 +11,10 @@ probabilities over the vocabulary and one unseen event add up to one.
 
 Training is truncated backpropagation through time in numpy: documents are laid end
 to end in parallel lanes, gradients stop at window borders, the state is carried over them and
-reset at a document's end. A first model is fitted on one shard; then every shard
-(``SHARE`` of the training documents in all, so their number follows the corpus) is trained in its own task
-from there, and the weights are averaged, ``ROUNDS`` times.
+reset at a document's end. All training documents are dealt to shards of about ``SHARD_TOKENS`` tokens;
+a longer document is cut in pieces, which start from the state that the text before them leaves. A first
+model is fitted on one shard; then every shard is trained in its own task from there, and the weights are
+averaged by tokens in a tree, ``ROUNDS`` times. Tokens are counted: a round that missed one is an error.
 
 Scoring keeps one state for each lane and carries it across windows until the document ends,
 so the likelihood is that of the complete text. Words of the pool are looked up by a join on
@@ -44,7 +45,7 @@ from vertimine.llm.textkit import checkpoint, ship, slices
 HEAD, CLASS_SIZE, HIDDEN = 1023, 32, 16
 BANDS = 48
 KNOWN = 150_000
-SHARE, SHARD_TOKENS, ROUNDS = 1 / 32, 200_000, 1
+SHARD_TOKENS, ROUNDS, FAN = 200_000, 1, 32
 LANES, WINDOW, TRAIN_LANES, TRAIN_WINDOW = 384, 48, 32, 20
 END = " end"  # no word holds a blank
 f32 = np.float32
@@ -154,7 +155,16 @@ class Gru:
             at += a.size
         return self
 
-    def step(self, h: np.ndarray, x: np.ndarray, keep: bool = False):
+    def view(self, flat: np.ndarray) -> Gru:
+        """Weights that share the memory of ``flat``."""
+        at = 0
+        for n in self.NAMES:
+            a = getattr(self, n)
+            setattr(self, n, flat[at:at + a.size].reshape(a.shape))
+            at += a.size
+        return self
+
+    def step(self, h: np.ndarray, x: np.ndarray):
         """Next state from state and input rows."""
         k = HIDDEN
         g = self.embed[x]
@@ -168,8 +178,7 @@ class Gru:
         zr += f32(0.5)
         z, r = zr[:, :k], zr[:, k:]
         n = np.tanh(g[:, 2 * k:] + r * hu[:, 2 * k:])
-        new = n + z * (h - n)
-        return (new, (z.copy(), r.copy(), n, hu[:, 2 * k:].copy())) if keep else new
+        return n + z * (h - n)
 
 
 def prior(vocabulary: Vocabulary, model: Gru) -> Gru:
@@ -189,9 +198,12 @@ def prior(vocabulary: Vocabulary, model: Gru) -> Gru:
     return model
 
 
-def _log_softmax(x: np.ndarray) -> np.ndarray:
-    x = x - x.max(axis=-1, keepdims=True)
-    return x - np.log(np.exp(x).sum(axis=-1, keepdims=True))
+def _softmax(x: np.ndarray) -> np.ndarray:
+    """In place."""
+    x -= x.max(axis=-1, keepdims=True)
+    np.exp(x, out=x)
+    x /= x.sum(axis=-1, keepdims=True)
+    return x
 
 
 def likelihood(model: Gru, states: np.ndarray, target: np.ndarray, n_head: int) -> np.ndarray:
@@ -221,97 +233,199 @@ def likelihood(model: Gru, states: np.ndarray, target: np.ndarray, n_head: int)
     return logp
 
 
-def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0.01) -> Gru:
-    """One pass of truncated backpropagation over a token stream in parallel lanes (Adam)."""
-    lanes = min(TRAIN_LANES, max(1, len(ids) // TRAIN_WINDOW))
-    length = len(ids) // lanes
-    if length < 2:
+def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0.01, starts: dict[int, tuple[int, np.ndarray]] | None = None) -> Gru:
+    """One pass of truncated backpropagation over a token stream in parallel lanes (Adam). ``starts`` has, by place in
+    the stream, the token and the state before a piece that does not begin its document."""
+    if not len(ids):
         return model
-    grid = ids[:lanes * length].reshape(lanes, length).T
+    lanes = min(TRAIN_LANES, max(1, len(ids) // TRAIN_WINDOW))
+    length = -(-len(ids) // lanes)
+    before = np.concatenate([[end_id], ids[:-1]])
+    carried = {}
+    for place, (token, state) in (starts or {}).items():
+        before[place] = token
+        carried.setdefault(place % length, []).append((place // length, state))
+    fill = np.full(lanes * length - len(ids), end_id)
+    grid, source = (np.concatenate([x, fill]).reshape(lanes, length).T for x in (ids, before))
+    live = (np.arange(lanes * length) < len(ids)).reshape(lanes, length).T
     k = HIDDEN
-    m = {n: np.zeros_like(getattr(model, n)) for n in model.NAMES}
-    v = {n: np.zeros_like(getattr(model, n)) for n in model.NAMES}
+    weights = model.flat()
+    model.view(weights)
+    gradient, m, v, change = (np.zeros_like(weights) for _ in range(4))
+    shadow = Gru.__new__(Gru)
+    for name in model.NAMES:
+        setattr(shadow, name, getattr(model, name))
+    shadow.view(gradient)
     h = np.zeros((lanes, k), f32)
-    previous = np.full(lanes, end_id)
     for t, at in enumerate(range(0, length, TRAIN_WINDOW), 1):
-        target = grid[at:at + TRAIN_WINDOW]
-        source = np.concatenate([previous[None], target[:-1]])
-        previous = target[-1]
-        hs, kept = [], []
-        for x in source:
-            h = np.where((x == end_id)[:, None], f32(0), h)  # a document's first token follows an end and an empty state
-            before = h
-            h, cache = model.step(h, x, keep=True)
-            hs.append(h)
-            kept.append((before, x, *cache))
-        states, y = np.concatenate(hs), target.ravel()
-        n_all = len(y)
+        target, x, real = grid[at:at + TRAIN_WINDOW], source[at:at + TRAIN_WINDOW], live[at:at + TRAIN_WINDOW].ravel()
+        span = len(x)
+        keep = (x != end_id).astype(f32)[:, :, None]
+        a = model.embed[x]
+        a += model.bias
+        b, z_r, n, hu = np.empty((span, lanes, k), f32), np.empty((span, lanes, 2 * k), f32), np.empty((span, lanes, k), f32), np.empty((span, lanes, 3 * k), f32)
+        states = np.empty((span, lanes, k), f32)
+        for s in range(span):
+            np.multiply(h, keep[s], out=b[s])  # a document's first token follows an end and an empty state
+            for lane, state in carried.get(at + s, ()):
+                b[s, lane] = state
+            np.matmul(b[s], model.u, out=hu[s])
+            zr = np.add(a[s, :, :2 * k], hu[s, :, :2 * k], out=z_r[s])
+            zr *= f32(0.5)
+            np.tanh(zr, out=zr)
+            zr *= f32(0.5)
+            zr += f32(0.5)
+            np.tanh(a[s, :, 2 * k:] + zr[:, k:] * hu[s, :, 2 * k:], out=n[s])
+            h = np.add(n[s], zr[:, :k] * (b[s] - n[s]), out=states[s])
+        y, flat = target.ravel(), states.reshape(-1, k)
+        n_all = int(real.sum())
         group = np.where(y < n_head, y // CLASS_SIZE, model.n_class + y - n_head)
-        d = np.exp(_log_softmax(states @ model.out + model.out_bias))
-        d[np.arange(n_all), group] -= 1
-        g = {n: np.zeros_like(getattr(model, n)) for n in model.NAMES}
-        g["out"], g["out_bias"] = states.T @ d, d.sum(axis=0)
+        d = _softmax(flat @ model.out + model.out_bias)
+        d[np.arange(len(y)), group] -= 1
+        d[~real] = 0
+        gradient[:] = 0
+        shadow.out[...], shadow.out_bias[...] = flat.T @ d, d.sum(axis=0)
         ds = d @ model.out.T
-        for c in np.unique(group[y < n_head]):
-            own = np.flatnonzero((group == c) & (y < n_head))
-            e = np.exp(_log_softmax(states[own] @ model.word[c] + model.word_bias[c]))
-            e[np.arange(len(own)), y[own] % CLASS_SIZE] -= 1
-            g["word"][c], g["word_bias"][c] = states[own].T @ e, e.sum(axis=0)
-            ds[own] += e @ model.word[c].T
-        ds = ds.reshape(len(target), lanes, k)
-        carry = np.zeros((lanes, k), f32)
-        for s in range(len(target) - 1, -1, -1):
-            before, x, z, r, n, hn = kept[s]
+        inner = np.flatnonzero((y < n_head) & real)
+        inner = inner[np.argsort(group[inner], kind="stable")]
+        cuts = np.searchsorted(group[inner], np.arange(model.n_class + 1)).tolist()
+        own, e = flat[inner], np.empty((len(inner), CLASS_SIZE), f32)
+        used = [(c, p, q) for c, (p, q) in enumerate(zip(cuts, cuts[1:])) if q > p]
+        for c, p, q in used:
+            np.add(own[p:q] @ model.word[c], model.word_bias[c], out=e[p:q])
+        e = _softmax(e)
+        e[np.arange(len(inner)), y[inner] % CLASS_SIZE] -= 1
+        back = np.empty_like(own)
+        for c, p, q in used:
+            shadow.word[c], shadow.word_bias[c] = own[p:q].T @ e[p:q], e[p:q].sum(axis=0)
+            np.matmul(e[p:q], model.word[c].T, out=back[p:q])
+        ds[inner] += back
+        ds = ds.reshape(span, lanes, k)
+        z, r = z_r[:, :, :k], z_r[:, :, k:]
+        to_n, to_z, to_r = (1 - z) * (1 - n * n), (b - n) * z * (1 - z), hu[:, :, 2 * k:] * r * (1 - r)
+        da, du = np.empty((span, lanes, 3 * k), f32), np.empty((span, lanes, 3 * k), f32)
+        carry, u = np.zeros((lanes, k), f32), model.u.T
+        for s in range(span - 1, -1, -1):
             dh = ds[s] + carry
-            dn = dh * (1 - z) * (1 - n * n)
-            dz = dh * (before - n) * z * (1 - z)
-            dr = dn * hn * r * (1 - r)
-            da = np.concatenate([dz, dr, dn], axis=1)
-            du = np.concatenate([dz, dr, dn * r], axis=1)
-            np.add.at(g["embed"], x, da)
-            g["bias"] += da.sum(axis=0)
-            g["u"] += before.T @ du
-            carry = dh * z + du @ model.u.T
-            carry[x == end_id] = 0
-        for n in model.NAMES:
-            grad = g[n] / f32(n_all)
-            m[n] += f32(0.1) * (grad - m[n])
-            v[n] += f32(0.005) * (grad * grad - v[n])
-            getattr(model, n)[...] -= f32(rate) * (m[n] / f32(1 - 0.9 ** t)) / (np.sqrt(v[n] / f32(1 - 0.995 ** t)) + f32(1e-6))
+            dn = np.multiply(dh, to_n[s], out=da[s, :, 2 * k:])
+            np.multiply(dh, to_z[s], out=da[s, :, :k])
+            np.multiply(dn, to_r[s], out=da[s, :, k:2 * k])
+            du[s, :, :2 * k] = da[s, :, :2 * k]
+            np.multiply(dn, r[s], out=du[s, :, 2 * k:])
+            carry = dh * z[s] + du[s] @ u
+            carry *= keep[s]
+            for lane, _ in carried.get(at + s, ()):
+                carry[lane] = 0
+        da, places = da.reshape(-1, 3 * k), x.ravel()
+        order = np.argsort(places, kind="stable")
+        first = np.flatnonzero(np.diff(places[order], prepend=-1))
+        shadow.embed[places[order[first]]] = np.add.reduceat(da[order], first, axis=0)
+        shadow.bias[...], shadow.u[...] = da.sum(axis=0), b.reshape(-1, k).T @ du.reshape(-1, 3 * k)
+        gradient /= f32(n_all or 1)
+        m += np.multiply(np.subtract(gradient, m, out=change), f32(0.1), out=change)
+        v += np.multiply(np.subtract(np.multiply(gradient, gradient, out=change), v, out=change), f32(0.005), out=change)
+        np.sqrt(np.divide(v, f32(1 - 0.995 ** t), out=change), out=change)
+        change += f32(1e-6)
+        np.divide(m, change, out=change)
+        change *= f32(rate / (1 - 0.9 ** t))
+        weights -= change
     return model
 
 
-def _train_shard(weights, vocabulary):
+PIECES = "shard long, document binary, part int, before int, ids binary"
+TRAINED = "shard long, n long, weights array<float>"
+
+
+def _cut(vocabulary, shards: int):
+    """Documents as token ids in pieces of at most ``SHARD_TOKENS``; the pieces of a document go to shards one after the other."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         voc = vocabulary.value
-        shard, ids = None, []
+        for batch in batches:
+            for part in slices(batch):
+                out = []
+                for doc, text in zip(part.column("doc_id").to_pylist(), part.column("text").to_pylist()):
+                    key = hashlib.blake2b(f"{doc} {text or ''}".encode(), digest_size=16).digest()
+                    ids = voc.ids_of(tokens_of(text)).astype(np.int32)
+                    for k, at in enumerate(range(0, len(ids), SHARD_TOKENS)):
+                        out.append(((int.from_bytes(key[:6], "little") + k) % shards, key, k, int(ids[at - 1]) if k else 0, ids[at:at + SHARD_TOKENS].tobytes()))
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.int64(), pa.binary(), pa.int32(), pa.int32(), pa.binary()))], ["shard", "document", "part", "before", "ids"])
+
+    return run
+
+
+def _states(weights, vocabulary):
+    """The state at the start of each further piece of a long document, from one walk over its pieces in order."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        voc = vocabulary.value
+        model = Gru(voc.n_head + BANDS, voc.n_out, voc.n_class).load(weights.value)
+        last, h = (None, 0), np.zeros((1, HIDDEN), f32)
+        for batch in batches:
+            for document, part, before, ids in zip(*(batch.column(c).to_pylist() for c in ("document", "part", "before", "ids"))):
+                if (document, part) == last:
+                    continue  # a repeated row
+                last = document, part
+                if not part:
+                    h = np.zeros((1, HIDDEN), f32)
+                else:
+                    yield pa.record_batch({"document": pa.array([document], pa.binary()), "part": pa.array([part], pa.int32()), "state": pa.array([h[0]], pa.list_(pa.float32()))})
+                for x in np.append(before, np.frombuffer(ids, np.int32)[:-1]):
+                    h = model.step(h * f32(x != 0), np.array([x]))
+
+    return run
+
+
+def _train_shard(weights, vocabulary, states):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        voc = vocabulary.value
+        shard, ids, size, starts = None, [], 0, {}
 
         def done():
             model = Gru(voc.n_head + BANDS, voc.n_out, voc.n_class).load(weights.value)
-            stream = np.concatenate(ids)
-            flat = train(model, stream, 0, voc.n_head).flat()
-            return pa.record_batch({"shard": pa.array([shard], pa.int64()), "n": pa.array([len(stream)], pa.int64()), "weights": pa.array([flat], pa.list_(pa.float32()))})
+            flat = train(model, np.concatenate(ids), 0, voc.n_head, starts=starts).flat()
+            return pa.record_batch({"shard": pa.array([shard], pa.int64()), "n": pa.array([size], pa.int64()), "weights": pa.array([flat], pa.list_(pa.float32()))})
 
         for batch in batches:
-            for s, text in zip(batch.column("shard").to_pylist(), batch.column("text").to_pylist()):
-                if s != shard and ids:
+            for s, document, part, before, piece in zip(*(batch.column(c).to_pylist() for c in ("shard", "document", "part", "before", "ids"))):
+                piece = np.frombuffer(piece, np.int32)
+                if ids and (s != shard or size + len(piece) > 2 * SHARD_TOKENS):  # a shard that got too much is trained in parts
                     yield done()
-                    ids = []
+                    ids, size, starts = [], 0, {}
                 shard = s
-                ids.append(voc.ids_of(tokens_of(text)))
+                if part:
+                    starts[size] = before, states.value[document, part]
+                ids.append(piece)
+                size += len(piece)
         if ids:
             yield done()
 
     return run
 
 
-def _average(trained: DataFrame) -> np.ndarray:
-    """Weights averaged by tokens; what returns has the size of one model."""
-    rows = trained.select("n", F.posexplode("weights").alias("i", "w")).groupBy("i").agg((F.sum(F.col("w").cast("double") * F.col("n")) / F.sum("n")).alias("w")).collect()
-    out = np.zeros(len(rows))
-    for r in rows:
-        out[r.i] = r.w
-    return out
+def _mean(rows: list[tuple[int, np.ndarray]]) -> tuple[int, np.ndarray]:
+    n = sum(k for k, _ in rows)
+    return n, sum(w.astype(np.float64) * (k / n) for k, w in rows)
+
+
+def _merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    shard, n, total = None, 0, 0.0
+    for batch in batches:
+        for s, k, w in zip(batch.column("shard").to_pylist(), batch.column("n").to_pylist(), batch.column("weights")):
+            shard = s if shard is None else shard
+            n += k
+            total = total + w.values.to_numpy().astype(np.float64) * k
+    if n:
+        yield pa.record_batch({"shard": pa.array([shard], pa.int64()), "n": pa.array([n], pa.int64()), "weights": pa.array([(total / n).astype(f32)], pa.list_(pa.float32()))})
+
+
+def _average(trained: DataFrame, parts: int) -> tuple[int, np.ndarray]:
+    """Tokens trained on, and weights averaged by tokens: ``FAN`` models to a task, level by level, so what returns has the size of a few models."""
+    while parts > FAN:
+        parts = -(-parts // FAN)
+        trained = trained.repartition(parts, "shard").sortWithinPartitions("shard").mapInArrow(_merge, TRAINED)
+    rows = [(int(r.n), np.array(r.weights, f32)) for r in trained.sort("shard").toLocalIterator()]
+    return _mean(rows) if rows else (0, np.zeros(0))
 
 
 def fit(docs: DataFrame, counts: DataFrame) -> tuple[Vocabulary, Gru]:
@@ -324,16 +438,31 @@ def fit(docs: DataFrame, counts: DataFrame) -> tuple[Vocabulary, Gru]:
     if not total.n:
         return voc, model
     shared = spark.sparkContext.broadcast(voc)
-    groups, shards = max(1, round(voc.total / SHARD_TOKENS)), max(1, round(voc.total * SHARE / SHARD_TOKENS))
-    of = F.pmod(F.xxhash64(F.coalesce("doc_id", F.lit(0)), F.lit(11)), F.lit(groups))  # documents of the first ``shards`` of so many groups are trained on
-    sample = checkpoint(spark, docs.where(~_is_held_out()).select(of.alias("shard"), "doc_id", "text").where(F.col("shard") < shards).repartition(shards, "shard").sortWithinPartitions("shard", "doc_id", "text").drop("doc_id"))
-    form = "shard long, n long, weights array<float>"
-    flat = _average(sample.where("shard = 0").mapInArrow(_train_shard(spark.sparkContext.broadcast(model.flat()), shared), form))
-    if len(flat):
-        for _ in range(ROUNDS if shards > 1 else 0):
-            flat = _average(sample.mapInArrow(_train_shard(spark.sparkContext.broadcast(flat), shared), form))
-        model.load(flat)
-    return voc, model
+    shards = max(1, round(voc.total / SHARD_TOKENS))
+    pieces = docs.where(~_is_held_out()).select("doc_id", "text").mapInArrow(_cut(shared, shards), PIECES)
+    pieces = checkpoint(spark, pieces.repartition(shards, "shard").sortWithinPartitions("shard", "document", "part"))
+    return voc, model.load(learn(spark, pieces, shared, model.flat(), shards))
+
+
+def learn(spark, pieces: DataFrame, shared, flat: np.ndarray, shards: int) -> np.ndarray:
+    """A first model from one shard, then ``ROUNDS`` over all shards; weights."""
+    total = shared.value.total
+    long = pieces.select("document").where("part > 0").distinct()
+
+    def once(rows, weights):
+        sent = spark.sparkContext.broadcast(weights)
+        walk = pieces.join(long, "document", "left_semi").repartition("document").sortWithinPartitions("document", "part").mapInArrow(_states(sent, shared), "document binary, part int, state array<float>")
+        states = {(bytes(r.document), r.part): np.array(r.state, f32) for r in walk.collect()}  # at most one for each ``SHARD_TOKENS`` tokens
+        return _average(rows.mapInArrow(_train_shard(sent, shared, spark.sparkContext.broadcast(states)), TRAINED), shards)
+
+    if shards > 1:
+        n, first = once(pieces.where("shard = 0"), flat)
+        flat = first if n else flat
+    for _ in range(ROUNDS):
+        n, flat = once(pieces, flat)
+        if n != total:
+            raise RuntimeError(f"trained on {n} of {total} tokens")
+    return flat
 
 
 # ---------------------------------------------------------------- scores
