@@ -49,6 +49,19 @@ def test_closed_and_maximal(running):
         assert set(rows(mine_maximal(running, 3, layout))) == MAXIMAL
 
 
+def test_recovered_pairs_over_batch_borders(spark):
+    baskets = {t + 8 * k: "abcde"[:1 + t % 5] for k in range(3) for t in range(1, 8)}
+    e = E.encode(table(spark, baskets), 1, block=8)
+    want = sorted(map(tuple, E.pairs_horizontal(e).collect()))
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, "2")
+    try:
+        assert sorted(map(tuple, E.pairs_recovered(e).collect())) == want and len(want) == 10
+    finally:
+        spark.conf.set(key, before)
+
+
 def test_totals_and_sizes(running):
     assert tuple(M.totals(running, 3).first()) == (76, 22)
     assert tuple(M.totals(running, 3, "frequent_only").first())[0] == 72

@@ -94,25 +94,24 @@ def pairs_recovered(e: Encoded) -> DataFrame:
     """The same by recovering baskets from vertical lists, one block at a time, and counting in a triangle."""
     n = len(e.items)
 
-    def count(batches):
+    def count(own):
         import numpy as np
         import pandas as pd
 
-        for pdf in batches:
-            total = np.zeros((n, n), np.int64)
-            for _, own in pdf.groupby("block"):
-                tids = np.concatenate([np.asarray(t) for t in own.tids])
-                item = np.repeat(own.item.to_numpy(), [len(t) for t in own.tids])
-                distinct, row = np.unique(tids, return_inverse=True)
-                for k in range(0, len(distinct), 65536):
-                    some = (row >= k) & (row < k + 65536)
-                    grid = np.zeros((min(65536, len(distinct) - k), n), np.float32)
-                    grid[row[some] - k, item[some]] = 1
-                    total += np.rint(grid.T @ grid).astype(np.int64)
-            a, b = np.nonzero(np.triu(total, 1))
-            yield pd.DataFrame({"a": a.astype("int32"), "b": b.astype("int32"), "n": total[a, b]})
-
-    return vertical(e).repartition("block").mapInPandas(count, "a int, b int, n long").groupBy("a", "b").agg(F.sum("n").alias("support"))
+        total = np.zeros((n, n), np.int64)
+        tids = np.concatenate([np.asarray(t) for t in own.tids])
+        item = np.repeat(own.item.to_numpy(), [len(t) for t in own.tids])
+        distinct, row = np.unique(tids, return_inverse=True)
+        for k in range(0, len(distinct), 65536):
+            some = (row >= k) & (row < k + 65536)
+            grid = np.zeros((min(65536, len(distinct) - k), n), np.float32)
+            grid[row[some] - k, item[some]] = 1
+            total += np.rint(grid.T @ grid).astype(np.int64)
+        a, b = np.nonzero(np.triu(total, 1))
+        return pd.DataFrame({"a": a.astype("int32"), "b": b.astype("int32"), "n": total[a, b]})
+
+    # a group is a whole block, however Arrow cuts its batches
+    return vertical(e).groupBy("block").applyInPandas(count, "a int, b int, n long").groupBy("a", "b").agg(F.sum("n").alias("support"))
 
 
 def frequent_pairs(e: Encoded, how=pairs_horizontal) -> DataFrame:
