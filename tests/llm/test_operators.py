@@ -143,6 +143,16 @@ def test_all_documents_are_trained_on(spark, monkeypatch):
     assert len(got) == len(rows) and seen[-1][0] == got[0].train_tokens > 5000
 
 
+def test_bands_do_not_depend_on_the_broadcast(spark, monkeypatch):
+    monkeypatch.setattr(lm_score, "HEAD", 7)
+    rows = [(i, " ".join(W[k] for k in range(100) if i % (k + 1) == 0)) for i in range(300)] + TEXTS
+    of = lambda: sorted((tuple(r[:5]), round(r.base_score, 6), round(r.score, 3)) for r in lm_score.score_documents(docs(spark, [(i if i is not None else 999, t) for i, t in rows])).collect())
+    whole = of()
+    monkeypatch.setattr(lm_score, "KNOWN", 25)
+    assert of() == whole
+    assert lm_score.head_size(10**8) == 10**4
+
+
 def test_pieces_carry_state(spark, monkeypatch):
     monkeypatch.setattr(lm_score, "SHARD_TOKENS", 50)
     monkeypatch.setattr(lm_score, "checkpoint", lambda spark, df: df)
@@ -150,8 +160,9 @@ def test_pieces_carry_state(spark, monkeypatch):
     model = lm_score.prior(voc, lm_score.Gru(voc.n_head + lm_score.BANDS, voc.n_out, voc.n_class))
     send = spark.sparkContext.broadcast
     text = " ".join(W[i * 7 % 40] for i in range(170))
-    pieces = docs(spark, [(1, text), (2, "w1 w2")]).select("doc_id", "text").mapInArrow(lm_score._cut(send(voc), 4), lm_score.PIECES).sort("document", "part")
-    assert sorted(len(r.ids) // 4 for r in pieces.collect()) == [3, 21, 50, 50, 50]
+    rows = [(bytes([i]) * 16, voc.ids_of(t.encode().split()).astype(voc.kind).tobytes()) for i, t in ((1, text), (2, "w1 w2"))]
+    pieces = spark.createDataFrame(rows, "document binary, ids binary").mapInArrow(lm_score._cut(send(voc), 4), lm_score.PIECES).sort("document", "part")
+    assert sorted(len(r.ids) // np.dtype(voc.kind).itemsize for r in pieces.collect()) == [3, 21, 50, 50, 50]
     got = {r.part: r.state for r in pieces.coalesce(1).mapInArrow(lm_score._states(send(model.flat()), send(voc)), "document binary, part int, state array<float>").collect()}
     h, x = np.zeros((1, lm_score.HIDDEN), np.float32), np.array([0])
     for t, y in enumerate(voc.ids_of(text.encode().split())):

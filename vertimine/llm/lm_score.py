@@ -1,9 +1,9 @@
 """Document log-likelihood under a gated recurrent language model.
 
-Vocabulary and counts come from all training documents. The end of a document and the ``HEAD`` most
-frequent words are put in classes of equal size. Other words seen at least twice, ``KNOWN``
-words with the head at most, fall in bands by their count (2**b <= c < 2**(b+1)); all rarer
-words share one pool with whatever was never seen. A gated recurrent unit with a
+Vocabulary and counts come from all training documents. The end of a document and the most
+frequent words (``HEAD``, or the root of the vocabulary's size if that is more) are put in classes of equal
+size. All other words seen at least twice fall in bands by their count (2**b <= c < 2**(b+1)); words seen
+once share one pool with whatever was never seen. A gated recurrent unit with a
 class-factored output softmax predicts the class, band or pool of the next token and, in a
 class, the word; in a band and in the pool words have their relative frequency, and the
 pool keeps the share for unseen words that the number of words seen once suggests. So the
@@ -16,11 +16,14 @@ a longer document is cut in pieces, which start from the state that the text bef
 model is fitted on one shard; then every shard is trained in its own task from there, and the weights are
 averaged by tokens in a tree, ``ROUNDS`` times. Tokens are counted: a round that missed one is an error.
 
+Before that, documents become token ids. The ``KNOWN`` most frequent words are broadcast to save shuffles; each
+other word's count, which alone decides its band, comes from a join on the word, one row for each such word
+of a document, so results do not depend on what is broadcast. A word that is frequent in training is in the
+broadcast, and both sides of the join are plain exchanges, so that adaptive execution can split a word that
+only held-out documents repeat.
+
 Scoring keeps one state for each lane and carries it across windows until the document ends,
-so the likelihood is that of the complete text. Words of the pool are looked up by a join on
-the word, one row for each such word of a document: a word that is frequent in training is in the broadcast, and both sides of
-the join are plain exchanges, so that adaptive execution can split a word that only
-held-out documents repeat.
+so the likelihood is that of the complete text.
 
 Defined results: null text is empty (its one token is the end); null doc_id counts as a training
 document (its remainder is unknown); repeated rows get equal scores; with no training
@@ -44,6 +47,7 @@ from vertimine.llm.textkit import checkpoint, ship, slices
 
 HEAD, CLASS_SIZE, HIDDEN = 1023, 32, 16
 BANDS = 48
+RARE = (1 << 16) - 1  # in place of an id: a word to be joined with its count
 KNOWN = 150_000
 SHARD_TOKENS, ROUNDS, FAN = 200_000, 1, 32
 LANES, WINDOW, TRAIN_LANES, TRAIN_WINDOW = 384, 48, 32, 20
@@ -90,23 +94,32 @@ def word_counts(docs: DataFrame) -> DataFrame:
 # ---------------------------------------------------------------- model
 
 class Vocabulary:
-    """What is broadcast of the counts: ids below ``n_head`` are head words, then the pool, then the bands."""
+    """What is broadcast of the counts: ids below ``n_head`` are head words, then the pool, then the bands.
+    ``bands`` has each band's sum over all words seen at least twice, the head's too; without it ``top`` has all of them."""
 
-    def __init__(self, top: list[tuple[bytes, int]], total: int, types: int, once: int):
+    def __init__(self, top: list[tuple[bytes, int]], total: int, types: int, once: int, bands: dict[int, int] | None = None):
         end = END.encode()
         ends = next((c for w, c in top if w == end), 0)
         rest = [(w, c) for w, c in top if w != end]
-        head, tail = [(end, ends), *rest[:HEAD]], rest[HEAD:]
+        size = head_size(types)
+        head, tail = [(end, ends), *rest[:size]], rest[size:]
         self.head_counts = [max(1, c) for _, c in head]
         self.n_head, self.total, self.types = len(head), total, types
         self.n_class = -(-self.n_head // CLASS_SIZE)
         self.n_out = self.n_class + BANDS
-        self.pool = total - sum(c for _, c in head) - sum(c for _, c in tail)
+        self.kind = np.uint16 if self.n_head + BANDS < RARE else np.uint32
+        if bands is None:
+            bands = Counter()
+            for _, c in tail:
+                bands[band_of(c)] += c
+        else:
+            bands = Counter(bands)
+            for _, c in head:
+                if c > 1:
+                    bands[band_of(c)] -= c
+        self.pool = total - sum(c for _, c in head) - sum(bands.values())
         self.unseen = once / (self.pool + once) if once else 1.0
-        bands: Counter = Counter()
-        for _, c in tail:
-            bands[band_of(c)] += c
-        self.bands = {0: max(1, self.pool), **bands}
+        self.bands = {0: max(1, self.pool), **{b: c for b, c in bands.items() if c}}
         self.index = {w: i for i, (w, _) in enumerate(head + tail)}
         count = np.array([c for _, c in head + tail], np.float64)
         self.ids = np.array([*range(self.n_head), *(self.n_head + band_of(c) for _, c in tail)], np.int32)
@@ -123,6 +136,18 @@ class Vocabulary:
         return np.fromiter((get(w, -1) for w in words), np.int64, len(words))
 
 
+    def rare(self, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids and log10 shares, inside their band or the pool, of words outside the head by their counts."""
+        band = np.where(counts > 1, np.frexp(counts.astype(np.float64))[1] - 1, 0)
+        size = np.array([float(self.bands.get(b, 1)) for b in range(BANDS)])
+        part = np.where(counts > 1, counts / size[band], np.where(counts > 0, (1 - self.unseen) / max(1, self.pool), self.unseen))
+        return self.n_head + band, np.log10(part)
+
+
+def head_size(types: int) -> int:
+    return max(HEAD, math.isqrt(types))
+
+
 def band_of(c: int) -> int:
     return c.bit_length() - 1
 
@@ -332,24 +357,92 @@ def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0
     return model
 
 
-PIECES = "shard long, document binary, part int, before int, ids binary"
+# ---------------------------------------------------------------- token ids
+
+def _encode(vocabulary):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        voc = vocabulary.value
+        for batch in batches:
+            for part in slices(batch):
+                key, ids, rare_at, rare, n_known, base, inner = out = [[] for _ in range(7)]
+                for doc, text in zip(part.column("doc_id").to_pylist(), part.column("text").to_pylist()):
+                    words = tokens_of(text)
+                    at = voc.places(words)
+                    seen, missing = at[at >= 0], np.flatnonzero(at < 0).tolist()
+                    index: dict[bytes, int] = {}
+                    rare_at.append(np.array([index.setdefault(words[i], len(index)) for i in missing], np.int32).tobytes())
+                    rare.append(list(index))
+                    ids.append(np.append(np.where(at < 0, RARE, voc.ids[at]), 0).astype(voc.kind).tobytes())
+                    key.append(hashlib.blake2b(f"{doc} {text or ''}".encode(), digest_size=16).digest())
+                    n_known.append(len(seen) + (voc.ends > 0))
+                    base.append(float(voc.log_count[seen].sum()) + math.log10(voc.ends + 0.1))
+                    inner.append(float(voc.inner[seen].sum()))
+                kinds = (pa.binary(), pa.binary(), pa.binary(), pa.list_(pa.binary()), pa.int64(), pa.float64(), pa.float64())
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), *(pa.array(c, t) for c, t in zip(out, kinds))], ["doc_id", "document", "ids", "rare_at", "rare", "n_known", "base", "inner"])
+
+    return run
+
+
+def _resolve(vocabulary):
+    """Ids, known words and sums of the words that were joined."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        voc = vocabulary.value
+        for batch in batches:
+            found = batch.column("found")
+            border = found.offsets.to_numpy().tolist()
+            place, count = (found.values.field(f).to_numpy(zero_copy_only=False) for f in ("pos", "c"))
+            old = [batch.column(c).to_pylist() for c in ("ids", "rare_at", "n_rare", "n_known", "base", "inner")]
+            new = ids_, known_, base_, inner_ = [[] for _ in range(4)]
+            for r, (ids, rare_at, n, known, base, inner) in enumerate(zip(*old)):
+                if n:
+                    c = np.zeros(n, np.int64)
+                    c[place[border[r]:border[r + 1]]] = count[border[r]:border[r + 1]]
+                    c = c[np.frombuffer(rare_at, np.int32)]
+                    ids = np.frombuffer(ids, voc.kind).copy()
+                    of, share = voc.rare(c)
+                    ids[ids == RARE] = of
+                    ids, known, base, inner = ids.tobytes(), known + int((c > 0).sum()), base + float(np.log10(c + 0.1).sum()), inner + float(share.sum())
+                for column, value in zip(new, (ids, known, base, inner)):
+                    column.append(value)
+            kinds = (pa.binary(), pa.int64(), pa.float64(), pa.float64())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("document"), *(pa.array(c, t) for c, t in zip(new, kinds))], ["doc_id", "document", "ids", "n_known", "base", "inner"])
+
+    return run
+
+
+def encode_documents(docs: DataFrame, counts: DataFrame, shared) -> DataFrame:
+    """doc_id, document, ids of all tokens, known words, and log10 sums over counts and over shares in bands (written)."""
+    spark = docs.sparkSession
+    sums = "n_known long, base double, inner double"
+    first = docs.select("doc_id", "text").mapInArrow(_encode(shared), f"doc_id long, document binary, ids binary, rare_at binary, rare array<binary>, {sums}")
+    first = checkpoint(spark, first.withColumn("row", F.monotonically_increasing_id()))  # fixed once it is written
+    words = first.select("row", F.posexplode("rare").alias("pos", "word"))
+    found = words.join(counts, "word").groupBy("row").agg(F.collect_list(F.struct("pos", "c")).alias("found"))
+    whole = first.select("row", "doc_id", "document", "ids", "rare_at", F.size("rare").alias("n_rare"), "n_known", "base", "inner").join(found, "row", "left")
+    whole = whole.withColumn("found", F.coalesce("found", F.array().cast("array<struct<pos:int,c:bigint>>")))
+    return checkpoint(spark, whole.mapInArrow(_resolve(shared), f"doc_id long, document binary, ids binary, {sums}"))
+
+
+# ---------------------------------------------------------------- training
+
+PIECES = "shard long, document binary, parts int, part int, before int, ids binary"
 TRAINED = "shard long, n long, weights array<float>"
 
 
 def _cut(vocabulary, shards: int):
-    """Documents as token ids in pieces of at most ``SHARD_TOKENS``; the pieces of a document go to shards one after the other."""
+    """Encoded documents in pieces of at most ``SHARD_TOKENS``; the pieces of a document go to shards one after the other."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         voc = vocabulary.value
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, "ids"):
                 out = []
-                for doc, text in zip(part.column("doc_id").to_pylist(), part.column("text").to_pylist()):
-                    key = hashlib.blake2b(f"{doc} {text or ''}".encode(), digest_size=16).digest()
-                    ids = voc.ids_of(tokens_of(text)).astype(np.int32)
+                for key, ids in zip(part.column("document").to_pylist(), part.column("ids").to_pylist()):
+                    ids = np.frombuffer(ids, voc.kind)
                     for k, at in enumerate(range(0, len(ids), SHARD_TOKENS)):
-                        out.append(((int.from_bytes(key[:6], "little") + k) % shards, key, k, int(ids[at - 1]) if k else 0, ids[at:at + SHARD_TOKENS].tobytes()))
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.int64(), pa.binary(), pa.int32(), pa.int32(), pa.binary()))], ["shard", "document", "part", "before", "ids"])
+                        out.append(((int.from_bytes(key[:6], "little") + k) % shards, key, -(-len(ids) // SHARD_TOKENS), k, int(ids[at - 1]) if k else 0, ids[at:at + SHARD_TOKENS].tobytes()))
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.int64(), pa.binary(), pa.int32(), pa.int32(), pa.int32(), pa.binary()))], ["shard", "document", "parts", "part", "before", "ids"])
 
     return run
 
@@ -370,7 +463,7 @@ def _states(weights, vocabulary):
                     h = np.zeros((1, HIDDEN), f32)
                 else:
                     yield pa.record_batch({"document": pa.array([document], pa.binary()), "part": pa.array([part], pa.int32()), "state": pa.array([h[0]], pa.list_(pa.float32()))})
-                for x in np.append(before, np.frombuffer(ids, np.int32)[:-1]):
+                for x in np.append(before, np.frombuffer(ids, voc.kind)[:-1].astype(np.int64)):
                     h = model.step(h * f32(x != 0), np.array([x]))
 
     return run
@@ -388,7 +481,7 @@ def _train_shard(weights, vocabulary, states):
 
         for batch in batches:
             for s, document, part, before, piece in zip(*(batch.column(c).to_pylist() for c in ("shard", "document", "part", "before", "ids"))):
-                piece = np.frombuffer(piece, np.int32)
+                piece = np.frombuffer(piece, voc.kind).astype(np.int32)
                 if ids and (s != shard or size + len(piece) > 2 * SHARD_TOKENS):  # a shard that got too much is trained in parts
                     yield done()
                     ids, size, starts = [], 0, {}
@@ -428,38 +521,42 @@ def _average(trained: DataFrame, parts: int) -> tuple[int, np.ndarray]:
     return _mean(rows) if rows else (0, np.zeros(0))
 
 
-def fit(docs: DataFrame, counts: DataFrame) -> tuple[Vocabulary, Gru]:
-    """Vocabulary and model; counts must be a written table."""
-    spark = docs.sparkSession
+def vocabulary_of(counts: DataFrame) -> Vocabulary:
+    """counts must be a written table."""
     total = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v"), F.count(F.when(F.col("c") == 1, 1)).alias("once")).first()
-    top = counts.where((F.col("c") > 1) | (F.col("word") == F.lit(END.encode()))).orderBy(F.desc(F.col("word") == F.lit(END.encode())), F.desc("c"), "word").limit(KNOWN).collect()
-    voc = Vocabulary([(bytes(r.word), int(r.c)) for r in top], int(total.n), int(total.v), int(total.once))
+    often, end = F.col("c") > 1, F.col("word") == F.lit(END.encode())
+    bands = {r.band: int(r.c) for r in counts.where(often).groupBy((F.length(F.bin("c")) - 1).alias("band")).agg(F.sum("c").alias("c")).collect()}
+    top = counts.where(often | end).orderBy(F.desc(end), F.desc("c"), "word").limit(max(KNOWN, head_size(int(total.v)) + 1)).collect()
+    return Vocabulary([(bytes(r.word), int(r.c)) for r in top], int(total.n), int(total.v), int(total.once), bands)
+
+
+def fit(encoded: DataFrame, voc: Vocabulary, shared) -> Gru:
+    """Model; encoded must be a written table."""
+    spark = encoded.sparkSession
     model = prior(voc, Gru(voc.n_head + BANDS, voc.n_out, voc.n_class))
-    if not total.n:
-        return voc, model
-    shared = spark.sparkContext.broadcast(voc)
+    if not voc.total:
+        return model
     shards = max(1, round(voc.total / SHARD_TOKENS))
-    pieces = docs.where(~_is_held_out()).select("doc_id", "text").mapInArrow(_cut(shared, shards), PIECES)
-    pieces = checkpoint(spark, pieces.repartition(shards, "shard").sortWithinPartitions("shard", "document", "part"))
-    return voc, model.load(learn(spark, pieces, shared, model.flat(), shards))
+    pieces = encoded.where(~_is_held_out()).select("document", "ids").mapInArrow(_cut(shared, shards), PIECES)
+    return model.load(learn(spark, pieces, shared, model.flat(), shards))
 
 
 def learn(spark, pieces: DataFrame, shared, flat: np.ndarray, shards: int) -> np.ndarray:
     """A first model from one shard, then ``ROUNDS`` over all shards; weights."""
     total = shared.value.total
-    long = pieces.select("document").where("part > 0").distinct()
 
-    def once(rows, weights):
+    def once(rows, weights, tasks):
         sent = spark.sparkContext.broadcast(weights)
-        walk = pieces.join(long, "document", "left_semi").repartition("document").sortWithinPartitions("document", "part").mapInArrow(_states(sent, shared), "document binary, part int, state array<float>")
+        walk = pieces.where("parts > 1").repartition("document").sortWithinPartitions("document", "part").mapInArrow(_states(sent, shared), "document binary, part int, state array<float>")
         states = {(bytes(r.document), r.part): np.array(r.state, f32) for r in walk.collect()}  # at most one for each ``SHARD_TOKENS`` tokens
-        return _average(rows.mapInArrow(_train_shard(sent, shared, spark.sparkContext.broadcast(states)), TRAINED), shards)
+        dealt = rows.repartition(tasks, "shard").sortWithinPartitions("shard", "document", "part")
+        return _average(dealt.mapInArrow(_train_shard(sent, shared, spark.sparkContext.broadcast(states)), TRAINED), tasks)
 
     if shards > 1:
-        n, first = once(pieces.where("shard = 0"), flat)
+        n, first = once(pieces.where("shard = 0"), flat, 1)
         flat = first if n else flat
     for _ in range(ROUNDS):
-        n, flat = once(pieces, flat)
+        n, flat = once(pieces, flat, shards)
         if n != total:
             raise RuntimeError(f"trained on {n} of {total} tokens")
     return flat
@@ -510,32 +607,13 @@ def _score(weights, vocabulary):
         voc = vocabulary.value
         model = Gru(voc.n_head + BANDS, voc.n_out, voc.n_class).load(weights.value)
         for batch in batches:
-            for part in slices(batch, limit=8 << 20):
-                ids, n_known, base, inner, uid = [], [], [], [], []
-                rare_words, rare_row, rare_tf = [], [], []
-                for r, (doc, text) in enumerate(zip(part.column("doc_id").to_pylist(), part.column("text").to_pylist())):
-                    words = tokens_of(text)
-                    at = voc.places(words)
-                    seen = at[at >= 0]
-                    rare = Counter(words[i] for i in np.flatnonzero(at < 0).tolist())
-                    rare_words += rare
-                    rare_tf += rare.values()
-                    rare_row += [r] * len(rare)
-                    ids.append(np.append(np.where(at < 0, voc.n_head, voc.ids[at]), 0) if len(at) else np.zeros(1, np.int64))
-                    n_known.append(len(seen) + (voc.ends > 0))
-                    base.append(float(voc.log_count[seen].sum()) + math.log10(voc.ends + 0.1))
-                    inner.append(float(voc.inner[seen].sum()))
-                    uid.append(int.from_bytes(hashlib.blake2b((text or "").encode(), digest_size=8).digest(), "little", signed=True))
-                net = score_lanes(model, ids, 0, voc.n_head) / LOG10 + np.array(inner)
-                # the document's own row goes by a blank and its hash, which is no word: it meets no count and is spread evenly
-                own = [b" %d" % u for u in uid]
-                pick = np.array(rare_row, np.int64)
-                both = lambda mine, kind: pa.concat_arrays([pa.array(mine, kind), pa.nulls(len(pick), kind)])
-                doc = part.column("doc_id")
+            for part in slices(batch, "ids", limit=(3 << 19) * np.dtype(voc.kind).itemsize):
+                ids = [np.frombuffer(x, voc.kind).astype(np.int64) for x in part.column("ids").to_pylist()]
+                n = np.array([len(x) for x in ids])
+                base, inner = (part.column(c).to_numpy() for c in ("base", "inner"))
                 yield pa.record_batch({
-                    "word": pa.array(own + rare_words, pa.binary()), "doc_id": pa.concat_arrays([doc, doc.take(pa.array(pick))]), "uid": np.concatenate([np.array(uid, np.int64), np.array(uid, np.int64)[pick]]),
-                    "tf": pa.concat_arrays([pa.nulls(len(own), pa.int64()), pa.array(rare_tf, pa.int64())]), "n_tokens": both([len(x) for x in ids], pa.int64()),
-                    "n_known": both(n_known, pa.int64()), "base": both(base, pa.float64()), "net": both(net, pa.float64()),
+                    "doc_id": part.column("doc_id"), "n_tokens": n, "n_known": part.column("n_known"),
+                    "base_score": base - n * voc.denominator, "score": score_lanes(model, ids, 0, voc.n_head) / LOG10 + inner,
                 })
 
     return run
@@ -547,22 +625,12 @@ def score_documents(docs: DataFrame) -> DataFrame:
     ship(spark)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     counts = checkpoint(spark, word_counts(docs))
-    voc, model = fit(docs, counts)
-    form = "word binary, doc_id long, uid long, tf long, n_tokens long, n_known long, base double, net double"
-    rows = docs.mapInArrow(_score(spark.sparkContext.broadcast(model.flat()), spark.sparkContext.broadcast(voc)), form)
-    c = F.coalesce("c", F.lit(0))
-    share = F.when(c > 0, F.log10(c * F.lit((1 - voc.unseen) / max(1, voc.pool)))).otherwise(F.lit(math.log10(voc.unseen)))
-    joined = rows.join(counts, "word", "left")
-    per = joined.groupBy("doc_id", "uid").agg(
-        F.count("n_tokens").alias("copies"), F.max("n_tokens").alias("n_tokens"), F.max("n_known").alias("n_known"), F.max("base").alias("base"), F.max("net").alias("net"),
-        F.coalesce(F.sum(F.when(c > 0, F.col("tf"))), F.lit(0)).alias("rare_known"), F.coalesce(F.sum(F.col("tf") * F.log10(c + F.lit(0.1))), F.lit(0.0)).alias("rare_base"), F.coalesce(F.sum(F.col("tf") * share), F.lit(0.0)).alias("rare_net"),
-    )
-    one = F.col("copies")  # repeated rows were summed together
-    out = per.select(
-        "doc_id", _is_held_out().alias("held_out"), "n_tokens", (F.col("n_known") + (F.col("rare_known") / one).cast("long")).alias("n_known"), F.lit(voc.total).cast("long").alias("train_tokens"),
-        (F.col("base") + F.col("rare_base") / one - F.col("n_tokens") * F.lit(voc.denominator)).alias("base_score"), (F.col("net") + F.col("rare_net") / one).alias("score"), F.explode(F.sequence(F.lit(1), one)).alias("copy"),
-    )
-    return out.drop("copy")
+    voc = vocabulary_of(counts)
+    shared = spark.sparkContext.broadcast(voc)
+    encoded = encode_documents(docs, counts, shared)
+    model = fit(encoded, voc, shared)
+    rows = encoded.drop("document").mapInArrow(_score(spark.sparkContext.broadcast(model.flat()), shared), "doc_id long, n_tokens long, n_known long, base_score double, score double")
+    return rows.select("doc_id", _is_held_out().alias("held_out"), "n_tokens", "n_known", F.lit(voc.total).cast("long").alias("train_tokens"), "base_score", "score")
 
 
 def op1_lm_scoring(spark, sf_dir: str) -> DataFrame:
