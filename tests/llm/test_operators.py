@@ -1,5 +1,7 @@
 import hashlib
+import math
 import zlib
+from collections import Counter
 
 import numpy as np
 import pyarrow as pa
@@ -118,6 +120,11 @@ def test_language_model(spark):
     known = {w for _, t in trained for w in (t or "").encode().lower().split()}
     for r in got:
         assert r.score < 0 and r.base_score < 0
+    count = Counter(w for _, t in trained for w in (t or "").encode().lower().split())
+    count[lm_score.END.encode()] = len(trained)
+    want = sorted((len(w), sum(count[x] > 0 for x in w), round(sum(math.log10((count[x] + 0.1) / (n + 0.1 * (len(count) + 1))) for x in w), 4)) for w in ([*(t or "").encode().lower().split(), lm_score.END.encode()] for _, t in rows))
+    assert sorted((r.n_tokens, r.n_known, round(r.base_score, 4)) for r in got) == want
+    assert all(r.held_out == (r.doc_id is not None and zlib.crc32(str(r.doc_id).encode()) % 10 == 0) for r in got)
     one = next(r for r in got if r.doc_id == 9 and r.n_tokens < 5)
     assert one.n_tokens == 2 and one.n_known == 1 + (b"short" in known)
     held = [r for r in got if r.held_out and r.doc_id < 200]
@@ -127,9 +134,9 @@ def test_language_model(spark):
 
 def test_language_model_is_a_distribution():
     voc = lm_score.Vocabulary([(b" end", 5), (b"a", 9), (b"b", 4), (b"c", 2)], 23, 7, 3)
-    model = lm_score.prior(voc, lm_score.Gru(voc.n_head + lm_score.BANDS, voc.n_out, voc.n_class))
+    model = lm_score.prior(voc, lm_score.Gru(voc.n_head + voc.n_bands, voc.n_out, voc.n_class))
     h = np.random.default_rng(1).normal(size=(1, lm_score.HIDDEN)).astype(np.float32)
-    ids = [*range(voc.n_head), *(voc.n_head + b for b in range(lm_score.BANDS))]
+    ids = [*range(voc.n_head), *(voc.n_head + b for b in range(voc.n_bands))]
     total = np.exp([lm_score.likelihood(model, h, np.array([i]), voc.n_head)[0] for i in ids]).sum()
     assert abs(total - 1) < 1e-3
 
@@ -150,31 +157,30 @@ def test_bands_do_not_depend_on_the_broadcast(spark, monkeypatch):
     whole = of()
     monkeypatch.setattr(lm_score, "KNOWN", 25)
     assert of() == whole
-    assert lm_score.head_size(10**8) == 10**4
+    assert lm_score.head_size(10**10) == 10**4
 
 
 def test_pieces_carry_state(spark, monkeypatch):
     monkeypatch.setattr(lm_score, "SHARD_TOKENS", 50)
-    monkeypatch.setattr(lm_score, "checkpoint", lambda spark, df: df)
     voc = lm_score.Vocabulary([(b" end", 5)] + [(w.encode(), 9) for w in W[:40]], 400, 41, 0)
-    model = lm_score.prior(voc, lm_score.Gru(voc.n_head + lm_score.BANDS, voc.n_out, voc.n_class))
+    model = lm_score.prior(voc, lm_score.Gru(voc.n_head + voc.n_bands, voc.n_out, voc.n_class))
     send = spark.sparkContext.broadcast
     text = " ".join(W[i * 7 % 40] for i in range(170))
     rows = [(bytes([i]) * 16, voc.ids_of(t.encode().split()).astype(voc.kind).tobytes()) for i, t in ((1, text), (2, "w1 w2"))]
     pieces = spark.createDataFrame(rows, "document binary, ids binary").mapInArrow(lm_score._cut(send(voc), 4), lm_score.PIECES).sort("document", "part")
     assert sorted(len(r.ids) // np.dtype(voc.kind).itemsize for r in pieces.collect()) == [3, 21, 50, 50, 50]
-    got = {r.part: r.state for r in pieces.coalesce(1).mapInArrow(lm_score._states(send(model.flat()), send(voc)), "document binary, part int, state array<float>").collect()}
+    got = {r.part: r.state for r in pieces.where("parts > 1").coalesce(1).mapInArrow(lm_score._states(send(model.flat()), send(voc)), f"{lm_score.PIECES}, state array<float>").collect()}
     h, x = np.zeros((1, lm_score.HIDDEN), np.float32), np.array([0])
     for t, y in enumerate(voc.ids_of(text.encode().split())):
         if t and t % 50 == 0:
             assert np.allclose(got[t // 50], h[0], atol=1e-5)
         h, x = model.step(h * (x != 0)[:, None], x), np.array([y])
-    assert set(got) == {1, 2, 3}
+    assert set(got) == {0, 1, 2, 3} and not any(got[0])
 
 
 def test_state_is_carried_across_windows():
     voc = lm_score.Vocabulary([(b" end", 5)] + [(w.encode(), 9) for w in W[:40]], 400, 41, 0)
-    model = lm_score.prior(voc, lm_score.Gru(voc.n_head + lm_score.BANDS, voc.n_out, voc.n_class))
+    model = lm_score.prior(voc, lm_score.Gru(voc.n_head + voc.n_bands, voc.n_out, voc.n_class))
     doc = np.append(np.random.default_rng(2).integers(1, 40, 3 * lm_score.WINDOW + 5), 0)
     got = lm_score.score_lanes(model, [doc, doc[-3:], doc], 0, voc.n_head)
     h, x, want = np.zeros((1, lm_score.HIDDEN), np.float32), np.array([0]), 0.0

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import checkpoint, release
+from vertimine.llm.textkit import drop, written
 
 
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
@@ -17,19 +17,18 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     reads two plain exchanges (the minima are a written table by then), so that adaptive
     execution can split a hub. Null ends are dropped; loops count as a node."""
     spark = edges.sparkSession
-    now = checkpoint(spark, edges.where("a is not null and b is not null").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct())
+    now = written(spark, edges.where("a is not null and b is not null").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct(), "edges")
     nodes = now
     for _ in range(most_rounds):
         both = now.select(F.col("hi").alias("u"), F.col("lo").alias("v")).unionAll(now.where("hi != lo").select(F.col("lo").alias("u"), F.col("hi").alias("v")))
-        low = checkpoint(spark, both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")))
+        low = written(spark, both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), "edges")
         large = both.where("v > u").join(low, "u").select(F.col("v").alias("hi"), F.col("m").alias("lo")).where("hi != lo").distinct()
-        low2 = checkpoint(spark, large.groupBy("hi").agg(F.min("lo").alias("m")))
+        low2 = written(spark, large.groupBy("hi").agg(F.min("lo").alias("m")), "edges")
         small = large.join(low2, "hi")
-        now = checkpoint(spark, small.where("lo != m").select(F.col("lo").alias("hi"), F.col("m").alias("lo")).unionAll(low2.select("hi", F.col("m").alias("lo"))).where("hi != lo").distinct())
+        before, now = now, written(spark, small.where("lo != m").select(F.col("lo").alias("hi"), F.col("m").alias("lo")).unionAll(low2.select("hi", F.col("m").alias("lo"))).where("hi != lo").distinct(), "edges")
+        drop(low, low2, *(() if before is nodes else (before,)))
         ends = now.select(F.col("hi").alias("node"), F.lit(1).alias("h"), F.lit(0).alias("l")).unionAll(now.select("lo", F.lit(0), F.lit(1))).groupBy("node").agg(F.sum("h").alias("h"), F.sum("l").alias("l"))
         state = ends.agg(F.coalesce(F.max("h"), F.lit(0)).alias("parents"), F.count_if((F.col("h") > 0) & (F.col("l") > 0)).alias("inner")).first()
-        del both, low, large, low2, small, ends
-        release(spark)  # plans and shuffle files of the round
         if state.parents <= 1 and not state.inner:  # only stars are left
             break
     else:

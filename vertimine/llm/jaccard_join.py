@@ -42,7 +42,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from vertimine.llm.graph import components
-from vertimine.llm.textkit import U, Words, checkpoint, group_starts, mix, release, ship, slices, whole_groups, windows
+from vertimine.llm.textkit import U, Words, drop, group_starts, mix, ship, slices, whole_groups, windows, written
 
 FLUSH_ROWS = 3_000_000
 

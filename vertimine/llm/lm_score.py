@@ -1,7 +1,7 @@
 """Document log-likelihood under a gated recurrent language model.
 
 Vocabulary and counts come from all training documents. The end of a document and the most
-frequent words (``HEAD``, or the root of the vocabulary's size if that is more) are put in classes of equal
+frequent words (``HEAD``, or the vocabulary's size to the power ``GROWTH`` if that is more) are put in classes of equal
 size. All other words seen at least twice fall in bands by their count (2**b <= c < 2**(b+1)); words seen
 once share one pool with whatever was never seen. A gated recurrent unit with a
 class-factored output softmax predicts the class, band or pool of the next token and, in a
@@ -37,20 +37,21 @@ import heapq
 import math
 from collections import Counter
 from collections.abc import Iterator
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import checkpoint, ship, slices
+from vertimine.llm.textkit import at_most, drop, ship, slices, written
 
-HEAD, CLASS_SIZE, HIDDEN = 1023, 32, 16
+HEAD, GROWTH, CLASS_SIZE, HIDDEN = 1023, 0.4, 32, 16
 BANDS = 48
 RARE = (1 << 16) - 1  # in place of an id: a word to be joined with its count
 KNOWN = 150_000
-SHARD_TOKENS, ROUNDS, FAN = 200_000, 1, 32
-LANES, WINDOW, TRAIN_LANES, TRAIN_WINDOW = 384, 48, 32, 20
+SHARD_TOKENS, ROUNDS, FAN = 1_000_000, 1, 32
+LANES, WINDOW, TRAIN_LANES, TRAIN_WINDOW, TRAIN_STEPS = 384, 48, 256, 20, 300
 END = " end"  # no word holds a blank
 f32 = np.float32
 LOG10 = math.log(10)
@@ -106,7 +107,6 @@ class Vocabulary:
         self.head_counts = [max(1, c) for _, c in head]
         self.n_head, self.total, self.types = len(head), total, types
         self.n_class = -(-self.n_head // CLASS_SIZE)
-        self.n_out = self.n_class + BANDS
         self.kind = np.uint16 if self.n_head + BANDS < RARE else np.uint32
         if bands is None:
             bands = Counter()
@@ -120,6 +120,8 @@ class Vocabulary:
         self.pool = total - sum(c for _, c in head) - sum(bands.values())
         self.unseen = once / (self.pool + once) if once else 1.0
         self.bands = {0: max(1, self.pool), **{b: c for b, c in bands.items() if c}}
+        self.n_bands = 1 + max(self.bands)
+        self.n_out = self.n_class + self.n_bands
         self.index = {w: i for i, (w, _) in enumerate(head + tail)}
         count = np.array([c for _, c in head + tail], np.float64)
         self.ids = np.array([*range(self.n_head), *(self.n_head + band_of(c) for _, c in tail)], np.int32)
@@ -132,9 +134,7 @@ class Vocabulary:
         return np.append(np.where(at < 0, self.n_head, self.ids[at]), 0)
 
     def places(self, words: list[bytes]) -> np.ndarray:
-        get = self.index.get
-        return np.fromiter((get(w, -1) for w in words), np.int64, len(words))
-
+        return np.fromiter(map(self.index.get, words, repeat(-1)), np.int64, len(words))
 
     def rare(self, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids and log10 shares, inside their band or the pool, of words outside the head by their counts."""
@@ -145,7 +145,7 @@ class Vocabulary:
 
 
 def head_size(types: int) -> int:
-    return max(HEAD, math.isqrt(types))
+    return max(HEAD, round(types ** GROWTH))
 
 
 def band_of(c: int) -> int:
@@ -223,47 +223,55 @@ def prior(vocabulary: Vocabulary, model: Gru) -> Gru:
     return model
 
 
+def _sums_of_exp(x: np.ndarray) -> tuple[np.ndarray, np.ndarray | None]:
+    """exp in place and the sum of each row; moves rows by their largest value where one is near the end of the floats' range."""
+    moved = None
+    if x.size and (x.max() > 60 or x.min() < -80):
+        moved = x.max(axis=1)
+        x -= moved[:, None]
+    np.exp(x, out=x)
+    total = x @ np.ones(x.shape[1], f32)
+    return total, moved
+
+
 def _softmax(x: np.ndarray) -> np.ndarray:
     """In place."""
-    x -= x.max(axis=-1, keepdims=True)
-    np.exp(x, out=x)
-    x /= x.sum(axis=-1, keepdims=True)
+    x /= _sums_of_exp(x)[0][:, None]
     return x
 
 
+def _log_sums(x: np.ndarray) -> np.ndarray:
+    """log of the sum of exp of each row; x is overwritten."""
+    total, moved = _sums_of_exp(x)
+    return np.log(total) if moved is None else np.log(total) + moved
+
+
 def likelihood(model: Gru, states: np.ndarray, target: np.ndarray, n_head: int) -> np.ndarray:
     """log probability of class or band and, for head words, of the word in its class."""
     group = np.where(target < n_head, target // CLASS_SIZE, model.n_class + target - n_head)
     logits = states @ model.out
     logits += model.out_bias
-    top = logits.max(axis=1)
-    logp = logits[np.arange(len(target)), group] - top
-    logits -= top[:, None]
-    np.exp(logits, out=logits)
-    logp -= np.log(logits.sum(axis=1))
+    logp = logits[np.arange(len(target)), group]
+    logp -= _log_sums(logits)
     logp = logp.astype(np.float64)
     inner = np.flatnonzero(target < n_head)
     order = inner[np.argsort(group[inner], kind="stable")]
     cuts = np.searchsorted(group[order], np.arange(model.n_class + 1))
-    for c in range(model.n_class):
-        own = order[cuts[c]:cuts[c + 1]]
-        if len(own):
-            x = states[own] @ model.word[c]
-            x += model.word_bias[c]
-            top = x.max(axis=1)
-            got = x[np.arange(len(own)), target[own] % CLASS_SIZE] - top
-            x -= top[:, None]
-            np.exp(x, out=x)
-            logp[own] += got - np.log(x.sum(axis=1))
+    own, x = states[order], np.empty((len(order), CLASS_SIZE), f32)
+    for c, (p, q) in enumerate(zip(cuts, cuts[1:])):
+        if q > p:
+            np.add(own[p:q] @ model.word[c], model.word_bias[c], out=x[p:q])
+    got = x[np.arange(len(order)), target[order] % CLASS_SIZE]
+    logp[order] += got - _log_sums(x)
     return logp
 
 
-def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0.01, starts: dict[int, tuple[int, np.ndarray]] | None = None) -> Gru:
+def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0.02, starts: dict[int, tuple[int, np.ndarray]] | None = None) -> Gru:
     """One pass of truncated backpropagation over a token stream in parallel lanes (Adam). ``starts`` has, by place in
     the stream, the token and the state before a piece that does not begin its document."""
     if not len(ids):
         return model
-    lanes = min(TRAIN_LANES, max(1, len(ids) // TRAIN_WINDOW))
+    lanes = min(TRAIN_LANES, max(1, len(ids) // (TRAIN_WINDOW * TRAIN_STEPS)))
     length = -(-len(ids) // lanes)
     before = np.concatenate([[end_id], ids[:-1]])
     carried = {}
@@ -307,9 +315,11 @@ def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0
         group = np.where(y < n_head, y // CLASS_SIZE, model.n_class + y - n_head)
         d = _softmax(flat @ model.out + model.out_bias)
         d[np.arange(len(y)), group] -= 1
-        d[~real] = 0
+        if n_all < len(y):
+            d[~real] = 0
         gradient[:] = 0
-        shadow.out[...], shadow.out_bias[...] = flat.T @ d, d.sum(axis=0)
+        ones = np.ones(len(y), f32)
+        shadow.out[...], shadow.out_bias[...] = flat.T @ d, ones @ d
         ds = d @ model.out.T
         inner = np.flatnonzero((y < n_head) & real)
         inner = inner[np.argsort(group[inner], kind="stable")]
@@ -322,7 +332,7 @@ def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0
         e[np.arange(len(inner)), y[inner] % CLASS_SIZE] -= 1
         back = np.empty_like(own)
         for c, p, q in used:
-            shadow.word[c], shadow.word_bias[c] = own[p:q].T @ e[p:q], e[p:q].sum(axis=0)
+            shadow.word[c], shadow.word_bias[c] = own[p:q].T @ e[p:q], ones[:q - p] @ e[p:q]
             np.matmul(e[p:q], model.word[c].T, out=back[p:q])
         ds[inner] += back
         ds = ds.reshape(span, lanes, k)
@@ -345,7 +355,7 @@ def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0
         order = np.argsort(places, kind="stable")
         first = np.flatnonzero(np.diff(places[order], prepend=-1))
         shadow.embed[places[order[first]]] = np.add.reduceat(da[order], first, axis=0)
-        shadow.bias[...], shadow.u[...] = da.sum(axis=0), b.reshape(-1, k).T @ du.reshape(-1, 3 * k)
+        shadow.bias[...], shadow.u[...] = ones @ da, b.reshape(-1, k).T @ du.reshape(-1, 3 * k)
         gradient /= f32(n_all or 1)
         m += np.multiply(np.subtract(gradient, m, out=change), f32(0.1), out=change)
         v += np.multiply(np.subtract(np.multiply(gradient, gradient, out=change), v, out=change), f32(0.005), out=change)
@@ -416,12 +426,14 @@ def encode_documents(docs: DataFrame, counts: DataFrame, shared) -> DataFrame:
     spark = docs.sparkSession
     sums = "n_known long, base double, inner double"
     first = docs.select("doc_id", "text").mapInArrow(_encode(shared), f"doc_id long, document binary, ids binary, rare_at binary, rare array<binary>, {sums}")
-    first = checkpoint(spark, first.withColumn("row", F.monotonically_increasing_id()))  # fixed once it is written
+    first = written(spark, first.withColumn("row", F.monotonically_increasing_id()), "encoded")  # fixed once it is written
     words = first.select("row", F.posexplode("rare").alias("pos", "word"))
     found = words.join(counts, "word").groupBy("row").agg(F.collect_list(F.struct("pos", "c")).alias("found"))
     whole = first.select("row", "doc_id", "document", "ids", "rare_at", F.size("rare").alias("n_rare"), "n_known", "base", "inner").join(found, "row", "left")
     whole = whole.withColumn("found", F.coalesce("found", F.array().cast("array<struct<pos:int,c:bigint>>")))
-    return checkpoint(spark, whole.mapInArrow(_resolve(shared), f"doc_id long, document binary, ids binary, {sums}"))
+    out = written(spark, whole.mapInArrow(_resolve(shared), f"doc_id long, document binary, ids binary, {sums}"), "resolved")
+    drop(first)
+    return out
 
 
 # ---------------------------------------------------------------- training
@@ -448,46 +460,45 @@ def _cut(vocabulary, shards: int):
 
 
 def _states(weights, vocabulary):
-    """The state at the start of each further piece of a long document, from one walk over its pieces in order."""
+    """Pieces of long documents with the state before them, from one walk over each document's pieces in order."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         voc = vocabulary.value
-        model = Gru(voc.n_head + BANDS, voc.n_out, voc.n_class).load(weights.value)
-        last, h = (None, 0), np.zeros((1, HIDDEN), f32)
+        model = Gru(voc.n_head + voc.n_bands, voc.n_out, voc.n_class).load(weights.value)
+        last, h, start = (None, 0), np.zeros((1, HIDDEN), f32), None
         for batch in batches:
+            states = []
             for document, part, before, ids in zip(*(batch.column(c).to_pylist() for c in ("document", "part", "before", "ids"))):
-                if (document, part) == last:
-                    continue  # a repeated row
-                last = document, part
-                if not part:
-                    h = np.zeros((1, HIDDEN), f32)
-                else:
-                    yield pa.record_batch({"document": pa.array([document], pa.binary()), "part": pa.array([part], pa.int32()), "state": pa.array([h[0]], pa.list_(pa.float32()))})
-                for x in np.append(before, np.frombuffer(ids, voc.kind)[:-1].astype(np.int64)):
-                    h = model.step(h * f32(x != 0), np.array([x]))
+                if (document, part) != last:  # else a repeated row, which has the same state
+                    last, start = (document, part), h[0] if part else np.zeros(HIDDEN, f32)
+                    h = start[None, :]
+                    for x in np.append(before, np.frombuffer(ids, voc.kind)[:-1].astype(np.int64)):
+                        h = model.step(h * f32(x != 0), np.array([x]))
+                states.append(start)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(states, pa.list_(pa.float32()))], [*batch.schema.names, "state"])
 
     return run
 
 
-def _train_shard(weights, vocabulary, states):
+def _train_shard(weights, vocabulary):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         voc = vocabulary.value
         shard, ids, size, starts = None, [], 0, {}
 
         def done():
-            model = Gru(voc.n_head + BANDS, voc.n_out, voc.n_class).load(weights.value)
+            model = Gru(voc.n_head + voc.n_bands, voc.n_out, voc.n_class).load(weights.value)
             flat = train(model, np.concatenate(ids), 0, voc.n_head, starts=starts).flat()
             return pa.record_batch({"shard": pa.array([shard], pa.int64()), "n": pa.array([size], pa.int64()), "weights": pa.array([flat], pa.list_(pa.float32()))})
 
         for batch in batches:
-            for s, document, part, before, piece in zip(*(batch.column(c).to_pylist() for c in ("shard", "document", "part", "before", "ids"))):
+            for s, part, before, piece, state in zip(*(batch.column(c).to_pylist() for c in ("shard", "part", "before", "ids", "state"))):
                 piece = np.frombuffer(piece, voc.kind).astype(np.int32)
                 if ids and (s != shard or size + len(piece) > 2 * SHARD_TOKENS):  # a shard that got too much is trained in parts
                     yield done()
                     ids, size, starts = [], 0, {}
                 shard = s
                 if part:
-                    starts[size] = before, states.value[document, part]
+                    starts[size] = before, np.array(state, f32)
                 ids.append(piece)
                 size += len(piece)
         if ids:
@@ -522,41 +533,45 @@ def _average(trained: DataFrame, parts: int) -> tuple[int, np.ndarray]:
 
 
 def vocabulary_of(counts: DataFrame) -> Vocabulary:
-    """counts must be a written table."""
+    """counts must be a written table. The driver gets at most ``KNOWN`` words (or the head, if that is more)."""
     total = counts.agg(F.coalesce(F.sum("c"), F.lit(0)).alias("n"), F.count("*").alias("v"), F.count(F.when(F.col("c") == 1, 1)).alias("once")).first()
     often, end = F.col("c") > 1, F.col("word") == F.lit(END.encode())
     bands = {r.band: int(r.c) for r in counts.where(often).groupBy((F.length(F.bin("c")) - 1).alias("band")).agg(F.sum("c").alias("c")).collect()}
-    top = counts.where(often | end).orderBy(F.desc(end), F.desc("c"), "word").limit(max(KNOWN, head_size(int(total.v)) + 1)).collect()
-    return Vocabulary([(bytes(r.word), int(r.c)) for r in top], int(total.n), int(total.v), int(total.once), bands)
+    step = F.floor(F.log2(F.col("c").cast("double")) * 64)  # about one in a hundred: a few thousand ranks
+    top = at_most(counts.where(often & ~end), step, F.xxhash64("word"), max(KNOWN, head_size(int(total.v)))).collect()
+    ends = counts.where(end).collect()
+    top = sorted(((bytes(r.word), int(r.c)) for r in top), key=lambda r: (-r[1], r[0]))
+    return Vocabulary([(END.encode(), int(r.c)) for r in ends] + top, int(total.n), int(total.v), int(total.once), bands)
 
 
 def fit(encoded: DataFrame, voc: Vocabulary, shared) -> Gru:
     """Model; encoded must be a written table."""
     spark = encoded.sparkSession
-    model = prior(voc, Gru(voc.n_head + BANDS, voc.n_out, voc.n_class))
+    model = prior(voc, Gru(voc.n_head + voc.n_bands, voc.n_out, voc.n_class))
     if not voc.total:
         return model
     shards = max(1, round(voc.total / SHARD_TOKENS))
-    pieces = encoded.where(~_is_held_out()).select("document", "ids").mapInArrow(_cut(shared, shards), PIECES)
-    return model.load(learn(spark, pieces, shared, model.flat(), shards))
+    own, most = encoded.where(~_is_held_out()).select("document", "ids"), SHARD_TOKENS * np.dtype(voc.kind).itemsize
+    whole, cut = (own.where(w).mapInArrow(_cut(shared, shards), PIECES) for w in (F.length("ids") <= most, F.length("ids") > most))
+    return model.load(learn(spark, whole, cut, shared, model.flat(), shards))
 
 
-def learn(spark, pieces: DataFrame, shared, flat: np.ndarray, shards: int) -> np.ndarray:
-    """A first model from one shard, then ``ROUNDS`` over all shards; weights."""
+def learn(spark, whole: DataFrame, cut: DataFrame, shared, flat: np.ndarray, shards: int) -> np.ndarray:
+    """A first model from one shard, then ``ROUNDS`` over all shards (whole documents and pieces of cut ones); weights."""
     total = shared.value.total
 
-    def once(rows, weights, tasks):
+    def once(weights, tasks, where="true"):
         sent = spark.sparkContext.broadcast(weights)
-        walk = pieces.where("parts > 1").repartition("document").sortWithinPartitions("document", "part").mapInArrow(_states(sent, shared), "document binary, part int, state array<float>")
-        states = {(bytes(r.document), r.part): np.array(r.state, f32) for r in walk.collect()}  # at most one for each ``SHARD_TOKENS`` tokens
+        walk = cut.repartition("document").sortWithinPartitions("document", "part").mapInArrow(_states(sent, shared), f"{PIECES}, state array<float>")
+        rows = whole.withColumn("state", F.lit(None).cast("array<float>")).unionByName(walk).where(where)
         dealt = rows.repartition(tasks, "shard").sortWithinPartitions("shard", "document", "part")
-        return _average(dealt.mapInArrow(_train_shard(sent, shared, spark.sparkContext.broadcast(states)), TRAINED), tasks)
+        return _average(dealt.mapInArrow(_train_shard(sent, shared), TRAINED), tasks)
 
     if shards > 1:
-        n, first = once(pieces.where("shard = 0"), flat, 1)
+        n, first = once(flat, 1, "shard = 0")
         flat = first if n else flat
     for _ in range(ROUNDS):
-        n, flat = once(pieces, flat, shards)
+        n, flat = once(flat, shards)
         if n != total:
             raise RuntimeError(f"trained on {n} of {total} tokens")
     return flat
@@ -605,7 +620,7 @@ def score_lanes(model: Gru, documents: list[np.ndarray], end_id: int, n_head: in
 def _score(weights, vocabulary):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         voc = vocabulary.value
-        model = Gru(voc.n_head + BANDS, voc.n_out, voc.n_class).load(weights.value)
+        model = Gru(voc.n_head + voc.n_bands, voc.n_out, voc.n_class).load(weights.value)
         for batch in batches:
             for part in slices(batch, "ids", limit=(3 << 19) * np.dtype(voc.kind).itemsize):
                 ids = [np.frombuffer(x, voc.kind).astype(np.int64) for x in part.column("ids").to_pylist()]
@@ -624,10 +639,11 @@ def score_documents(docs: DataFrame) -> DataFrame:
     spark = docs.sparkSession
     ship(spark)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    counts = checkpoint(spark, word_counts(docs))
+    counts = written(spark, word_counts(docs), "words")
     voc = vocabulary_of(counts)
     shared = spark.sparkContext.broadcast(voc)
     encoded = encode_documents(docs, counts, shared)
+    drop(counts)
     model = fit(encoded, voc, shared)
     rows = encoded.drop("document").mapInArrow(_score(spark.sparkContext.broadcast(model.flat()), shared), "doc_id long, n_tokens long, n_known long, base_score double, score double")
     return rows.select("doc_id", _is_held_out().alias("held_out"), "n_tokens", "n_known", F.lit(voc.total).cast("long").alias("train_tokens"), "base_score", "score")

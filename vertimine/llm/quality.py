@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import NON_BLANK, U, Words, release, ship, slices, windows
+from vertimine.llm.textkit import NON_BLANK, U, Words, at_most, ship, slices, windows
 
 CUT = 0.3
 KINDS = 8
@@ -156,7 +156,6 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 20_000) -> Rankin
     x = np.frombuffer(b"".join(bytes(r.x) for r in rows)).reshape(-1, N_FEATURES)
     out = Ranking(x, np.array([r.quality for r in rows], int))
     del rows, x
-    release(docs.sparkSession)
     return out
 
 

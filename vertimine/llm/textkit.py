@@ -7,15 +7,17 @@ multiple of the slice (or of one document, if that is longer).
 
 from __future__ import annotations
 
-import gc
 import os
 import shutil
 import tempfile
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
 U = np.uint64
 SLICE_BYTES = 4 << 20
@@ -218,24 +220,63 @@ def ship(spark) -> None:
     _shipped.add(app)
 
 
-def release(spark) -> None:
-    """Lets Spark delete the shuffle files of finished jobs now; else they stay until the driver collects its garbage."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-
-
 def checkpoint_folder(spark) -> str:
-    """The shared folder the cluster names; one of its own where none is set, as in tests."""
+    """The shared folder the cluster names. Only a local session without one, as in tests, gets a folder of its own."""
     where = spark.conf.get("spark.checkpoint.dir", None)
     if not where:
         context = spark.sparkContext._jsc.sc().getCheckpointDir()
-        where = context.get() if context.isDefined() else tempfile.mkdtemp(prefix="checkpoint-")
-    if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(where)
+        if context.isDefined():
+            where = context.get()
+        elif spark.sparkContext.master.startswith("local"):
+            where = tempfile.mkdtemp(prefix="checkpoint-")
+            spark.sparkContext.setCheckpointDir(where)
+        else:
+            raise RuntimeError("spark.checkpoint.dir must name a shared folder")
     return where
 
 
-def checkpoint(spark, df):
-    """Cuts the lineage at a copy in the shared checkpoint folder, which a lost executor doesn't take along."""
-    checkpoint_folder(spark)
-    return df.checkpoint(eager=True)
+def written(spark, df: DataFrame, name: str = "table") -> DataFrame:
+    """A copy as a Parquet table in the shared folder: its readers don't depend on executors or on the plan before it.
+
+    The table's place is in ``written_at``, for ``drop``."""
+    where = f"{checkpoint_folder(spark)}/{name}-{uuid.uuid4().hex}"
+    df.write.parquet(where)
+    out = spark.read.schema(df.schema).parquet(where)
+    out.written_at = where
+    return out
+
+
+def drop(*tables: DataFrame) -> None:
+    """Deletes written tables that nothing will read again."""
+    for table in tables:
+        where = getattr(table, "written_at", None)
+        if where:
+            path = table.sparkSession.sparkContext._jvm.org.apache.hadoop.fs.Path(where)
+            path.getFileSystem(table.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+
+
+def at_most(rows: DataFrame, rank: Column, tie: Column, limit: int) -> DataFrame:
+    """The rows of the highest ranks, at most ``limit`` of them (and all if there are no more).
+
+    Where a rank crosses the limit, rows with the smallest hash ``tie`` (a long) are taken. What comes to the driver is a
+    count for each rank (callers keep ranks few) and counts for 4,096 ranges of hashes at a time, never rows."""
+    taken, open_, left = F.lit(False), None, limit
+    for r in sorted(rows.groupBy(rank.alias("r")).count().collect(), key=lambda r: -r.r):
+        if r["count"] > left:
+            open_ = rank == r.r
+            break
+        left -= r["count"]
+        taken = rank >= r.r
+    for shift in (52, 40, 28, 16, 4):
+        if open_ is None or left <= limit >> 7:
+            break
+        digit = F.shiftrightunsigned(tie, shift).bitwiseAND(F.lit(4095))
+        counts = sorted((r.d, r["count"]) for r in rows.where(open_).groupBy(digit.alias("d")).count().collect())
+        cut = 4096
+        for d, n in counts:
+            if n > left:
+                cut = d
+                break
+            left -= n
+        taken, open_ = taken | (open_ & (digit < cut)), open_ & (digit == cut) if cut < 4096 else None
+    return rows.where(taken)
