@@ -1,5 +1,6 @@
 import hashlib
 import math
+import re
 import zlib
 from collections import Counter
 
@@ -101,13 +102,38 @@ def test_large_blocks_are_exact(spark):
 
 
 def test_decontamination(spark):
-    bench = spark.createDataFrame([(1, " ".join(W[5:30])), (2, "short Item"), (3, None), (4, ""), (5, " ".join(W[100:112])), (6, "w7")], "item_id long, text string")
+    bench = spark.createDataFrame([(1, " ".join(W[5:30])), (2, "short Item"), (3, None), (4, ""), (5, " ".join(W[100:112])), (6, "w7"), (7, " ".join(W[110:150])), (7, " ".join(W[200:215])), (8, " ".join(W[110:150])), (9, "é ü é"), (None, "a a a a"), (10, "short Item")], "item_id long, text string")
     found = decontaminate.find_contamination(docs(spark), bench)
     got = {(r.doc_id, r.n_words): (r.n_hit, r.items) for r in found.collect()}
-    assert got[(1, 62)] == (25, ["1", "6"]) and got[(5, 160)] == (12, ["5"]) and got[(3, 0)] == (0, [])
-    again = decontaminate.find_contamination(docs(spark), bench, block_bytes=40, broadcast_bytes=50)
+    assert got[(1, 62)] == (25, ["1", "6"]) and got[(5, 160)] == (12 + 40 - 2 + 15, ["5", "7", "8"]) and got[(3, 0)] == (0, []) and got[(7, 160)] == (160, [""])
+    again = decontaminate.find_contamination(docs(spark), bench, broadcast_bytes=0)
     assert {(r.doc_id, r.n_words): (r.n_hit, r.items) for r in again.collect()} == got
-    assert decontaminate.find_contamination(docs(spark), bench.where("false")).where("n_hit > 0").count() == 0
+    assert got == brute_hits(TEXTS, [tuple(r) for r in bench.collect()])
+    for limit in (0, 1 << 20):
+        assert decontaminate.find_contamination(docs(spark), bench.where("false"), broadcast_bytes=limit).where("n_hit > 0").count() == 0
+        assert decontaminate.find_contamination(empty(spark), bench, broadcast_bytes=limit).count() == 0
+    carried = decontaminate.find_contamination(docs(spark), bench, broadcast_bytes=0, carry=("lang", "score")).where("n_hit > 0").first()
+    assert (carried.rest.lang, carried.rest.score) == ("en", 0.5)
+
+
+def brute_hits(rows, items, window=10):
+    words = lambda t: re.findall(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", (t or "").encode().lower())
+    known: dict = {}
+    for i, t in items:
+        w = words(t)
+        n = min(window, len(w))
+        for p in range(len(w) - n + 1 if n else 0):
+            known.setdefault(tuple(w[p:p + n]), set()).add("" if i is None else str(i))
+    out = {}
+    for i, t in rows:
+        w, hit, ids = words(t), set(), set()
+        for n in {len(k) for k in known}:
+            for p in range(len(w) - n + 1):
+                if tuple(w[p:p + n]) in known:
+                    hit.update(range(p, p + n))
+                    ids |= known[tuple(w[p:p + n])]
+        out[i, len(w)] = len(hit), sorted(ids)
+    return out
 
 
 def test_language_model(spark):
@@ -305,8 +331,6 @@ def test_pipeline(spark):
             kept[i] = t
         elif len(gone) < len(w):
             kept[i] = b" ".join(x for k, x in enumerate(w) if k not in gone).decode()
-    import re
-
     words = lambda t: re.findall(rb"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", t.encode().lower())
     bench = set()
     for r in spark.read.parquet(f"{where}/benchmark.parquet").collect():
