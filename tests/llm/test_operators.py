@@ -88,17 +88,62 @@ def test_jaccard(spark, n, similarity):
 
 def test_large_blocks_are_exact(spark):
     rng = np.random.default_rng(4)
-    w = list(rng.choice(W, 150))
+    w, other = list(rng.choice(W, 150)), list(rng.choice(W, 150))
     rows = []
-    for i in range(60):
-        v = list(w)
+    for i in range(90):
+        v = list(w if i % 3 else other)
         for p in rng.integers(0, 150, i % 9):
             v[p] = f"c{i}"
         rows.append((i, " ".join(v)))
+    rows += [(100 + i, rows[1][1]) for i in range(50)]
     frame = docs(spark, rows)
     whole = {tuple(r) for r in jaccard_join.similar_components(frame, 3, "0.8").collect()}
-    parts = {tuple(r) for r in jaccard_join.similar_components(frame, 3, "0.8", block_rows=10).collect()}
-    assert whole == parts and whole
+    for size in (10, 4):
+        assert whole == {tuple(r) for r in jaccard_join.similar_components(frame, 3, "0.8", block_rows=size).collect()}
+    assert len(whole) > 100
+
+
+def test_groups_of_any_size_meet(spark):
+    """Rows on a line link if they are at most one apart, so leaders and chunks see little of a group."""
+    rng = np.random.default_rng(5)
+    at = sorted(set(rng.integers(0, 400, 250).tolist()))
+    rows = jaccard_join.written(spark, spark.createDataFrame([(g, 1000 * g + x, x) for g in (1, 2) for x in at], "block long, doc long, x long"))
+    dealt = []
+
+    def near(df):
+        df = df.cache()
+        dealt.append(df.count())
+        y = df.select("block", "pair", F.col("doc").alias("b"), F.col("x").alias("y"))
+        return df.join(y, ["block", "pair"]).where("x < y and y - x <= 1").select(F.col("doc").alias("a"), "b")
+
+    want, root = {}, None
+    for x in at:
+        root = x if x - 1 not in at else root
+        want[x] = root
+    for size in (1000, 40, 7):
+        got = {r.node: r.component for r in jaccard_join.components(jaccard_join._meet(rows, ["block"], size, near)).collect()}
+        assert all(got.get(1000 * g + x, 1000 * g + x) == 1000 * g + r for g in (1, 2) for x, r in want.items())
+
+
+def test_copies_are_linear(spark, monkeypatch):
+    text, near = " ".join(W[:80]), " ".join([*W[:79], "end"])
+    frame = spark.range(20_000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 7 == 0, near).otherwise(text).alias("text"))
+    rows, verify = spark.sparkContext.accumulator(0), jaccard_join._verify
+
+    def counted(similarity):
+        def run(batches):
+            def seen():
+                for b in batches:
+                    rows.add(b.num_rows)
+                    yield b
+
+            return verify(similarity)(seen())
+
+        return run
+
+    monkeypatch.setattr(jaccard_join, "_verify", counted)
+    got = jaccard_join.similar_components(frame, 3, "0.9", block_rows=100).groupBy("component_id").count().collect()
+    assert [tuple(r) for r in got] == [(0, 20_000)] and 0 < rows.value < 20
 
 
 def test_decontamination(spark):
@@ -256,18 +301,72 @@ def test_chat(spark):
     assert got[1].turns_sha256 == hashlib.sha256(b"user\nhi\nassistant\n\nassistant\n<|im_end|>\n").hexdigest()
 
 
+HARD = ["", " ", "  two  blanks ", "a\n\nb\tc", "日本語 🙂 <s> </s>", "x" * 3000, "<s> running </s>", "<0x41> fox <unk>", "ﬁne Ａ１ ① é e\u0301", "\u3000wide\u00a0blank ", "🙂🙂🙂 q🙂q", "tail   ", "the quick [user] [user][use] end"]
+
+
 def test_sentencepiece(spark):
     spm = pytest.importorskip("sentencepiece")
     with open(sentencepiece.MODEL, "rb") as f:
-        codec = sentencepiece.Codec(f.read(), 2)
-    reference = spm.SentencePieceProcessor(model_file=sentencepiece.MODEL)
-    texts = ["", " ", "  two  blanks ", "a\n\nb\tc", "日本語 🙂 <s> </s>", "x" * 3000, "mixed ▁ marker", *(t or "" for _, t in TEXTS)]
+        codec = sentencepiece.Codec(f.read())
+    reference, back = spm.SentencePieceProcessor(model_file=sentencepiece.MODEL), sentencepiece.Decoder(codec.model)
+    texts = [*HARD, "mixed ▁ marker", "▁x", *(t or "" for _, t in TEXTS)]
     ids = codec.encode(texts)
-    assert [x.tolist() for x in ids] == reference.encode(texts) and codec.decode(ids) == reference.decode([x.tolist() for x in ids])
+    assert [x.tolist() for x in ids] == reference.encode(texts) and [back.decode(x) for x in ids] == reference.decode([x.tolist() for x in ids])
     assert all(r.exact for r in sentencepiece.code_documents(docs(spark)).collect())
     assert sentencepiece.code_documents(empty(spark)).count() == 0
 
 
+def test_sentencepiece_query_has_parity(spark):
+    """The query's rows over the whole table against the public implementation."""
+    spm = pytest.importorskip("sentencepiece")
+    reference, where = spm.SentencePieceProcessor(model_file=sentencepiece.MODEL), "/root/testdata/sf0.001"
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{where}/documents.parquet").collect()}
+    got = {r.doc_id: (r.n_tokens, r.ids_sha256, r.decoded_sha256) for r in sentencepiece.op5_sentencepiece(spark, where).collect()}
+    sha = lambda b: hashlib.sha256(b).hexdigest()
+    want = {i: reference.encode(t) for i, t in texts.items()}
+    assert got == {i: (len(x), sha(np.array(x, np.int32).tobytes()), sha(reference.decode(x).encode())) for i, x in want.items()}
+
+
+def _field(number, value):
+    def varint(n):
+        out = b""
+        while n > 127:
+            out, n = out + bytes([n & 127 | 128]), n >> 7
+        return out + bytes([n])
+
+    if isinstance(value, int):
+        return varint(number << 3) + varint(value)
+    if isinstance(value, float):
+        return varint(number << 3 | 5) + np.float32(value).tobytes()
+    return varint(number << 3 | 2) + varint(len(value)) + value
+
+
+@pytest.mark.parametrize("kind", [sentencepiece.UNIGRAM, sentencepiece.BPE])
+@pytest.mark.parametrize("fallback", [True, False])
+@pytest.mark.parametrize("mapped", [True, False])
+@pytest.mark.parametrize("user", [True, False])
+def test_models_of_all_kinds(kind, fallback, mapped, user):
+    """Models put together from the public one's pieces: both types, with byte fallback, a character map and user-defined pieces or without."""
+    spm = pytest.importorskip("sentencepiece")
+    with open(sentencepiece.MODEL, "rb") as f:
+        pieces = sentencepiece.parse_model(f.read()).pieces
+    normal = [(p, s) for p, s, k in pieces if k == sentencepiece.NORMAL]
+    spelled = {c for p, _ in normal[:2500] for c in p} if kind == sentencepiece.BPE else set()
+    few = [x for i, x in enumerate(normal) if i < 2500 or len(x[0]) == 1 and (i % 5 or x[0] in spelled)]
+    rows = [("<unk>", 0.0, 2), ("<s>", 0.0, 3), ("</s>", 0.0, 3), *([("[user]", 0.0, 4), ("[use", 0.0, 4)] if user else []), ("the", 0.0, 5) if not user else ("unused", 0.0, 5)]
+    rows += [(f"<0x{b:02X}>", 0.0, 6) for b in range(256)] if fallback else []
+    rows += [(p, s if kind == sentencepiece.BPE else -3 - i / 400, 1) for i, (p, s) in enumerate(few) if p not in {r[0] for r in rows}]
+    model = b"".join(_field(1, _field(1, p.encode()) + _field(2, float(s)) + (_field(3, k) if k > 1 else b"")) for p, s, k in rows)
+    model += _field(2, _field(3, kind) + _field(35, int(fallback)))
+    chars = next((v for n, v in sentencepiece.fields(next(v for n, v in sentencepiece.fields(spm.SentencePieceNormalizer(rule_name="nmt_nfkc").serialized_model_proto()) if n == 3)) if n == 2), b"")
+    model += _field(3, _field(1, b"own") + (_field(2, chars) if mapped else b"") + _field(3, 1) + _field(4, int(mapped)) + _field(5, 1))
+    reference, codec = spm.SentencePieceProcessor(model_proto=model), sentencepiece.Codec(model)
+    texts = [*HARD, *(t or "" for _, t in TEXTS)] + ([] if mapped else ["mixed ▁ marker", "▁x"])
+    for t, ids in zip(texts, codec.encode(texts)):
+        assert ids.tolist() == reference.encode(t), t
+        assert sentencepiece.Decoder(codec.model).decode(ids) == reference.decode(ids.tolist()), t
+
+
 def test_token_counts(spark):
     table = token_counts.limits(token_counts.length_histogram(docs(spark)))
     with open(token_counts.RANKS, "rb") as f:

@@ -18,12 +18,18 @@ known cluster is searched: partial overlaps are shared along the path, subtrees
 are left when the hashes that remain on either side cannot reach the bound, and a set is not
 compared with members of its own cluster again.
 
+Equal sets of a block are one set with many members, linked to the smallest of them, before any set is dealt.
+
 Chance agreements can chain many sets into one block. A block of over ``block_rows`` sets is
 first taken apart by parity bitmaps of about one bit a hash: the bits in which two bitmaps
 differ never outnumber the hashes in which their sets differ, so pairs over the bound are
 no links, and the components of what remains replace the block. Only sets of the same or
-adjacent size bins meet there; a crowded bin is dealt as pairs of chunks to many tasks, and
-so are the sets of blocks that stay large. All of this is exact.
+adjacent size bins meet there.
+
+A crowded bin, and a block that stays large, is met in two steps (``_meet``). First its sets are dealt in chunks, and some of
+them, the leaders, go to every chunk: copies of one text are joined through them. What is left outside the largest
+cluster then meets every chunk. For groups of near copies this is linear in their number; sets of different
+clusters are always compared, so all of this is exact.
 
 Defined results: null text or no words: an empty set that links with nothing; fewer words
 than n: the whole sequence is the one shingle; rows that repeat a doc_id are one node with
@@ -33,6 +39,7 @@ columns are ignored.
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 from fractions import Fraction
 
@@ -248,10 +255,11 @@ def bitmaps(h: np.ndarray, size: np.ndarray, bits: np.ndarray) -> tuple[np.ndarr
     return np.packbits((np.bincount(cell, minlength=int(start[-1])) & 1).astype(np.uint8)), start
 
 
-def link_block(sets: list[np.ndarray], owners: list[int], scheme: Scheme) -> list[tuple[int, int]]:
+def link_block(sets: list[np.ndarray], owners: list[int], scheme: Scheme, labels: list[int] | None = None) -> list[tuple[int, int]]:
     """Owner pairs that join the clusters of linked sets (enough links for the components, not all).
 
-    Each cluster has a trie. The bitmap bound tells which clusters a set has to be looked up in."""
+    Each cluster has a trie. The bitmap bound tells which clusters a set has to be looked up in. Sets of equal
+    label are known to be joined and are not compared."""
     out: list[tuple[int, int]] = []
     seen: dict[bytes, int] = {}
     kept: list[int] = []
@@ -268,9 +276,12 @@ def link_block(sets: list[np.ndarray], owners: list[int], scheme: Scheme) -> lis
     cluster = np.arange(len(kept))
     tries: dict[int, Trie] = {}
     members: dict[int, list[int]] = {}
+    labelled: dict[int, int] = {}  # label -> first set that has it
     for i, own in enumerate(kept):
         x, n = sets[own], size[i]
-        fit = np.flatnonzero((size[:i] * scheme.q >= n * scheme.p) & (n * scheme.q >= size[:i] * scheme.p))
+        first = labelled.setdefault(labels[own], i) if labels else i
+        known = -1 if first == i else int(cluster[first])
+        fit = np.flatnonzero((size[:i] * scheme.q >= n * scheme.p) & (n * scheme.q >= size[:i] * scheme.p) & (cluster[:i] != known))
         near: dict[int, int] = {}
         for some in np.array_split(fit, len(fit) // 4096 + 1):
             differ = np.bitwise_count(maps[some] ^ maps[i]).sum(axis=1, dtype=np.int64)
@@ -280,20 +291,20 @@ def link_block(sets: list[np.ndarray], owners: list[int], scheme: Scheme) -> lis
                 flags[some[cluster[some] == c]] = True
                 near[c] = near.get(c, 0) | int.from_bytes(np.packbits(flags, bitorder="little").tobytes(), "little")
         linked = [c for c, wanted in near.items() if tries[c].finds(x, scheme, wanted)]
+        out += [(owners[kept[members[c][0]]], owners[own]) for c in linked]
+        if known >= 0:
+            linked.append(known)
         if not linked:
             tries[i], members[i] = Trie(np.zeros(0, U), int(n)), []
             linked = [i]
         home = max(linked, key=lambda c: len(members[c]))
         for c in linked:
             if c != home:
-                out.append((owners[kept[members[home][0]]], owners[kept[members[c][0]]]))
                 for j in members[c]:
                     tries[home].insert(sets[kept[j]], int(size[j]), 1 << j)
                 members[home] += members.pop(c)
                 del tries[c]
                 cluster[cluster == c] = home
-        if members[home]:
-            out.append((owners[kept[members[home][0]]], owners[own]))
         tries[home].insert(x, int(n), 1 << i)
         members[home].append(i)
         cluster[i] = home
@@ -321,7 +332,7 @@ def _verify(similarity: str):
             found: list[tuple[int, int]] = []
             for s, e in zip(first, [*first[1:], len(got["doc"])]):
                 sets = [np.frombuffer(x, U) for x in got["tokens"][s:e]]
-                found += link_block(sets, got["doc"][s:e].tolist(), scheme)
+                found += link_block(sets, got["doc"][s:e].tolist(), scheme, got["label"][s:e].tolist())
             if found:
                 a, b = zip(*found)
                 yield pa.record_batch({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
@@ -335,7 +346,7 @@ def candidate_edges(docs: DataFrame, n: int, similarity: str) -> DataFrame:
 
 
 def _profile(n: int):
-    """Set size and parity bitmap of each row."""
+    """Set size, digest of the set, and parity bitmap of each row."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch):
@@ -345,6 +356,7 @@ def _profile(n: int):
                 packed, start = bitmaps(h, size, bits)
                 yield pa.record_batch({
                     "doc_id": part.column("doc_id"), "n_shingles": size.astype(np.int64),
+                    "digest": pa.array([hashlib.blake2b(h[a:b], digest_size=16).digest() for a, b in zip(first[:-1], first[1:])], pa.binary()),
                     "bitmap": pa.array([packed[a // 8:b // 8].tobytes() for a, b in zip(start[:-1], start[1:])], pa.binary()),
                 })
 
@@ -384,7 +396,7 @@ def _close(similarity: str):
                 if guest.all():
                     continue
                 maps = _fold(list(got["bitmap"][s:e]))
-                root = np.arange(len(doc))
+                root = np.unique(got["label"][s:e], return_inverse=True)[1]
                 for i in np.flatnonzero(~guest):
                     other = np.flatnonzero(root != root[i])
                     other = other[(guest[other] | (other < i)) & (n[other] * scheme.q >= n[i] * scheme.p) & (n[i] * scheme.q >= n[other] * scheme.p)]
@@ -406,28 +418,54 @@ def tasks(spark) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def _chunk_pairs(chunk: str, n_chunks: str):
-    """Chunk c of several meets each other chunk once: pairs (i, j) with i <= j, numbered i * n + j."""
-    return F.transform(F.sequence(F.lit(0), F.col(n_chunks) - 1), lambda j: F.least(j, F.col(chunk)) * F.col(n_chunks) + F.greatest(j, F.col(chunk)))
-
-
-def _deal(rows: DataFrame, keys: list[str], block_rows: int) -> DataFrame:
-    """Rows with a column ``pair``: chunk pairs of groups over ``block_rows`` rows, which any two rows of a group share."""
-    sizes = rows.groupBy(*keys).count().select(*keys, F.ceil(F.col("count") / F.lit(block_rows)).cast("int").alias("n_chunks"))
-    held = rows.join(sizes, keys).withColumn("chunk", F.pmod(F.xxhash64("doc"), F.col("n_chunks")).cast("int"))
-    return held.withColumn("pair", F.explode(_chunk_pairs("chunk", "n_chunks"))).drop("chunk", "n_chunks")
-
-
-def _take_apart(placed: DataFrame, profile: DataFrame, similarity: str, block_rows: int) -> DataFrame:
-    """(node, block) with the large blocks replaced by components under the bitmap bound."""
-    spark = placed.sparkSession
-    large = placed.where(F.col("n_members") > block_rows)
-    rows = large.select(F.col("node").alias("doc_id"), "block").join(profile.where("n_shingles > 0"), "doc_id").select("doc_id", "block", "n_shingles", "bitmap")
-    binned = checkpoint(spark, rows.mapInArrow(_bins(similarity), "block long, bin int, guest boolean, doc long, n long, bitmap binary"))
-    dealt = _deal(binned, ["block", "bin"], block_rows)
-    edges = dealt.repartition(tasks(spark), "block", "bin", "pair").sortWithinPartitions("block", "bin", "pair", "guest", "doc").mapInArrow(_close(similarity), "a long, b long")
-    smaller = components(edges).select("node", F.col("component").alias("block"))
-    return checkpoint(spark, placed.where(F.col("n_members") <= block_rows).select("node", "block").unionByName(smaller))
+LEADERS = 64
+
+
+def _meet(rows: DataFrame, keys: list[str], block_rows: int, compare) -> DataFrame:
+    """(a, b) that join all rows of a group of equal ``keys`` whose sets ``compare`` finds close; rows (a written table) have ``doc``.
+
+    compare gets rows with ``pair`` (rows of equal keys and pair meet in one task) and ``label`` (equal ones are joined already)."""
+    spark = rows.sparkSession
+    sizes = written(spark, rows.groupBy(*keys).count(), "sizes")
+    most = sizes.agg(F.max("count")).first()[0] or 0
+    own = F.col("doc").alias("label")
+    if most <= block_rows:
+        return compare(rows.select("*", F.lit(0).cast("long").alias("pair"), own))
+    chunks = F.ceil(F.col("count") / F.lit(block_rows))
+    held = rows.join(sizes, keys).withColumn("n_chunks", chunks).withColumn("chunk", F.pmod(F.xxhash64("doc"), F.col("n_chunks")))
+    leads = (F.col("n_chunks") > 1) & (F.pmod(F.xxhash64("doc", F.lit("leader")), F.greatest(F.lit(1), F.floor(F.col("count") / F.lit(LEADERS)))) == 0)
+    everywhere = F.when(leads, F.sequence(F.lit(0).cast("long"), F.col("n_chunks") - 1)).otherwise(F.array("chunk"))
+    names = rows.columns
+    first = written(spark, compare(held.select(*names, F.explode(everywhere).alias("pair"), own)), "links")
+    joined = components(first).select(F.col("node").alias("doc"), "component")
+    large = held.where("n_chunks > 1").join(joined, "doc", "left").withColumn("label", F.coalesce("component", "doc")).select(*names, "n_chunks", "chunk", "label")
+    of = large.groupBy(*keys, "label").agg(F.count("*").alias("n")).groupBy(*keys).agg(F.max_by("label", "n").alias("main"), F.sum("n").alias("all"), F.max("n").alias("n"))
+    left = written(spark, of.where("n < all").select(*keys, "main", F.ceil((F.col("all") - F.col("n")) / F.lit(block_rows)).alias("n_rest")), "clusters")
+    if left.isEmpty():
+        return first
+    # pair r * (n_chunks + n_rest) + c: chunk r of what is outside the largest cluster meets chunk c of that cluster, or chunk c - n_chunks of its own kind
+    apart = large.join(left, keys).withColumn("rest", F.col("label") != F.col("main")).withColumn("r", F.pmod(F.xxhash64("doc"), F.col("n_rest")))
+    width = F.col("n_chunks") + F.col("n_rest")
+    in_main = F.transform(F.sequence(F.lit(0).cast("long"), F.col("n_rest") - 1), lambda r: r * width + F.col("chunk"))
+    beside = F.transform(F.sequence(F.lit(0).cast("long"), F.col("n_chunks") - 1), lambda c: F.col("r") * width + c)
+    among = F.transform(F.sequence(F.lit(0).cast("long"), F.col("n_rest") - 1), lambda q: F.least(q, F.col("r")) * width + F.col("n_chunks") + F.greatest(q, F.col("r")))
+    dealt = apart.select(*names, F.explode(F.when(F.col("rest"), F.concat(beside, among)).otherwise(in_main)).alias("pair"), "label")
+    return first.unionByName(compare(dealt))
+
+
+def _take_apart(reps: DataFrame, profile: DataFrame, similarity: str, block_rows: int) -> DataFrame:
+    """(doc, block) with the large blocks replaced by components under the bitmap bound."""
+    spark = reps.sparkSession
+    rows = reps.where(F.col("n_members") > block_rows).join(profile.select(F.col("doc_id").alias("doc"), "digest", "n_shingles", "bitmap"), ["doc", "digest"]).select(F.col("doc").alias("doc_id"), "block", "n_shingles", "bitmap").dropDuplicates(["doc_id", "block", "n_shingles", "bitmap"])
+    binned = written(spark, rows.mapInArrow(_bins(similarity), "block long, bin int, guest boolean, doc long, n long, bitmap binary"), "bins")
+
+    def close(dealt):
+        return dealt.repartition(tasks(spark), "block", "bin", "pair").sortWithinPartitions("block", "bin", "pair", "guest", "doc").mapInArrow(_close(similarity), "a long, b long")
+
+    smaller = components(_meet(binned, ["block", "bin"], block_rows, close)).select(F.col("node").alias("doc"), F.col("component").alias("block"))
+    out = written(spark, reps.where(F.col("n_members") <= block_rows).select("doc", "block").unionByName(smaller).distinct(), "blocks")
+    drop(binned)
+    return out
 
 
 def similar_components(docs: DataFrame, n: int = 3, similarity: str = "0.9", block_rows: int = 2000, profile: DataFrame | None = None) -> DataFrame:
@@ -436,29 +474,35 @@ def similar_components(docs: DataFrame, n: int = 3, similarity: str = "0.9", blo
     ship(spark)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     profile = set_profile(docs, n) if profile is None else profile
-    found = components(candidate_edges(docs, n, similarity))
-    release(spark)
-    sizes = found.groupBy("component").agg(F.count("*").alias("n_members"))
-    placed = checkpoint(spark, found.join(sizes, "component").select("node", F.col("component").alias("block"), "n_members"))
-    most = placed.agg(F.max("n_members")).first()[0] or 0
-    placed = _take_apart(placed, profile, similarity, block_rows) if most > block_rows else placed.select("node", "block")
-    sets = docs.join(placed.withColumnRenamed("node", "doc_id").hint("shuffle_hash"), "doc_id").select("doc_id", "text", "block").mapInArrow(_sets(n), "block long, doc long, tokens binary")
-    most = placed.groupBy("block").count().agg(F.max("count")).first()[0] or 0
-    dealt = sets.withColumn("pair", F.lit(0))
+    found = components(candidate_edges(docs, n, similarity)).select(F.col("node").alias("doc"), F.col("component").alias("block"))
+    sets = profile.where("n_shingles > 0").select(F.col("doc_id").alias("doc"), "digest")
+    placed = written(spark, found.join(sets, "doc"), "placed")
+    reps = written(spark, placed.groupBy("block", "digest").agg(F.min("doc").alias("doc")), "sets")
+    copies = placed.join(reps.withColumnRenamed("doc", "a"), ["block", "digest"]).where("a != doc").select("a", F.col("doc").alias("b"))
+    sizes = written(spark, reps.groupBy("block").agg(F.count("*").alias("n_members")), "sizes")
+    reps = reps.join(sizes.where("n_members > 1"), "block")  # a block of one set is done
+    most = sizes.agg(F.max("n_members")).first()[0] or 0
+    alone = _take_apart(reps, profile, similarity, block_rows) if most > block_rows else reps.select("doc", "block").distinct()
+    rows = docs.join(alone.withColumnRenamed("doc", "doc_id").hint("shuffle_hash"), "doc_id").select("doc_id", "text", "block").mapInArrow(_sets(n), "block long, doc long, tokens binary")
+
+    def verify(dealt):
+        return dealt.repartition(tasks(spark), "block", "pair").sortWithinPartitions("block", "pair", "doc").mapInArrow(_verify(similarity), "a long, b long")
+
+    if most > block_rows:
+        rows = written(spark, rows, "tokens")
+        links = _meet(rows, ["block"], block_rows, verify)
+    else:
+        links = verify(rows.select("*", F.lit(0).cast("long").alias("pair"), F.col("doc").alias("label")))
+    linked = components(links.unionByName(copies))
     if most > block_rows:
-        chunks = placed.groupBy("block").count().where(F.col("count") > block_rows).select("block", F.ceil(F.col("count") / F.lit(block_rows)).cast("int").alias("n_chunks"))
-        held = sets.join(chunks, "block", "left").withColumn("n_chunks", F.coalesce("n_chunks", F.lit(1))).withColumn("chunk", F.pmod(F.xxhash64("doc"), F.col("n_chunks")).cast("int"))
-        dealt = held.select("block", "doc", "tokens", F.explode(_chunk_pairs("chunk", "n_chunks")).alias("pair"))
-    links = dealt.repartition(tasks(spark), "block", "pair").sortWithinPartitions("block", "pair", "doc").mapInArrow(_verify(similarity), "a long, b long")
-    linked = components(links)
-    release(spark)
+        drop(rows)
     return linked.select(F.col("node").alias("doc_id"), F.col("component").alias("component_id"))
 
 
 def set_profile(docs: DataFrame, n: int) -> DataFrame:
-    """doc_id, n_shingles and bitmap of every row, as a written table."""
+    """doc_id, n_shingles, digest and bitmap of every row, as a written table."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return checkpoint(docs.sparkSession, rows.mapInArrow(_profile(n), "doc_id long, n_shingles long, bitmap binary"))
+    return written(docs.sparkSession, rows.mapInArrow(_profile(n), "doc_id long, n_shingles long, digest binary, bitmap binary"), "profile")
 
 
 def join_documents(docs: DataFrame, n: int = 3, similarity: str = "0.9") -> DataFrame:
