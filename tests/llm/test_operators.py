@@ -9,12 +9,13 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from vertimine.llm import chat, decontaminate, jaccard_join, lm_score, media, quality, sentencepiece, substring_dedup, token_counts, url_filter
+from vertimine.llm import chat, decontaminate, jaccard_join, lm_score, media, quality, sentencepiece, substring_dedup, textkit, token_counts, url_filter
 
 W = [f"w{i}" for i in range(400)]
 PASSAGE = " ".join(W[:60])
 TEXTS = [
     (1, "x " + PASSAGE + " y"), (2, PASSAGE + " tail words here"), (3, None), (4, ""), (5, " ".join(W[100:260])), (6, " ".join(W[100:259]) + " other"), (6, "second text under one id"),
+    (11, "lead " * 3 + " ".join(W[200:270])), (12, " ".join(W[300:360]) + " one"), (12, "two " + " ".join(W[300:360])), (13, "x y " + " ".join(W[300:360])), (None, "again " + PASSAGE),
     (7, "a a a a " * 40), (8, "a a a a " * 40), (8, "a a a a " * 40), (None, PASSAGE), (9, "\t\x0b short \n"), (10, "z" * 5000 + " " + "é ü " * 3000),
 ]
 
@@ -146,6 +147,35 @@ def test_copies_are_linear(spark, monkeypatch):
     assert [tuple(r) for r in got] == [(0, 20_000)] and 0 < rows.value < 20
 
 
+def test_media_query(spark, tmp_path):
+    rows = [(1, None, "a"), (2, "", "b"), (2, "x" * 576, "c"), (2, "x" * 576, "c"), (None, "é & <b>" * 3000, "d")]
+    spark.createDataFrame(rows, "doc_id long, text string, digest string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = sorted(((r.doc_id, r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32, r.pos) for r in media.op2_media_columns(spark, str(tmp_path)).collect()), key=str)
+    want = []
+    for i, t, _ in rows:
+        data = (t or "").encode()
+        payload = data + b"\xff" * (-len(data) % 576 if data else 576)
+        want.append((i, len(data), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), 1))
+    assert got == sorted(want, key=str)
+    for where in ("/root/testdata/sf0.001",):
+        texts = [(r.text or "").encode() for r in spark.read.parquet(f"{where}/documents.parquet").collect()]
+        assert sorted(r.n_bytes for r in media.op2_media_columns(spark, where).collect()) == sorted(map(len, texts))
+
+
+def test_figures_nest():
+    got = media.parse_html('<figure><img src="sha256:aa"><figure><img src="sha256:bb"><figcaption>in</figcaption></figure><figcaption>out</figcaption></figure>end')
+    assert [(x["digest"], x["caption"]) for x in got] == [("aa", "out"), ("bb", "in"), (None, None)]
+
+
+def test_at_most(spark):
+    rows = spark.range(5000).select("id", (F.col("id") % 3).alias("r"))
+    for limit in (0, 10, 100, 1700, 4000, 5000, 9000):
+        got = textkit.at_most(rows, F.col("r"), F.xxhash64("id"), limit).collect()
+        n = Counter(r.r for r in got)
+        assert len(got) <= limit and len(got) >= min(5000, limit) - max(1, limit >> 7) - 1
+        assert n[2] == min(n[2] if limit < 1666 else 1666, 1666) and (not n[1] or n[2] == 1666)
+
+
 def test_decontamination(spark):
     bench = spark.createDataFrame([(1, " ".join(W[5:30])), (2, "short Item"), (3, None), (4, ""), (5, " ".join(W[100:112])), (6, "w7"), (7, " ".join(W[110:150])), (7, " ".join(W[200:215])), (8, " ".join(W[110:150])), (9, "é ü é"), (None, "a a a a"), (10, "short Item")], "item_id long, text string")
     found = decontaminate.find_contamination(docs(spark), bench)
@@ -271,6 +301,22 @@ def test_quality(spark):
     assert all((got[i] >= quality.CUT) == bool(i % 2) for i in got)
     assert {r.score for r in quality.score_documents(docs(spark), quality.fit(docs(spark), labels.where("false"))).collect()} == {0.5}
     assert quality.score_documents(empty(spark), ranking).count() == 0
+    repeated = docs(spark, [(i, t) for i, t in rows for _ in range(3)])
+    assert np.allclose(quality.fit(repeated, labels).weights, ranking.weights)
+    few = quality.fit(docs(spark, rows), labels, sample_rows=40)
+    assert few.fitted
+
+
+def test_quality_query(spark):
+    where = "/root/testdata/sf0.01"
+    got = quality.op7_quality_classifier(spark, where).collect()
+    ids = [r.doc_id for r in spark.read.parquet(f"{where}/documents.parquet").select("doc_id").collect()]
+    assert sorted(r.doc_id for r in got) == sorted(ids)
+    assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) and 0 <= r.score <= 1 and r.predicted == int(r.score >= 0.3) for r in got)
+    label = {r.doc_id: r.quality for r in spark.read.parquet(f"{where}/labels.parquet").collect()}
+    held = [(r.score, label[r.doc_id]) for r in got if r.held_out and label.get(r.doc_id) is not None]
+    good, bad = [x for x, y in held if y == 1], [x for x, y in held if y == 0]
+    assert sum((a > b) + 0.5 * (a == b) for a in good for b in bad) / (len(good) * len(bad)) > 0.9
 
 
 def test_media(spark):
@@ -299,6 +345,10 @@ def test_chat(spark):
     got = {r.conv_id: r for r in chat.digest_conversations(turns.withColumn("parts", chat.text_parts("text"))).collect()}
     assert got[1].n_turns == 3 and got[1].loss_sha256 == hashlib.sha256(b"<|im_end|>").hexdigest() and got[None].loss_chars == 0
     assert got[1].turns_sha256 == hashlib.sha256(b"user\nhi\nassistant\n\nassistant\n<|im_end|>\n").hexdigest()
+    assert chat.digest_conversations(turns.where("false").withColumn("parts", chat.text_parts("text"))).count() == 0
+    long = spark.createDataFrame([(5, 0, "assistant", "<|x|>é" * 200_000, "clash", 7)], "conv_id long, turn long, role string, text string, formatted string, n_turns int")
+    one = chat.digest_conversations(long.withColumn("parts", chat.text_parts("text"))).first()
+    assert (one.n_turns, one.loss_chars) == (1, 1_200_000) and one.loss_sha256 == hashlib.sha256(("<|x|>é" * 200_000).encode()).hexdigest()
 
 
 HARD = ["", " ", "  two  blanks ", "a\n\nb\tc", "日本語 🙂 <s> </s>", "x" * 3000, "<s> running </s>", "<0x41> fox <unk>", "ﬁne Ａ１ ① é e\u0301", "\u3000wide\u00a0blank ", "🙂🙂🙂 q🙂q", "tail   ", "the quick [user] [user][use] end"]
@@ -377,6 +427,35 @@ def test_token_counts(spark):
     assert token_counts.limits(token_counts.length_histogram(empty(spark))).count() == 0
 
 
+def test_token_counts_query(spark):
+    where = "/root/testdata/sf0.001"
+    with open(token_counts.RANKS, "rb") as f:
+        coder = token_counts.encoding(f.read())
+    x = [len(coder.encode_ordinary(r.text or "")) for r in spark.read.parquet(f"{where}/documents.parquet").collect()]
+    got = {r.context_limit: tuple(r)[1:] for r in token_counts.op6_token_counts(spark, where).collect()}
+    assert got == {n: (x.count(n), sum(y >= n for y in x), sum(y for y in x if y >= n), len(x), sum(x), sum(min(y, n) for y in x), sum(y <= n for y in x) / len(x)) for n in set(x)}
+
+
+def test_ranks_are_settled(spark):
+    """Ranks against the exact solution of a small graph."""
+    rng = np.random.default_rng(6)
+    names = [f"h{i}" for i in range(12)]
+    w = {(a, b): float(rng.integers(1, 5)) for a in names for b in names if a != b and rng.random() < 0.3}
+    edges = spark.createDataFrame([(a, b, x) for (a, b), x in w.items()], "src string, dst string, w double")
+    seeds = spark.createDataFrame([("trust", "h0", 3.0), ("trust", "h1", 1.0), ("distrust", "h5", 2.0)], "kind string, host string, weight double")
+    got = {r.host: (r.trust, r.distrust) for r in url_filter.propagate(edges, seeds).collect()}
+    for k, (start, turn) in enumerate((({"h0": 0.75, "h1": 0.25}, False), ({"h5": 1.0}, True))):
+        m = np.zeros((12, 12))
+        for (a, b), x in w.items():
+            i, j = names.index(a), names.index(b)
+            m[(j, i) if turn else (i, j)] += x
+        total = m.sum(axis=1, keepdims=True)
+        m = np.divide(m, total, out=np.zeros_like(m), where=total > 0)
+        s = np.array([start.get(n, 0.0) for n in names])
+        want = np.linalg.solve(np.eye(12) - url_filter.DAMPING * m.T, (1 - url_filter.DAMPING) * s)
+        assert max(abs(got.get(n, (0, 0))[k] - x) for n, x in zip(names, want)) < 2 * url_filter.TOLERANCE
+
+
 def test_urls(spark):
     rows = [(1, "http://a.example.com/en/75?x", None), (2, "https://b.com/en/#q", ""), (3, "ftp://B.NET/de/", "x"), (4, None, None), (5, "no scheme", None), (6, "http://evil.org/x", '<a href="http://good.net/">'), (7, "http://evil.org/es/1", None), (8, "http://c.example.net/de/88", None)]
     pages = spark.createDataFrame(rows, "page_id long, url string, html string")
@@ -384,6 +463,9 @@ def test_urls(spark):
     assert got[1] == ("a.example.com", "/en/75", "example.com/en/7", "allow") and got[2] == ("b.com", "/en/", "com/en/", "block") and got[3] == ("b.net", "/de/", "net/de/", "allow")
     assert got[4] == ("", "", None, "allow") and got[5] == ("", "", None, "allow") and got[6] == ("evil.org", "/x", None, "block") and got[8][2:] == ("example.net/de/8", "block")
     assert url_filter.judge(pages.where("false")).count() == 0
+    more = spark.createDataFrame([*rows, rows[0], (9, "http://x.org/" + "a" * 100_000, None)], "page_id long, url string, html string").withColumn("host", F.lit("clash")).withColumn("rule", F.lit(1))
+    again = url_filter.judge(more).collect()
+    assert len(again) == 10 and {r.page_id: (r.host, r.path, r.rule, r.verdict) for r in again if r.page_id < 9} == got
     few = url_filter.with_rule(pages.select("page_id", "url", url_filter.host_of(F.col("url")).alias("host"), url_filter.path_of(F.col("url")).alias("path")))
     url_filter.LITERAL_RULES, keep = 0, url_filter.LITERAL_RULES
     try:
@@ -393,6 +475,34 @@ def test_urls(spark):
         url_filter.LITERAL_RULES = keep
 
 
+def test_pipeline_stages(spark, tmp_path):
+    """Each stage on nulls, empty texts, repeated rows and ids, clashing names, and nothing at all."""
+    import corpus_pipeline
+
+    where = str(tmp_path)
+    spark.createDataFrame([(i, i % 2) for i in range(1, 14)], "doc_id long, quality int").write.parquet(f"{where}/labels.parquet")
+    spark.createDataFrame([(1, " ".join(W[100:112]))], "item_id long, text string").write.parquet(f"{where}/benchmark.parquet")
+    same = " ".join(W[:60][::-1])
+    rows = [*TEXTS, (None, None), (20, same), (20, same), (20, "quite another text under this id"), (21, same), (None, same)]
+    frame = docs(spark, rows).withColumn("block", F.lit("b")).withColumn("row", F.lit(3)).withColumn("n_hit", F.lit(1)).withColumn("rest", F.lit(2))
+    for name, stage in corpus_pipeline.STAGES:
+        got = stage(spark, frame, where)
+        kept = got.collect()
+        assert stage(spark, frame.where("false"), where).count() == 0
+        if "SentencePiece" in name:
+            assert len(kept) == len(rows) and sorted(r.decoded for r in kept) == sorted(t or "" for _, t in rows)
+            continue
+        assert got.columns == frame.columns and {(r.lang, r.k, r.score, r.block, r.row, r.n_hit, r.rest) for r in kept} <= {("en", 1, 0.5, "b", 3, 1, 2)}
+        count = Counter((r.doc_id, r.text) for r in kept)
+        if "Jaccard" in name:
+            assert count[20, same] == 1 and not count[21, same] and not count[None, same] and count[20, "quite another text under this id"] == 1
+            assert count[None, None] == 1 and count[3, None] == 1 and count[4, ""] == 1 and count[6, "second text under one id"] == 1 and count[7, "a a a a " * 40] == 1 and not count[8, "a a a a " * 40]
+        elif "decontamination" in name:
+            assert not count[5, " ".join(W[100:260])] and count[None, None] == 1 and count[20, same] == 2
+        elif "substring" in name:
+            assert count[3, None] == 1 and count[None, None] == 1 and count[1, "x " + PASSAGE + " y"] == 1 and count[2, "tail words here"] == 1 and count[20, same] == 2 and not count[21, same] and not count[None, same]
+
+
 def test_pipeline(spark):
     import corpus_pipeline
 

@@ -13,7 +13,8 @@ exchanges on both sides, which adaptive execution splits.
 
 Defined results: null HTML gives an empty sequence; a digest that the store lacks stays as a reference
 with a null payload; null or empty text is a payload of padding only; repeated rows get
-equal rows; null doc_id is kept; further columns of the store come along, further columns of pages don't.
+equal rows; null doc_id is kept; a caption belongs to the innermost figure around it; text in a script, style, template or
+noscript element is left out, to the end of the page if it isn't closed; further columns of the store come along, further columns of pages don't.
 """
 
 from __future__ import annotations
@@ -101,7 +102,7 @@ class _Reader(HTMLParser):
         self.out: list[dict] = []
         self.text: list[str] = []
         self.caption: list[str] | None = None
-        self.figure: list[int] | None = None
+        self.figures: list[list[int]] = []
         self.silent = 0
 
     def flush(self) -> None:
@@ -116,15 +117,15 @@ class _Reader(HTMLParser):
         if tag in self.BLOCK or tag in self.MEDIA:
             self.flush()
         if tag == "figure":
-            self.figure = []
+            self.figures.append([])
         elif tag == "figcaption":
             self.caption = []
         elif tag in self.MEDIA:
             a = dict(attrs)
             src = a.get("src") or ""
             if src.startswith("sha256:"):
-                if self.figure is not None:
-                    self.figure.append(len(self.out))
+                if self.figures:
+                    self.figures[-1].append(len(self.out))
                 self.out.append({"kind": self.MEDIA[tag], "text": None, "digest": src[7:].lower(), "caption": a.get("alt")})
 
     def handle_endtag(self, tag):
@@ -133,10 +134,10 @@ class _Reader(HTMLParser):
         if tag == "figcaption" and self.caption is not None:
             said = "".join(self.caption).strip()
             self.caption = None
-            for i in self.figure or ():
+            for i in self.figures[-1] if self.figures else ():
                 self.out[i]["caption"] = said
         elif tag == "figure":
-            self.figure = None
+            del self.figures[-1:]
         if tag in self.BLOCK:
             self.flush()
 
@@ -230,12 +231,13 @@ def _page(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             html = []
             for text in part.column("text").to_pylist():
                 data = (text or "").encode()
-                html.append(f'<article><h1>{len(data)}</h1><figure><img src="sha256:{hashlib.sha256(padded(data)).hexdigest()}" alt="payload"><figcaption>{escape(str(len(data)))}</figcaption></figure></article>')
+                picture = f'<figure><img src="sha256:{hashlib.sha256(padded(data)).hexdigest()}" alt="payload"><figcaption>{len(data)}</figcaption></figure>'
+                html.append(f"<article><p>before</p>{picture}<pre>{escape(text or '')}</pre></article>")
             yield pa.record_batch({"doc_id": part.column("doc_id"), "html": pa.array(html, pa.string())})
 
 
 def op2_media_columns(spark, sf_dir: str) -> DataFrame:
-    """Each document as a page with one picture, its bytes; the caption carries the unpadded size."""
+    """Each document as a page: a line, one picture (its bytes, with the unpadded size as the caption), and its whole text."""
     ship(spark)
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     sequences = parse_pages(docs.mapInArrow(_page, "doc_id long, html string"), "doc_id")

@@ -6,12 +6,13 @@ loss on the difference of their features. The cut is a quantile of the training
 with the best balanced accuracy there, and the score maps strength to 0..1 so that the cut
 lands on ``CUT``.
 
-At most ``sample_rows`` labelled rows (those with the smallest hash) are learned from; every document is
+At most ``sample_rows`` labelled rows (those with the smallest hash) are learned from, one text for each label; every document is
 scored from its whole text. Labels, language, source and id are never features.
 
 Defined results: null text counts as empty; null or conflicting labels are used as they are or
-dropped if null; without both classes every score is 0.5; repeated rows get equal scores; null
-doc_id is not held out; further columns are ignored.
+dropped if null; of texts that repeat a labelled doc_id the one with the smallest features is learned from;
+without both classes every score is 0.5; repeated rows get equal scores; null
+doc_id is not held out; further columns are kept.
 """
 
 from __future__ import annotations
@@ -132,12 +133,12 @@ class Ranking:
         return self._squash(self._standard(x) @ self.weights, self.scale) if self.fitted else np.full(len(x), 0.5)
 
 
-def _score(shared):
+def _score(shared, name: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch):
                 got = shared.value.score(features(part.column("text")))
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(got)], [*part.schema.names, "score"])
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(got)], [*part.schema.names, name])
 
     return run
 
@@ -150,20 +151,18 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 20_000) -> Rankin
     """Learns from at most ``sample_rows`` labelled rows that aren't held out."""
     ship(docs.sparkSession)
     chosen = labels.where(F.col("quality").isin(0, 1) & F.col("doc_id").isNotNull() & ~is_held_out()).select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality"))
-    chosen = chosen.orderBy(F.xxhash64("doc_id"), "doc_id", "quality").limit(sample_rows)  # what is broadcast has this bound
+    chosen = at_most(chosen.distinct(), F.lit(0), F.xxhash64("doc_id", "quality"), sample_rows)  # what is broadcast has this bound
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).join(F.broadcast(chosen.select("doc_id").distinct()), "doc_id", "left_semi")
-    rows = texts.mapInArrow(_measure, "doc_id long, x binary").join(F.broadcast(chosen), "doc_id").orderBy("doc_id", "quality").limit(2 * sample_rows).collect()
+    rows = texts.mapInArrow(_measure, "doc_id long, x binary").join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "quality").agg(F.min("x").alias("x")).orderBy("doc_id", "quality").collect()
     x = np.frombuffer(b"".join(bytes(r.x) for r in rows)).reshape(-1, N_FEATURES)
-    out = Ranking(x, np.array([r.quality for r in rows], int))
-    del rows, x
-    return out
+    return Ranking(x, np.array([r.quality for r in rows], int))
 
 
-def score_documents(docs: DataFrame, ranking: Ranking) -> DataFrame:
-    """The rows of docs with a column ``score`` appended (replaced, if there was one)."""
-    docs = docs.drop("score").withColumn("text", F.col("text").cast("string"))
+def score_documents(docs: DataFrame, ranking: Ranking, name: str = "score") -> DataFrame:
+    """The rows of docs with a column ``name`` appended (replaced, if there was one)."""
+    docs = docs.drop(name).withColumn("text", F.col("text").cast("string"))
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema.fields)
-    return docs.mapInArrow(_score(docs.sparkSession.sparkContext.broadcast(ranking)), f"{fields}, score double")
+    return docs.mapInArrow(_score(docs.sparkSession.sparkContext.broadcast(ranking), name), f"{fields}, `{name}` double")
 
 
 def _score_only(shared):

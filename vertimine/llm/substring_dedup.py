@@ -92,13 +92,15 @@ def _emit_anchors(window: int):
             several = np.repeat(np.maximum.reduceat(doc, first) > doc[first], size)
             open_ = np.zeros(len(h), bool)
             open_[first] = True
+            open_[1:] |= (doc[1:] == lead[1:]) & ((loc[1:] ^ loc[:-1]) & 0x1FFFFFFFF != 0)  # another text under the smallest id
             keep = open_ | (doc > lead)
             once = np.ones(len(h), bool)  # one place of an anchor in a document is enough: its other places are found again from the text
             once[1:] = (h[1:] != h[:-1]) | (doc[1:] != doc[:-1]) | ((loc[1:] ^ loc[:-1]) & 0x1FFFFFFFF != 0)
             keep &= once
             key = np.where(open_, h, mix(h ^ mix(doc.view(U))))
             keep = _as_read(order, keep)
-            return pa.record_batch({"doc": doc[keep], "k": _signed(key[keep]), "loc": (loc[keep] >> 33 << 1) | several[keep]})
+            address = np.where(doc == LAST, -1 - ((loc >> 1) & 0xFFFFFFFF), doc)
+            return pa.record_batch({"doc": address[keep], "k": _signed(key[keep]), "loc": (loc[keep] >> 33 << 1) | several[keep]})
 
         n = 0
         for batch in batches:
@@ -267,15 +269,18 @@ def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def repeated_runs(docs: DataFrame, window: int = 50, carry: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame]:
     """(keyed texts, their runs of repeated windows as doc, loc, n); see ``remove_repeats``.
 
-    Both joins of the plan read the same exchange of texts by document, which Spark reuses; so the first carries
+    Texts are joined by ``address``: the doc_id, or for null ones a number made of the text's tag, so that they don't meet in one task.
+    Both joins of the plan read the same exchange of texts by address, which Spark reuses; so the first carries
     the columns of the second."""
     ship(docs.sparkSession)
     rest = F.struct(*carry) if carry else F.lit(True)
-    keyed = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)).alias("doc"), F.col("text").cast("string").alias("text"), rest.alias("rest"))
+    text, doc = F.col("text").cast("string"), F.col("doc_id").cast("long")
+    tag = F.crc32(F.coalesce(text, F.lit("")).cast("binary"))
+    keyed = docs.select(F.coalesce(doc, F.lit(LAST)).alias("doc"), F.coalesce(doc, -1 - tag).alias("address"), text.alias("text"), rest.alias("rest"))
     anchors = keyed.select("doc", "text").mapInArrow(_emit_anchors(window), "doc long, k long, loc long")
     shared = anchors.repartition("k").sortWithinPartitions("k", "doc").mapInArrow(_shared, "doc long, loc long")
-    places = shared.groupBy("doc").agg(F.collect_list("loc").alias("locs"))
-    around = keyed.join(places.hint("shuffle_hash"), "doc").select("doc", "text", "locs", "rest")
+    places = shared.groupBy(F.col("doc").alias("address")).agg(F.collect_list("loc").alias("locs"))  # places of another text only add windows to compare
+    around = keyed.join(places.hint("shuffle_hash"), "address").select("doc", "text", "locs", "rest")
     spans = around.mapInArrow(_emit_windows(window), "n int, doc long, loc long, k long, k2 int")
     runs = spans.repartition("k").sortWithinPartitions("k", "k2", "doc").mapInArrow(_later, "doc long, loc long, n int")
     return keyed, runs
@@ -283,8 +288,12 @@ def repeated_runs(docs: DataFrame, window: int = 50, carry: tuple[str, ...] = ()
 
 def _joined(docs: DataFrame, window: int, carry: tuple[str, ...] = ()) -> DataFrame:
     keyed, runs = repeated_runs(docs, window, carry)
-    gathered = runs.groupBy("doc").agg(F.collect_list(F.struct("loc", "n")).alias("runs"))
-    return keyed.join(gathered.hint("shuffle_hash"), "doc", "left").select("doc", "text", "runs", "rest")
+    unknown = F.col("doc") == F.lit(LAST)
+    address = F.when(unknown, -1 - F.shiftright("loc", 1).bitwiseAND(F.lit(0xFFFFFFFF))).otherwise(F.col("doc"))
+    run = F.struct("loc", "n")
+    gathered = runs.groupBy(address.alias("address")).agg(F.collect_list(F.when(~unknown, run)).alias("known"), F.collect_list(F.when(unknown, run)).alias("unknown"))
+    joined = keyed.join(gathered.hint("shuffle_hash"), "address", "left")
+    return joined.select("doc", "text", F.when(unknown, F.col("unknown")).otherwise(F.col("known")).alias("runs"), "rest")
 
 
 def remove_repeats(docs: DataFrame, window: int = 50, carry: tuple[str, ...] = ()) -> DataFrame:

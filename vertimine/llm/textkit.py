@@ -12,6 +12,7 @@ import shutil
 import tempfile
 import uuid
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -235,6 +236,19 @@ def checkpoint_folder(spark) -> str:
     return where
 
 
+_scopes: list[list[DataFrame]] = []
+
+
+@contextmanager
+def temporary():
+    """Deletes the tables written inside at its end, when nothing reads them any more."""
+    _scopes.append([])
+    try:
+        yield
+    finally:
+        drop(*_scopes.pop())
+
+
 def written(spark, df: DataFrame, name: str = "table") -> DataFrame:
     """A copy as a Parquet table in the shared folder: its readers don't depend on executors or on the plan before it.
 
@@ -243,6 +257,8 @@ def written(spark, df: DataFrame, name: str = "table") -> DataFrame:
     df.write.parquet(where)
     out = spark.read.schema(df.schema).parquet(where)
     out.written_at = where
+    if _scopes:
+        _scopes[-1].append(out)
     return out
 
 

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from vertimine.llm.textkit import ship, slices
+from vertimine.llm.textkit import ship, slices, written
 
 RANKS = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 #: the pre-tokenisation pattern of the vocabulary (fixed value)
@@ -59,8 +59,9 @@ def length_histogram(docs: DataFrame, ranks_path: str = RANKS) -> DataFrame:
 
 
 def limits(histogram: DataFrame) -> DataFrame:
-    """For each length L as a context limit: counts, suffix sums, truncated total and quantile."""
-    h = histogram.withColumn("part", F.floor(F.col("length") / F.lit(RANGE))).withColumn("tokens", F.col("length") * F.col("n_docs"))
+    """For each length L as a context limit: counts, suffix sums, truncated total and quantile. The histogram is written once, as three aggregates read it."""
+    h = written(histogram.sparkSession, histogram, "lengths")
+    h = h.withColumn("part", F.floor(F.col("length") / F.lit(RANGE))).withColumn("tokens", F.col("length") * F.col("n_docs"))
     over = Window.orderBy(F.desc("part")).rowsBetween(Window.unboundedPreceding, -1)  # one row for each RANGE lengths
     ranges = h.groupBy("part").agg(F.sum("n_docs").alias("d"), F.sum("tokens").alias("t"))
     above = ranges.select("part", F.coalesce(F.sum("d").over(over), F.lit(0)).alias("docs_above"), F.coalesce(F.sum("t").over(over), F.lit(0)).alias("tokens_above"))

@@ -18,29 +18,23 @@ further columns are ignored.
 
 from __future__ import annotations
 
-import uuid
+import math
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import checkpoint_folder
+from vertimine.llm.textkit import drop, written
 
 #: (verdict, host, path); fixed values
 RULES = (("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/"))
 LITERAL_RULES = 1000
 UPPER, LOWERED = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-DAMPING, ROUNDS, WRITE_EVERY, THRESHOLD = 0.85, 12, 6, 0.5
+DAMPING, TOLERANCE, WRITE_EVERY, THRESHOLD = 0.5, 1e-6, 5, 0.5
+#: every round shrinks what is not settled by DAMPING at least, so after these less than TOLERANCE of the mass is open
+ROUNDS = math.ceil(math.log(TOLERANCE) / math.log(DAMPING))
 SPLIT = r"(?s)^.*?://([^/?#]*)([^?#]*)"
 
 
-def written(spark, df: DataFrame) -> DataFrame:
-    """A copy as a table in the shared folder. (A checkpointed frame would keep its partitioning by expressions on the pages'
-    url, which the planner can't resolve where the copy is used twice.)"""
-    where = f"{checkpoint_folder(spark)}/hosts-{uuid.uuid4().hex}"
-    df.write.parquet(where)
-    return spark.read.schema(df.schema).parquet(where)
-
-
 def host_of(url: Column) -> Column:
     return F.translate(F.coalesce(F.regexp_extract(url, SPLIT, 1), F.lit("")), UPPER, LOWERED)
 
@@ -104,12 +98,14 @@ def propagate(edges: DataFrame, seeds: DataFrame, rounds: int = ROUNDS) -> DataF
     totals = seeds.groupBy("kind").agg(F.sum("weight").alias("all"))
     start = written(spark, seeds.join(F.broadcast(totals), "kind").select("kind", "host", (F.col("weight") / F.col("all")).alias("r")))
     home = start.select("kind", "host", (F.col("r") * F.lit(1 - DAMPING)).alias("r"))
-    rank = start
+    rank = at = start
     for k in range(1, rounds + 1):
         moved = rank.join(steps, (rank.kind == steps.kind) & (rank.host == steps.src)).select(rank.kind, F.col("dst").alias("host"), (F.col("r") * F.col("p") * F.lit(DAMPING)).alias("r"))
         rank = moved.unionAll(home).groupBy("kind", "host").agg(F.sum("r").alias("r"))
         if k % WRITE_EVERY == 0 or k == rounds:
-            rank = written(spark, rank)
+            before, at = at, written(spark, rank, "ranks")
+            rank = at
+            drop(*(() if before is start else (before,)))
     return rank.groupBy("host").agg(F.coalesce(F.sum(F.when(F.col("kind") == "trust", F.col("r"))), F.lit(0.0)).alias("trust"), F.coalesce(F.sum(F.when(F.col("kind") == "distrust", F.col("r"))), F.lit(0.0)).alias("distrust"))
 
 
