@@ -1,4 +1,5 @@
 import random
+from collections import Counter
 from itertools import combinations
 
 import numpy as np
@@ -106,7 +107,11 @@ def test_random_against_enumeration(spark, seed):
     for order in ("lex", "class_size"):
         assert set(rows(mine_maximal(long, need, order=order, waves=1 + seed % 2))) == maximal
     assert set(rows(B.two_ended_maximal(long, need))) == maximal
-    assert set(rows(B.lookahead_maximal(long, need))) == maximal
+    seen = Counter()
+    assert rows(B.lookahead_maximal(long, need, seen)) == {k: want[k] for k in maximal} and seen["passes"] >= 1
+    assert rows(B.prefixtree_closed(long, need)) == {k: want[k] for k in closed}
+    assert rows(B.bitvector_frequent(long, need, codec="rungroup")) == want
+    assert set(rows(B.random_maximal(long, need, seed, 3))) <= maximal
     assert set(rows(B.projection_maximal(long, need))) == maximal
     assert set(rows(B.levelwise_closed(long, need))) == closed
 
@@ -190,3 +195,72 @@ def test_item_list_source(spark):
     spark.dataSource.register(ItemListSource)
     got = spark.read.format("item_lists").option("lines", "A C T W;C D W;A C T W;A C D W;A C D T W;C D T").load()
     assert rows(mine_frequent(got, 3)) == FREQUENT
+
+
+def test_definitions_on_odd_rows(spark):
+    """Repeated and null rows, and names that hold bars."""
+    dirty = spark.createDataFrame([(1, "x|y"), (1, "x|y"), (1, "z"), (2, "x|y"), (2, "z"), (3, "z"), (None, "z"), (4, None), (1, "z")], "tid long, item string")
+    assert {r.item: r.support for r in E.frequent_items(dirty, 2).collect()} == {"x|y": 2, "z": 3}
+    asked = spark.createDataFrame([("a", ["x|y"]), ("b", ["z", "x|y"]), ("c", ["x"]), ("d", ["z", "z"])], "itemset string, items array<string>")
+    assert rows(A.support_of(dirty, asked)) == {"a": 2, "b": 2, "c": 0, "d": 3}
+    found = mine_frequent(dirty, 2, names=True)
+    of = lambda df: {tuple(r["items"]): r.support for r in df.collect()}
+    assert of(found) == {("x|y",): 2, ("z",): 3, ("x|y", "z"): 2}
+    assert of(A.closed_of(found)) == of(mine_closed(dirty, 2, names=True)) == {("z",): 3, ("x|y", "z"): 2}
+    assert of(A.maximal_of(found)) == of(mine_maximal(dirty, 2, names=True)) == {("x|y", "z"): 2}
+    assert of(A.expand_closed(mine_closed(dirty, 2, names=True))) == of(found)
+    assert rows(A.closure_support(mine_closed(dirty, 2, names=True), asked)) == {"a": 2, "b": 2, "c": None, "d": 3}
+    from vertimine.operators.frequent import expand_class
+
+    assert [tuple(r) for r in expand_class(dirty, 2, ["x|y"]).collect()] == [("z", 2, True)]
+
+
+def test_names_beyond_literals(running, monkeypatch):
+    monkeypatch.setattr(E, "LITERAL_ITEMS", 2)
+    monkeypatch.setattr(E, "BROADCAST_ITEMS", 2)
+    assert rows(mine_frequent(running, 3)) == FREQUENT
+
+
+def test_recovered_pairs_in_tiles(spark, running):
+    E.TILE, before = 2, E.TILE
+    try:
+        e = E.encode(running, 1)
+        assert sorted(map(tuple, E.pairs_recovered(e).collect())) == sorted(map(tuple, E.pairs_horizontal(e).collect()))
+    finally:
+        E.TILE = before
+
+
+def test_work_counters(running):
+    got = {(r.miner, r.layout, r.counter): r.value for r in M.work(running, 3, "lex").collect()}
+    # one difference for each pair of a class: 3 + 2 + 2 + 2 + ... below each first item, counted from the frequent sets
+    sets = {tuple(k.split("|")) for k in FREQUENT}
+    pairs = sum(1 for x in sets for y in sets if len(x) == len(y) > 1 and x[:-1] == y[:-1] and x < y)
+    assert got["frequent", "diffs", "intersections"] == got["frequent", "tids", "intersections"] == pairs
+    assert got["frequent", "diffs", "entries_touched" if ("frequent", "diffs", "entries_touched") in got else "touched"] < got["frequent", "tids", "touched"]
+    assert 3 <= got["frequent", "diffs", "peak_lists"] <= 6 and got["maximal", "diffs", "longest_combine"] == 3
+    assert got["maximal", "tids", "peak_lists"] <= got["maximal", "tids", "longest_combine"] * 4
+
+
+def test_check_status_saves_checks():
+    from vertimine.functions import search as S
+
+    r = np.random.default_rng(0)
+    grid = r.random((60, 9)) < 0.85
+    tids = [np.flatnonzero(c) for c in grid.T]
+    own = sorted(((i, len(t), TIDS, t) for i, t in enumerate(tids)), key=lambda m: (m[1], m[0]))
+    S.SUPPORTS.clear()
+    count, known = Counter(), []
+    S.grow_maximal((), own, 20, "diffs", known, True, True, count)
+    frequent = [frozenset(c) for k in range(1, 10) for c in combinations(range(9), k) if grid[:, list(c)].all(axis=1).sum() >= 20]
+    assert set(known) == {x for x in frequent if not any(x < y for y in frequent)} and count["checks_saved"] > 0
+
+
+def test_packed_codes():
+    r = np.random.default_rng(2)
+    for share in (0.0, 0.001, 0.1, 0.9, 1.0):
+        for n in (0, 1, 255, 256, 257, 5000):
+            bits = (r.random(n) < share).astype(np.uint8)
+            code = codec.pack(bits)
+            assert codec.unpack(code).astype(int).tolist() == bits.tolist()
+            text = codec.encode(bits.tolist())
+            assert n == 0 or np.unpackbits(np.frombuffer(code[5:], np.uint8))[:len(text) - 1].tolist() == [int(c) for c in text[1:]]

@@ -67,3 +67,12 @@ def test_trends_over_thresholds(spark):
     assert means[-1] < means[0] / 20  # diff lists collapse with length
     work = {(r.miner, r.layout): r.entries_touched for r in X.work_by_share(baskets(spark, SMALL, "W6"), ("0.3",)).collect()}
     assert all(work[m, "diffs"] * 2 < work[m, "tids"] for m in ("frequent", "closed", "maximal"))
+
+
+def test_ranges(spark):
+    from vertimine.operators import relational as R
+
+    points = spark.createDataFrame([(i, i / 2) for i in range(-20, 60)] + [(99, None)], "id int, x double")
+    ranges = spark.createDataFrame([("a", 0.0, 10.0), ("b", 9.5, 9.5), ("c", -3.2, 25.0), ("d", None, 4.0), ("e", 5.0, 1.0)], "name string, low double, high double")
+    got = {(r.name, r.id) for r in R.within(points, ranges, "x", "low", "high", 4.0).collect()}
+    assert got == {(n, i) for n, lo, hi in (("a", 0.0, 10.0), ("c", -3.2, 25.0)) for i in range(-20, 60) if lo <= i / 2 < hi}

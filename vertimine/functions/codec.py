@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+
 #: group sizes of zeros and ones (fixed values)
 W0, W1 = 256, 1
 
@@ -65,3 +67,46 @@ def worst_ratio(share: float, w0: int = W0) -> float:
 def best_ratio(share: float, w0: int = W0) -> float:
     """The same if all ones come first: one bit each, and a bit for w0 zeros."""
     return 32 / (1 - 1 / w0 + 1 / (w0 * share))
+
+
+def pack(bits: np.ndarray, w0: int = W0, w1: int = W1) -> bytes:
+    """The code of a bit vector in bytes, after four bytes of length and one of the first value."""
+    if not len(bits):
+        return bytes(5)
+    first = np.flatnonzero(np.diff(bits, prepend=not bits[0]))
+    run, one = np.diff([*first, len(bits)]), bits[first].astype(bool)
+    size = np.where(one, w1, w0)
+    rest = np.where(one, _rest_bits(w1), _rest_bits(w0))
+    whole = run // size
+    end = np.cumsum(whole + 1 + rest)
+    out = np.ones(int(end[-1]), bool)
+    stop = end - rest - 1
+    out[stop] = False
+    for value in (True, False):
+        some = np.flatnonzero(one == value)
+        n = _rest_bits(w1 if value else w0)
+        for k in range(n):
+            out[stop[some] + 1 + k] = (run[some] % size[some] >> (n - 1 - k)) & 1
+    return len(bits).to_bytes(4, "little") + bytes([int(bits[0])]) + np.packbits(out).tobytes()
+
+
+def unpack(code: bytes, w0: int = W0, w1: int = W1) -> np.ndarray:
+    n, one = int.from_bytes(code[:4], "little"), bool(code[4])
+    out = np.zeros(n, bool)
+    packed = np.unpackbits(np.frombuffer(code[5:], np.uint8))
+    stops, k, at, place = np.flatnonzero(packed == 0).tolist(), 0, 0, 0
+    weight = {b: (1 << np.arange(b)[::-1]) for b in {_rest_bits(w0), _rest_bits(w1)}}
+    while place < n:
+        w = w1 if one else w0
+        b = _rest_bits(w)
+        while stops[k] < at:  # zeros inside the last run's rest
+            k += 1
+        run = (stops[k] - at) * w
+        at = stops[k] + 1
+        if b:
+            run += int(packed[at:at + b] @ weight[b])
+            at += b
+        if one:
+            out[place:place + run] = True
+        place, one = place + run, not one
+    return out

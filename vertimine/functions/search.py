@@ -23,8 +23,10 @@ def _child(x, y, layout, level):
 def grow_frequent(prefix: tuple, p_support: int, members: list, need: int, layout: str, max_k: int | None, emit, count: Counter) -> None:
     """Every frequent itemset that starts with ``prefix`` and holds a member."""
     stack = [(prefix, p_support, members)]
+    held = len(members)
     while stack:
         prefix, p_support, members = stack.pop()
+        count["peak_lists"] = max(count["peak_lists"], held)
         members = sorted(members, key=lambda m: m[0])
         for i, x in enumerate(members):
             emit((*prefix, x[0]), x[1], p_support)
@@ -40,6 +42,9 @@ def grow_frequent(prefix: tuple, p_support: int, members: list, need: int, layou
                     below.append((y[0], support, form, lst))
             if below:
                 stack.append(((*prefix, x[0]), x[1], below))
+                held += len(below)
+        count["peak_lists"] = max(count["peak_lists"], held)
+        held -= len(members)
 
 
 def grow_closed(prefix: tuple, members: list, tids_of_prefix: tuple[int, int], need: int, layout: str, emit, count: Counter) -> None:
@@ -79,16 +84,19 @@ def grow_closed(prefix: tuple, members: list, tids_of_prefix: tuple[int, int], n
             grow_closed(mine, below, sig, need, layout, emit, count)
 
 
-def grow_maximal(prefix: tuple, members: list, need: int, layout: str, known: list[frozenset], focus: bool, prune: bool, count: Counter) -> None:
+def grow_maximal(prefix: tuple, members: list, need: int, layout: str, known: list[frozenset], focus: bool, prune: bool, count: Counter, checked: frozenset | None = None, above: int = 0) -> None:
     """Adds maximal itemsets below a prefix to ``known`` (sets that hold the prefix, when focusing).
 
-    members are in branch order; a node is left when prefix and all members to come are inside a known set."""
+    members are in branch order; a node is left when prefix and all members to come are inside a known set.
+    ``checked`` is what the caller has just looked up in vain: if every member of its class is here again, nothing that the test
+    depends on has changed, and it is skipped. ``above`` lists are held by the callers."""
     taken = False
-    checked = None
+    count["longest_combine"] = max(count["longest_combine"], len(members))
     for i, x in enumerate(members):
         rest = frozenset(prefix) | {m[0] for m in members[i:]}
-        if prune and known and checked != (len(known), len(rest)):
-            checked = (len(known), len(rest))
+        if prune and known and rest == checked:
+            count["checks_saved"] += 1
+        elif prune and known:
             count["superset_checks"] += len(known)
             if any(rest <= k for k in known):
                 count["branches_pruned"] += 1
@@ -102,6 +110,8 @@ def grow_maximal(prefix: tuple, members: list, need: int, layout: str, known: li
                 below.append((y[0], support, form, lst))
         taken = True
         mine = (*prefix, x[0])
+        held = above + len(members) - i + len(below)  # lists of members that are done are not needed again
+        count["peak_lists"] = max(count["peak_lists"], held)
         if not below:
             if not any(k.issuperset(mine) for k in known):
                 known.append(frozenset(mine))
@@ -110,7 +120,7 @@ def grow_maximal(prefix: tuple, members: list, need: int, layout: str, known: li
         below.sort(key=lambda m: (m[1], m[0]))
         near = [k for k in known if x[0] in k] if focus else known
         before = len(near)
-        grow_maximal(mine, below, need, layout, near, focus, prune, count)
+        grow_maximal(mine, below, need, layout, near, focus, prune, count, rest if prune else None, above + len(members) - i)
         if focus:
             known.extend(near[before:])
     if not taken and not any(k.issuperset(prefix) for k in known):

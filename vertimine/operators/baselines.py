@@ -5,19 +5,24 @@ from __future__ import annotations
 from collections import Counter
 from itertools import combinations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, LongType
 
+from vertimine.functions import codec as codecs
 from vertimine.functions.lists import TIDS
 from vertimine.functions.search import grow_frequent
-from vertimine.operators.encode import Encoded, encode, frequent_pairs
-from vertimine.operators.families import closed_of, support_of
+from vertimine.operators.closed import keep_closed
+from vertimine.operators.encode import Encoded, encode, frequent_pairs, members
+from vertimine.operators.families import support_of
 from vertimine.operators.frequent import single
 from vertimine.operators.maximal import antichain
 from vertimine.plans.lineage import cut
 from vertimine.plans.workloads import fraction
 
-SMALL = 2_000_000  # candidates that may be broadcast (about 100 bytes each)
+PART_ROWS = 2_000_000  # (tid, item) rows of a partition that one task mines
 
 
 def horizontal(e: Encoded) -> DataFrame:
@@ -68,11 +73,13 @@ def levelwise_frequent(long: DataFrame, minsup, max_k: int | None = None) -> Dat
     return e.decode(run_levelwise(e, max_k)[0])
 
 
-def bitvector_frequent(long: DataFrame, minsup, max_k: int | None = None) -> DataFrame:
-    """Vertical bit vectors by bucket of transactions, intersected with bitmap aggregates."""
+def bitvector_frequent(long: DataFrame, minsup, max_k: int | None = None, codec: str = "raw") -> DataFrame:
+    """Vertical bit vectors by bucket of transactions. codec raw: intersected with bitmap aggregates;
+    rungroup: kept in run-group code and only decoded where candidates meet."""
     e = encode(long, minsup)
     dense = e.rows.select("item", F.bitmap_bucket_number("tid").alias("bucket"), F.bitmap_bit_position("tid").alias("bit"))
-    maps = cut(dense.groupBy("item", "bucket").agg(F.bitmap_construct_agg("bit").alias("bits")))
+    maps = dense.groupBy("item", "bucket").agg(F.bitmap_construct_agg("bit").alias("bits"))
+    maps = cut(maps if codec == "raw" else maps.select("item", "bucket", _packed("bits").alias("bits")))
     level, out, k = cut(single(e).select("ranks", "support")), [], 1
     while not level.isEmpty():
         out.append(level)
@@ -80,22 +87,107 @@ def bitvector_frequent(long: DataFrame, minsup, max_k: int | None = None) -> Dat
             break
         k += 1
         parts = candidates_from(level, k - 1).select("ranks", F.explode("ranks").alias("item"))
-        met = parts.join(maps, "item").groupBy("ranks", "bucket").agg(F.bitmap_and_agg("bits").alias("bits"), F.count("*").alias("n")).where(F.col("n") == k)  # a bucket that an item misses is empty
-        level = cut(met.groupBy("ranks").agg(F.sum(F.bitmap_count("bits")).alias("support")).where(F.col("support") >= e.need))
+        met = parts.join(maps, "item").groupBy("ranks", "bucket")
+        if codec == "raw":
+            met = met.agg(F.bitmap_count(F.bitmap_and_agg("bits")).alias("c"), F.count("*").alias("n"))
+        else:
+            met = met.agg(F.collect_list("bits").alias("codes"), F.count("*").alias("n")).select("ranks", "n", _ones_in_common("codes").alias("c"))
+        level = cut(met.where(F.col("n") == k).groupBy("ranks").agg(F.sum("c").alias("support")).where(F.col("support") >= e.need))  # a bucket that an item misses is empty
     return e.decode(_all(e, out))
 
 
+@F.pandas_udf(BinaryType())
+def _packed(bits: pd.Series) -> pd.Series:
+    return bits.map(lambda b: codecs.pack(np.unpackbits(np.frombuffer(b, np.uint8), bitorder="little")))
+
+
+@F.pandas_udf(LongType())
+def _ones_in_common(codes: pd.Series) -> pd.Series:
+    known: dict[bytes, np.ndarray] = {}
+
+    def vector(code):
+        if code not in known:
+            if len(known) > 2000:
+                known.clear()
+            known[code] = codecs.unpack(code)
+        return known[code]
+
+    return codes.map(lambda own: int(np.logical_and.reduce([vector(bytes(c)) for c in own]).sum()))
+
+
 def prefixtree_frequent(long: DataFrame, minsup) -> DataFrame:
     """Prefix-tree growth as Spark ships it."""
     from pyspark.ml.fpm import FPGrowth
 
     e = encode(long, minsup)
-    found = FPGrowth(itemsCol="items", minSupport=max(0.0, (e.need - 0.5) / max(1, e.n))).fit(long.where("item is not null").groupBy("tid").agg(F.collect_set("item").alias("items"))).freqItemsets
+    found = FPGrowth(itemsCol="items", minSupport=max(0.0, (e.need - 0.5) / max(1, e.n))).fit(members(long).groupBy("tid").agg(F.collect_set("item").alias("items"))).freqItemsets
     return found.select(F.array_join(F.array_sort("items"), "|").alias("itemset"), F.size("items").alias("k"), F.col("freq").alias("support"))
 
 
+def conditional_baskets(e: Encoded) -> DataFrame:
+    """(first, rest, n): what follows each item in the baskets that hold it, equal ones counted before they meet in a task."""
+    held = horizontal(e).select(F.posexplode("items").alias("p", "first"), "items").select("first", F.slice("items", F.col("p") + 2, F.size("items")).alias("rest"))
+    return held.groupBy("first", "rest").agg(F.count("*").alias("n"))
+
+
+class Tree:
+    """Prefix tree of weighted baskets, the most frequent items (the highest ranks) at its root."""
+
+    def __init__(self, baskets):
+        self.item, self.parent, self.n, self.at = [None], [0], [0], {}
+        self.places: dict[int, list[int]] = {}
+        for items, n in baskets:
+            node = 0
+            for i in sorted(items, reverse=True):
+                below = self.at.get((node, i))
+                if below is None:
+                    below = self.at[node, i] = len(self.item)
+                    self.item.append(i)
+                    self.parent.append(node)
+                    self.n.append(0)
+                    self.places.setdefault(i, []).append(below)
+                self.n[below] += n
+                node = below
+
+    def support(self) -> dict[int, int]:
+        return {i: sum(self.n[p] for p in own) for i, own in self.places.items()}
+
+    def before(self, i: int, keep: set):
+        """The kept items above each place of i, with its weight."""
+        for p in self.places[i]:
+            up, node = [], self.parent[p]
+            while node:
+                if self.item[node] in keep:
+                    up.append(self.item[node])
+                node = self.parent[node]
+            yield up, self.n[p]
+
+
+def grow_closed_on_tree(head: frozenset, support: int, tree: Tree, need: int, found: dict[int, list[frozenset]]) -> None:
+    """Candidates for closed sets below a head, by support. Items in every basket of the tree join the head at once; a head inside a set
+    of equal support that was found before has no closed set of its own in its branch."""
+    count = tree.support()
+    head = head | {i for i, c in count.items() if c == support}
+    if any(head <= f for f in found.get(support, ())):
+        return
+    found.setdefault(support, []).append(head)
+    open_ = sorted((i for i, c in count.items() if need <= c < support))
+    for k, i in enumerate(open_):
+        grow_closed_on_tree(head | {i}, count[i], Tree(tree.before(i, set(open_[k + 1:]))), need, found)
+
+
 def prefixtree_closed(long: DataFrame, minsup) -> DataFrame:
-    return closed_of(prefixtree_frequent(long, minsup))
+    """Closed sets by search on prefix trees: one tree for each first item's conditional baskets, then one exact global step."""
+    e = encode(long, minsup)
+    supports, need = e.supports, e.need
+
+    def search(pdf):
+        first = int(pdf["first"].iloc[0])
+        found: dict[int, list[frozenset]] = {}
+        grow_closed_on_tree(frozenset([first]), supports[first], Tree(zip(pdf.rest, pdf.n.tolist())), need, found)
+        return pd.DataFrame([(sorted(map(int, f)), c) for c, own in found.items() for f in own], columns=["ranks", "support"])
+
+    return e.decode(keep_closed(conditional_baskets(e).groupBy("first").applyInPandas(search, "ranks array<int>, support long"), ["support"]))
 
 
 def levelwise_closed(long: DataFrame, minsup) -> DataFrame:
@@ -117,34 +209,41 @@ def levelwise_closed(long: DataFrame, minsup) -> DataFrame:
 def lookahead_maximal(long: DataFrame, minsup, counters: Counter | None = None) -> DataFrame:
     """Breadth-first nodes (head, tail): one scan counts head+tail whole and each extension; a frequent whole ends the node.
 
-    Before a node is counted, sum of what single extensions lose bounds its whole from below."""
+    Before a node is scanned, its whole is bounded from below: adding an item to a longer head loses no more than it lost at the parent, so
+    support(head + tail) >= support(head) - sum of the parent's losses over the tail. If that reaches the threshold, the whole is frequent
+    without a scan; the supports of such sets are counted together at the end. counters: passes, nodes, bounded."""
     e = encode(long, minsup)
     n = len(e.items)
     baskets = cut(horizontal(e))
-    nodes = e.spark.createDataFrame([([i], list(range(i + 1, n)), s) for i, s in enumerate(e.supports)], "head array<int>, tail array<int>, s long")
-    found = []
+    kind = "head array<int>, tail array<int>, s long, low long"
+    nodes = e.spark.createDataFrame([([i], list(range(i + 1, n)), s, -1) for i, s in enumerate(e.supports)], kind)
+    found, proved = [], []
     while not nodes.isEmpty():
         nodes = cut(nodes)
+        sure = (F.size("tail") > 0) & (F.col("low") >= e.need)
         if counters is not None:
             counters["nodes"] += nodes.count()
+            counters["bounded"] += nodes.where(sure).count()
             counters["passes"] += 1
-        done = nodes.where(F.size("tail") == 0)
-        found.append(done.select(F.col("head").alias("ranks"), F.col("s").alias("support")))
-        met = baskets.select("items", F.explode("items").alias("first")).join(nodes.where(F.size("tail") > 0).withColumn("first", F.get("head", F.lit(0))), "first").where(F.size(F.array_except("head", "items")) == 0)
+        found.append(nodes.where(F.size("tail") == 0).select(F.col("head").alias("ranks"), F.col("s").alias("support")))
+        proved.append(nodes.where(sure).select(F.array_sort(F.concat("head", "tail")).alias("ranks")))
+        open_ = nodes.where((F.size("tail") > 0) & ~sure)
+        met = baskets.select("items", F.explode("items").alias("first")).join(open_.withColumn("first", F.get("head", F.lit(0))), "first").where(F.size(F.array_except("head", "items")) == 0)
         tagged = met.select("head", "tail", "s", F.explode(F.concat(F.array_intersect("tail", "items"), F.when(F.size(F.array_except("tail", "items")) == 0, F.array(F.lit(-1))).otherwise(F.array().cast("array<int>")))).alias("i"))
         counts = cut(tagged.groupBy("head", "tail", "s", "i").agg(F.count("*").alias("c")).where(F.col("c") >= e.need))
         whole = counts.where("i = -1").select("head", "tail", F.col("c").alias("support"))
         found.append(whole.select(F.array_sort(F.concat("head", "tail")).alias("ranks"), "support"))
-        open_ = nodes.where(F.size("tail") > 0).join(whole, ["head", "tail"], "left_anti")
+        open_ = open_.join(whole, ["head", "tail"], "left_anti")
         ext = counts.where("i >= 0").groupBy("head", "tail").agg(F.array_sort(F.collect_list(F.struct("c", "i"))).alias("x"))  # ascending support
         split = open_.join(ext, ["head", "tail"], "left")
         found.append(split.where("x is null").select(F.col("head").alias("ranks"), F.col("s").alias("support")))
-        child = split.where("x is not null").select("head", F.posexplode("x").alias("p", "e"), "x")
-        nodes = child.select(F.array_sort(F.concat("head", F.array("e.i"))).alias("head"), F.transform(F.slice("x", F.col("p") + 2, F.size("x")), lambda v: v["i"]).alias("tail"), F.col("e.c").alias("s"))
-    out = found[0]
-    for f in found[1:]:
-        out = out.unionByName(f)
-    return e.decode(antichain(out))
+        child = split.where("x is not null").select("head", "s", F.posexplode("x").alias("p", "e"), "x").withColumn("t", F.slice("x", F.col("p") + 2, F.size("x")))
+        lost = F.aggregate("t", F.lit(0).cast("long"), lambda a, v: a + F.col("s") - v["c"])
+        nodes = child.select(F.array_sort(F.concat("head", F.array("e.i"))).alias("head"), F.transform("t", lambda v: v["i"]).alias("tail"), (F.col("e.c") - lost).alias("low"), F.col("e.c").alias("s")).select("head", "tail", "s", "low")
+    sets = cut(_all(e, [p.withColumn("support", F.lit(None).cast("long")) for p in proved]).unionByName(_all(e, found)).groupBy("ranks").agg(F.max("support").alias("support")))
+    best = cut(antichain(sets))
+    unknown = best.where("support is null").select("ranks")
+    return e.decode(best.where("support is not null").unionByName(count_candidates(e, unknown)) if proved else best)
 
 
 def projection_maximal(long: DataFrame, minsup) -> DataFrame:
@@ -159,25 +258,27 @@ def projection_maximal(long: DataFrame, minsup) -> DataFrame:
         found: list[tuple[frozenset, int]] = []
 
         def go(head, rows):
-            count = Counter(i for r in rows for i in r)
+            count = Counter()
+            for r, n in rows:
+                for i in r:
+                    count[i] += n
             items = sorted((i for i, c in count.items() if c >= need), key=lambda i: (count[i], i))
             keep = set(items)
             whole = frozenset(head) | keep
             if any(whole <= f for f, _ in found):
                 return
             if not items:
-                found.append((frozenset(head), len(rows)))
+                found.append((frozenset(head), sum(n for _, n in rows)))
                 return
             place = {i: k for k, i in enumerate(items)}
-            rows = [[i for i in r if i in keep] for r in rows]
+            rows = [([i for i in r if i in keep], n) for r, n in rows]
             for i in items:
-                go((*head, i), [[j for j in r if place[j] > place[i]] for r in rows if i in r])
+                go((*head, i), [([j for j in r if place[j] > place[i]], n) for r, n in rows if i in r])
 
-        go((first,), [list(map(int, r)) for r in pdf.rest])
+        go((first,), [(list(map(int, r)), int(n)) for r, n in zip(pdf.rest, pdf.n)])
         return pd.DataFrame([(sorted(f), c) for f, c in found], columns=["ranks", "support"])
 
-    held = horizontal(e).select(F.posexplode("items").alias("p", "first"), "items").select("first", F.slice("items", F.col("p") + 2, F.size("items")).alias("rest"))
-    return e.decode(antichain(held.groupBy("first").applyInPandas(search, "ranks array<int>, support long")))
+    return e.decode(antichain(conditional_baskets(e).groupBy("first").applyInPandas(search, "ranks array<int>, support long")))
 
 
 def two_ended_maximal(long: DataFrame, minsup) -> DataFrame:
@@ -234,9 +335,10 @@ def random_maximal(long: DataFrame, minsup, seed: int = 1, restarts: int = 16) -
     return e.decode(e.spark.createDataFrame(rows, "ranks array<int>, support long"))
 
 
-def partition_frequent(long: DataFrame, minsup, parts: int = 4) -> DataFrame:
-    """Local mining of horizontal partitions at the same share, then one exact count of all local results."""
+def partition_frequent(long: DataFrame, minsup, parts: int | None = None) -> DataFrame:
+    """Local mining of horizontal partitions at the same share, then one exact count of all local results. Without ``parts``, partitions hold about ``PART_ROWS`` rows."""
     e = encode(long, minsup)
+    parts = parts or max(4, -(-sum(e.supports) // PART_ROWS))
     share = fraction(minsup) if not isinstance(minsup, int) else fraction(f"{minsup}/{max(1, e.n)}")
 
     def local(pdf):
@@ -259,13 +361,13 @@ def partition_frequent(long: DataFrame, minsup, parts: int = 4) -> DataFrame:
     return e.decode(count_candidates(e, cand).where(F.col("support") >= e.need))
 
 
-def sql_vertical_frequent(long: DataFrame, minsup, max_k: int = 16) -> DataFrame:
+def sql_vertical_frequent(long: DataFrame, minsup, max_k: int | None = None) -> DataFrame:
     """Tid-list mining as relational operators: one join, one count and one filter for each level."""
     e = encode(long, minsup, "lex")
     spark = e.spark
     rows = cut(e.rows.select("tid", "item"))
     level, out = rows.selectExpr("array(item) AS ranks", "item AS last", "tid"), [single(e).select("ranks", "support")]
-    for _ in range(2, max_k + 1):
+    while max_k is None or len(out) < max_k:
         grown = cut(spark.sql("SELECT concat(l.ranks, array(b.item)) AS ranks, b.item AS last, l.tid FROM {level} l JOIN {rows} b ON l.tid = b.tid AND b.item > l.last", level=level, rows=rows))
         kept = spark.sql("SELECT ranks, count(*) AS support FROM {grown} GROUP BY ranks HAVING count(*) >= {need}", grown=grown, need=e.need)
         kept = cut(kept)

@@ -57,40 +57,46 @@ def closed_by_classes(e: Encoded, layout: str) -> DataFrame:
 
 
 def closed_by_levels(e: Encoded, layout: str) -> DataFrame:
-    """(ranks, support) candidates from one plan a level; lists never leave their blocks. Forms: all tids, or all diffs.
+    """(ranks, support, sig) candidates from one plan a level; lists never leave their blocks. Forms: all tids, or all diffs.
 
     Members of a class are in order of support, so of a pair (x, y) either y is in every transaction of x
-    (x absorbs y, and y's own branch goes if supports are equal) or the pair opens a child."""
+    (x absorbs y, and y's own branch goes if supports are equal) or the pair opens a child.
+    sig is the exclusive or of a hash of each tid: equal for equal transactions, and for diffs that of the parent combined with that of the lost."""
     tids = layout == "tids"
     s = F.array(*[F.lit(x).cast("long") for x in e.supports]) if e.supports else F.array().cast("array<bigint>")
-    pairs = frequent_pairs(e).withColumn("sa", F.get(s, F.col("a")))
-    root = e.spark.createDataFrame(list(enumerate(e.supports)), "a int, support long")
+    fold = lambda t: F.aggregate(t, F.lit(0).cast("long"), lambda a, x: a.bitwiseXOR(F.xxhash64(x)))
+    zero = F.lit(0).cast("long")
+    signed = lambda lost, whole: F.coalesce(lost, zero) if tids else whole.bitwiseXOR(F.coalesce(lost, zero))
+    root = e.spark.createDataFrame(list(enumerate(e.supports)), "a int, support long").join(e.rows.groupBy(F.col("item").alias("a")).agg(F.bit_xor(F.xxhash64("tid")).alias("sig")), "a")
+    pairs = cut(frequent_pairs(e).withColumn("sa", F.get(s, F.col("a"))))
     with_all = pairs.where("support = sa").groupBy("a").agg(F.collect_list("b").alias("grown"))
-    nodes = cut(root.join(with_all, "a", "left").select(F.array("a").alias("path"), F.concat(F.array("a"), F.coalesce("grown", F.array().cast("array<int>"))).alias("ranks"), "support"))
-    meta = cut(pairs.where("support < sa").select(F.array("a").alias("path"), F.col("b").alias("item"), "support"))
-    lists = cut(class_lists(e, "tids" if tids else "diffs").select(F.array("a").alias("path"), F.col("b").alias("item"), "block", "tids").join(meta.select("path", "item"), ["path", "item"], "left_semi"))
-    out = [nodes.select("ranks", "support")]
+    nodes = cut(root.join(with_all, "a", "left").select(F.array("a").alias("path"), F.concat(F.array("a"), F.coalesce("grown", F.array().cast("array<int>"))).alias("ranks"), "support", "sig"))
+    lists = cut(class_lists(e, "tids" if tids else "diffs").join(pairs.where("support < sa").select("a", "b"), ["a", "b"], "left_semi").select(F.array("a").alias("path"), F.col("b").alias("item"), "block", "tids"))
+    lost = lists.groupBy("path", "item").agg(F.bit_xor(fold("tids")).alias("lost"))
+    above = nodes.select("path", F.col("sig").alias("whole"))
+    meta = cut(pairs.where("support < sa").select(F.array("a").alias("path"), F.col("b").alias("item"), "support").join(lost, ["path", "item"], "left").join(above, "path").select("path", "item", "support", signed(F.col("lost"), F.col("whole")).alias("sig")))
+    out = [nodes.select("ranks", "support", "sig")]
     while not meta.isEmpty():
-        x, y = (meta.select("path", F.col("item").alias(c), F.col("support").alias(f"s{c}")) for c in "xy")
-        cand = x.join(y, "path").where("sx < sy or (sx = sy and x < y)")
+        x, y = (meta.select("path", F.col("item").alias(c), F.col("support").alias(f"s{c}"), F.col("sig").alias(f"g{c}")) for c in "xy")
+        cand = x.join(y.drop("gy"), "path").where("sx < sy or (sx = sy and x < y)")
         lx, ly = (lists.select("path", F.col("item").alias(c), "block", F.col("tids").alias(f"t{c}")) for c in "xy")
         both = cand.select("path", "x", "y").join(ly, ["path", "y"]).join(lx, ["path", "x", "block"], "inner" if tids else "left")
         list_ = F.array_intersect("tx", "ty") if tids else F.when(F.col("tx").isNull(), F.col("ty")).otherwise(F.array_except("ty", "tx"))
         made = cut(both.select("path", "x", "y", "block", list_.alias("tids")).where(F.size("tids") > 0))
-        sizes = made.groupBy("path", "x", "y").agg(F.sum(F.size("tids")).alias("n"))
+        sizes = made.groupBy("path", "x", "y").agg(F.sum(F.size("tids")).alias("n"), F.bit_xor(fold("tids")).alias("lost"))
         n = F.coalesce("n", F.lit(0))
-        pair = cut(cand.join(sizes, ["path", "x", "y"], "left").withColumn("support", n if tids else F.col("sx") - n))
+        pair = cut(cand.join(sizes, ["path", "x", "y"], "left").withColumn("support", n if tids else F.col("sx") - n).withColumn("sig", signed(F.col("lost"), F.col("gx"))))
         gone = pair.where("support = sx and sx = sy").select("path", F.col("y").alias("item")).distinct()
         live = cut(meta.join(gone, ["path", "item"], "left_anti"))
         grown = pair.where("support = sx").groupBy("path", F.col("x").alias("item")).agg(F.collect_list("y").alias("grown"))
         down = F.concat("path", F.array("item"))
         above = nodes.select("path", "ranks")
-        nodes = cut(live.join(above, "path").join(grown, ["path", "item"], "left").select(down.alias("path"), F.concat("ranks", F.array("item"), F.coalesce("grown", F.array().cast("array<int>"))).alias("ranks"), "support"))
-        out.append(nodes.select("ranks", "support"))
+        nodes = cut(live.join(above, "path").join(grown, ["path", "item"], "left").select(down.alias("path"), F.concat("ranks", F.array("item"), F.coalesce("grown", F.array().cast("array<int>"))).alias("ranks"), "support", "sig"))
+        out.append(nodes.select("ranks", "support", "sig"))
         open_ = pair.where(F.col("support") < F.col("sx")).where(F.col("support") >= e.need)
         for c in "xy":
             open_ = open_.join(live.select("path", F.col("item").alias(c)), ["path", c], "left_semi")
-        meta = cut(open_.select(F.concat("path", F.array("x")).alias("path"), F.col("y").alias("item"), "support"))
+        meta = cut(open_.select(F.concat("path", F.array("x")).alias("path"), F.col("y").alias("item"), "support", "sig"))
         lists = made.select(F.concat("path", F.array("x")).alias("path"), F.col("y").alias("item"), "block", "tids").join(meta.select("path", "item"), ["path", "item"], "left_semi")
     return union_all(out)
 
@@ -103,10 +109,10 @@ def run_closed(e: Encoded, layout: str = "diffs", counters: bool = False, physic
         physical = "class_tasks" if class_entries(e, layout) + max(e.supports, default=0) <= TASK_ENTRIES else "levels"
     if physical == "class_tasks":
         return keep_closed(closed_by_classes(e, layout).where(F.size("ranks") > 0), ["support", "sig1", "sig2"])
-    return keep_closed(closed_by_levels(e, layout), ["support"])
+    return keep_closed(closed_by_levels(e, layout), ["support", "sig"])
 
 
-def mine_closed(long: DataFrame, minsup, layout: str = "diffs", order: str = "support_asc", physical: str = "auto") -> DataFrame:
+def mine_closed(long: DataFrame, minsup, layout: str = "diffs", order: str = "support_asc", physical: str = "auto", names: bool = False) -> DataFrame:
     """itemset, k, support of all closed frequent itemsets. physical: class_tasks, levels, auto."""
     e = encode(long, minsup, order)
-    return e.decode(run_closed(e, layout, physical=physical))
+    return e.decode(run_closed(e, layout, physical=physical), names=names)

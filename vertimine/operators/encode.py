@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 from vertimine.plans.workloads import fraction
 
 BLOCK = 1 << 20
+LITERAL_ITEMS, BROADCAST_ITEMS = 4096, 200_000
+TILE = 1024
 
 
 def to_abs(minsup, n: int) -> int:
@@ -18,8 +20,14 @@ def to_abs(minsup, n: int) -> int:
     return max(1, minsup) if isinstance(minsup, int) else max(1, math.ceil(fraction(minsup) * n))
 
 
+def members(long: DataFrame) -> DataFrame:
+    """Distinct (tid, item) without nulls: null tids and items are no members of a basket, and an item is in a basket once."""
+    return long.where("tid is not null and item is not null").select("tid", "item").distinct()
+
+
 def frequent_items(long: DataFrame, minsup) -> DataFrame:
     """(item, support) of single items at the threshold."""
+    long = members(long)
     counts = long.groupBy("item").agg(F.count("*").alias("support"))
     n = long.select("tid").distinct().count()
     return counts.where(F.col("support") >= to_abs(minsup, n))
@@ -38,10 +46,19 @@ class Encoded:
     long: DataFrame
     f2: DataFrame | None = field(default=None)
 
-    def decode(self, ranked: DataFrame, *more: str) -> DataFrame:
-        """itemset (bar-joined names in bytewise order), k, support."""
-        names = F.array(*[F.lit(x) for x in self.items]) if self.items else F.array().cast("array<string>")
-        return ranked.select(F.array_join(F.array_sort(F.transform("ranks", lambda r: F.get(names, r))), "|").alias("itemset"), F.size("ranks").alias("k"), F.col("support").cast("long").alias("support"), *more)
+    def decode(self, ranked: DataFrame, *more: str, names: bool = False) -> DataFrame:
+        """itemset (bar-joined names in bytewise order), k, support; with ``names`` the sorted array ``items`` too, for names that hold bars.
+
+        Up to ``LITERAL_ITEMS`` names are a literal of the plan, more are a table that is joined."""
+        if len(self.items) > LITERAL_ITEMS:
+            table = self.spark.createDataFrame(list(enumerate(self.items)), "rank int, name string")
+            parts = ranked.select("ranks", F.explode("ranks").alias("rank")).distinct().join(table, "rank")
+            named = parts.groupBy("ranks").agg(F.array_sort(F.collect_list("name")).alias("items"))
+            ranked, items = ranked.join(named, "ranks"), F.col("items")
+        else:
+            literal = F.array(*[F.lit(x) for x in self.items]) if self.items else F.array().cast("array<string>")
+            items = F.array_sort(F.transform("ranks", lambda r: F.get(literal, r)))
+        return ranked.select(F.array_join(items, "|").alias("itemset"), F.size("ranks").alias("k"), F.col("support").cast("long").alias("support"), *more, *([items.alias("items")] if names else []))
 
 
 ORDERS = ("support_asc", "support_desc", "lex", "class_size")
@@ -51,7 +68,7 @@ def encode(long: DataFrame, minsup, order: str = "support_asc", block: int = BLO
     """The frequent items come to the driver (each holds at least the threshold of rows, so there are at most mean basket size / share of them);
     rows of other items are dropped by a broadcast join. Null tids and items are no members of a basket."""
     spark = long.sparkSession
-    long = long.where("tid is not null and item is not null").distinct().persist()
+    long = members(long).persist()
     n = long.select("tid").distinct().count()
     need = to_abs(minsup, n)
     got = [(r.item, r.support) for r in long.groupBy("item").agg(F.count("*").alias("support")).where(F.col("support") >= need).collect()]
@@ -70,7 +87,7 @@ def encode(long: DataFrame, minsup, order: str = "support_asc", block: int = BLO
 
 def _ranked(spark, long, n, need, got, block) -> Encoded:
     table = spark.createDataFrame([(x, i) for i, (x, _) in enumerate(got)], "item string, rank int")
-    rows = long.join(F.broadcast(table), "item").select("tid", F.col("rank").alias("item"), F.expr(f"tid div {block}").alias("block"))
+    rows = long.join(F.broadcast(table) if len(got) <= BROADCAST_ITEMS else table, "item").select("tid", F.col("rank").alias("item"), F.expr(f"tid div {block}").alias("block"))
     return Encoded(spark, n, need, [x for x, _ in got], [int(s) for _, s in got], rows, long)
 
 
@@ -91,24 +108,36 @@ def pairs_by_intersection(e: Encoded) -> DataFrame:
 
 
 def pairs_recovered(e: Encoded) -> DataFrame:
-    """The same by recovering baskets from vertical lists, one block at a time, and counting in a triangle."""
+    """The same by recovering baskets from vertical lists, one block at a time, and counting in tiles of a triangle (``TILE`` items square)."""
     n = len(e.items)
 
     def count(own):
         import numpy as np
         import pandas as pd
 
-        total = np.zeros((n, n), np.int64)
         tids = np.concatenate([np.asarray(t) for t in own.tids])
         item = np.repeat(own.item.to_numpy(), [len(t) for t in own.tids])
         distinct, row = np.unique(tids, return_inverse=True)
-        for k in range(0, len(distinct), 65536):
-            some = (row >= k) & (row < k + 65536)
-            grid = np.zeros((min(65536, len(distinct) - k), n), np.float32)
-            grid[row[some] - k, item[some]] = 1
-            total += np.rint(grid.T @ grid).astype(np.int64)
-        a, b = np.nonzero(np.triu(total, 1))
-        return pd.DataFrame({"a": a.astype("int32"), "b": b.astype("int32"), "n": total[a, b]})
+        order = np.argsort(item, kind="stable")
+        item, row = item[order], row[order]
+        starts = list(range(0, n, TILE))
+        cut = np.searchsorted(item, [*starts, n])
+
+        def grid(t, k):  # baskets k.. of items in a tile
+            r = row[cut[t]:cut[t + 1]]
+            some = (r >= k) & (r < k + 16384)
+            out = np.zeros((min(16384, len(distinct) - k), min(TILE, n - starts[t])), np.float32)
+            out[r[some] - k, item[cut[t]:cut[t + 1]][some] - starts[t]] = 1
+            return out
+
+        found = []
+        for x in range(len(starts)):
+            for y in range(x, len(starts)):
+                total = sum(np.rint(grid(x, k).T @ grid(y, k)).astype(np.int64) for k in range(0, len(distinct), 16384))
+                a, b = np.nonzero(np.triu(total, 1) if x == y else total)
+                found.append((a + starts[x], b + starts[y], total[a, b]))
+        a, b, c = (np.concatenate(z) for z in zip(*found))
+        return pd.DataFrame({"a": a.astype("int32"), "b": b.astype("int32"), "n": c})
 
     # a group is a whole block, however Arrow cuts its batches
     return vertical(e).groupBy("block").applyInPandas(count, "a int, b int, n long").groupBy("a", "b").agg(F.sum("n").alias("support"))

@@ -5,13 +5,18 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from vertimine.operators.encode import members
 from vertimine.operators.frequent import union_all
 from vertimine.plans.lineage import cut
 
 
 def as_array(result: DataFrame) -> DataFrame:
-    """(itemset text, k, support) with ``items``; for items without a bar."""
-    return result.withColumn("items", F.split("itemset", r"\|"))
+    """(itemset text, k, support, items). Results of miners with ``names`` have items; else the text is split at bars, which their items then must not hold."""
+    return result if "items" in result.columns else result.withColumn("items", F.split("itemset", r"\|"))
+
+
+def _like(result: DataFrame, *columns: str) -> list[str]:
+    return [*columns, "items"] if "items" in result.columns else list(columns)
 
 
 def shorter(column: str):
@@ -23,14 +28,14 @@ def closed_of(frequent: DataFrame) -> DataFrame:
     """Sets without a superset of equal support (one more item is enough to look for)."""
     f = as_array(frequent)
     inner = f.where("k > 1").select(F.explode(shorter("items")).alias("items"), F.col("support"))
-    return f.join(inner, ["items", "support"], "left_anti").select("itemset", "k", "support")
+    return f.join(inner, ["items", "support"], "left_anti").select(*_like(frequent, "itemset", "k", "support"))
 
 
 def maximal_of(frequent: DataFrame) -> DataFrame:
     """Sets without a frequent superset."""
     f = as_array(frequent)
     inner = f.where("k > 1").select(F.explode(shorter("items")).alias("items"))
-    return f.join(inner, "items", "left_anti").select("itemset", "k", "support")
+    return f.join(inner, "items", "left_anti").select(*_like(frequent, "itemset", "k", "support"))
 
 
 def subsets(result: DataFrame, max_k: int | None = None) -> DataFrame:
@@ -49,27 +54,28 @@ def subsets(result: DataFrame, max_k: int | None = None) -> DataFrame:
 
 def expand_closed(closed: DataFrame, max_k: int | None = None) -> DataFrame:
     """All frequent itemsets with supports from the closed ones: the largest support of a closed superset."""
-    return subsets(closed, max_k).select(F.array_join("items", "|").alias("itemset"), F.size("items").alias("k"), "support")
+    return subsets(closed, max_k).select(F.array_join("items", "|").alias("itemset"), F.size("items").alias("k"), *_like(closed, "support"))
 
 
 def expand_maximal(maximal: DataFrame, max_k: int | None = None) -> DataFrame:
     """All frequent itemsets, without supports, from the maximal ones."""
-    return subsets(maximal, max_k).select(F.array_join("items", "|").alias("itemset"), F.size("items").alias("k"))
+    return subsets(maximal, max_k).select(F.array_join("items", "|").alias("itemset"), *_like(maximal), F.size("items").alias("k"))
 
 
 def closure_support(closed: DataFrame, queries: DataFrame) -> DataFrame:
-    """(itemset, support) of queries: that of the smallest closed superset, null if infrequent. Compared under each query's first item."""
+    """(itemset, support) of queries (itemset, and items if names hold bars): that of the smallest closed superset, null if infrequent. Compared under each query's first item."""
     c = as_array(closed).select(F.col("items").alias("big"), F.col("support").alias("s"), F.explode("items").alias("first"))
-    q = queries.select("itemset", F.split("itemset", r"\|").alias("items")).withColumn("first", F.get("items", F.lit(0)))
+    q = as_array(queries).select("itemset", F.array_distinct("items").alias("items")).withColumn("first", F.get("items", F.lit(0)))
     return q.join(c, (q["first"] == c["first"]) & (F.size(F.array_except("items", "big")) == 0), "left").groupBy("itemset").agg(F.max("s").alias("support"))
 
 
 def support_of(long: DataFrame, queries: DataFrame) -> DataFrame:
-    """(itemset, support) counted from the baskets: one join on the item, then whole matches by basket."""
-    q = queries.select("itemset", F.split("itemset", r"\|").alias("items"))
-    parts = q.select("itemset", F.size("items").alias("k"), F.explode("items").alias("item"))
-    hits = long.join(parts, "item").groupBy("itemset", "tid").agg(F.count("*").alias("n"), F.max("k").alias("k")).where("n = k")
-    return q.select("itemset").join(hits.groupBy("itemset").agg(F.count("*").alias("support")), "itemset", "left").select("itemset", F.coalesce("support", F.lit(0)).alias("support"))
+    """(itemset, support) of queries (itemset, and items if names hold bars) counted from the baskets: one join on the item, then whole matches by basket."""
+    asked = as_array(queries).select("itemset", F.array_sort(F.array_distinct("items")).alias("items"))
+    parts = asked.select("items").distinct().select("items", F.explode("items").alias("item"))
+    hits = members(long).join(parts, "item").groupBy("items", "tid").agg(F.count("*").alias("n")).where(F.col("n") == F.size("items"))
+    counted = hits.groupBy("items").agg(F.count("*").alias("support"))
+    return asked.join(counted, "items", "left").select("itemset", F.coalesce("support", F.lit(0)).alias("support"))
 
 
 def class_of(result: DataFrame, length: int) -> DataFrame:

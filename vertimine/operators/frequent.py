@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from vertimine.functions.lists import DIFFS, TIDS
 from vertimine.functions.search import grow_frequent
-from vertimine.operators.encode import Encoded, choose_root_layout, diff_root, encode, frequent_pairs, vertical
+from vertimine.operators.encode import Encoded, choose_root_layout, diff_root, encode, frequent_pairs, members, vertical
 from vertimine.plans.lineage import cut
 
 RESULT = "ranks array<int>, support long, p_support long"
@@ -145,16 +145,17 @@ def run_frequent(e: Encoded, layout: str = "diffs", max_k: int | None = None, ph
     return frequent_by_levels(e, layout, max_k) if physical == "levels" else frequent_by_rows(e, max_k)
 
 
-def mine_frequent(long: DataFrame, minsup, layout: str = "diffs", order: str = "support_asc", max_k: int | None = None, physical: str = "auto") -> DataFrame:
-    """itemset, k, support of all frequent itemsets.
+def mine_frequent(long: DataFrame, minsup, layout: str = "diffs", order: str = "support_asc", max_k: int | None = None, physical: str = "auto", names: bool = False) -> DataFrame:
+    """itemset, k, support of all frequent itemsets (and items, an array, with ``names``).
 
     layout: tids, diffs, rootdiff, adaptive, diff_from_K, auto. physical: class_tasks, levels, rows, auto."""
     e = encode(long, minsup, order)
-    return e.decode(run_frequent(e, layout, max_k, physical))
+    return e.decode(run_frequent(e, layout, max_k, physical), names=names)
 
 
 def expand_class(long: DataFrame, minsup, prefix: list[str]) -> DataFrame:
     """Members and supports of one class: the items that follow the prefix (in name order) and how often each extends it."""
-    held = long.where(F.col("item").isin(prefix)).groupBy("tid").agg(F.count("*").alias("n")).where(F.col("n") == len(prefix)).select("tid")
+    held = members(long).where(F.col("item").isin(prefix)).groupBy("tid").agg(F.count("*").alias("n")).where(F.col("n") == len(prefix)).select("tid")
+    long = members(long)
     need = encode(long, minsup, "lex").need
     return long.join(held, "tid", "left_semi").where(F.col("item") > max(prefix)).groupBy("item").agg(F.count("*").alias("support")).withColumn("frequent", F.col("support") >= need)

@@ -53,7 +53,7 @@ def run_maximal(e: Encoded, layout: str = "diffs", focus: bool = True, prune: bo
     if physical == "auto" and not counters:
         physical = "class_tasks" if class_entries(e, layout) + max(e.supports, default=0) <= TASK_ENTRIES else "levels"
     if physical == "levels":
-        return antichain(closed_by_levels(e, layout).withColumn("ranks", F.array_sort("ranks")))
+        return antichain(closed_by_levels(e, layout).select(F.array_sort("ranks").alias("ranks"), "support"))
     out, known = None, []
     for w in range(waves):
         snapshot = e.spark.sparkContext.broadcast([frozenset(x) for x in known])
@@ -66,7 +66,7 @@ def run_maximal(e: Encoded, layout: str = "diffs", focus: bool = True, prune: bo
     return out if counters else antichain(out.where(F.size("ranks") > 0).select("ranks", "support"))
 
 
-def mine_maximal(long: DataFrame, minsup, layout: str = "diffs", order: str = "class_size", focus: bool = True, prune: bool = True, waves: int = 1, physical: str = "auto") -> DataFrame:
+def mine_maximal(long: DataFrame, minsup, layout: str = "diffs", order: str = "class_size", focus: bool = True, prune: bool = True, waves: int = 1, physical: str = "auto", names: bool = False) -> DataFrame:
     """itemset, k, support of all maximal frequent itemsets. physical: class_tasks, levels, auto."""
     e = encode(long, minsup, order)
-    return e.decode(run_maximal(e, layout, focus, prune, waves, physical=physical))
+    return e.decode(run_maximal(e, layout, focus, prune, waves, physical=physical), names=names)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from collections import Counter
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -11,7 +12,7 @@ from pyspark.sql.window import Window
 from vertimine.functions import codec
 from vertimine.operators.closed import run_closed
 from vertimine.operators.encode import encode, frequent_pairs
-from vertimine.operators.frequent import run_frequent
+from vertimine.operators.frequent import class_lists, run_frequent
 from vertimine.operators.maximal import run_maximal
 from vertimine.plans.lineage import cut
 
@@ -127,6 +128,43 @@ def counters(long: DataFrame, minsup, order: str = "support_asc") -> DataFrame:
     return e.spark.createDataFrame(rows, "miner string, layout string, intersections long, entries_touched long")
 
 
+def work(long: DataFrame, minsup, order: str = "support_asc") -> DataFrame:
+    """(miner, layout, counter, value) of class tasks: intersections, entries touched, superset checks and those the check status saved,
+    pruned branches; and the most lists a task held at once (peak_lists) with the longest combine list, over tasks the largest."""
+    e = encode(long, minsup, order)
+    supports, need, out = e.supports, e.need, None
+    def searched(layout):
+        def search(pdf):
+            import pandas as pd
+
+            from vertimine.functions import search as S
+            from vertimine.functions.lists import signature
+            from vertimine.operators.frequent import members_of
+
+            a, every = int(pdf.a.iloc[0]), members_of(pdf)
+            (_, s_a, _, tids), own = every[0], every[1:]
+            rows = []
+            for miner in ("frequent", "closed", "maximal"):
+                count: Counter = Counter()
+                if miner == "frequent":
+                    S.grow_frequent((a,), s_a, own, need, layout, None, lambda *_: None, count)
+                elif miner == "closed":
+                    S.grow_closed((a,), [m for m in own if m[1] < s_a], signature(tids), need, layout, lambda *_: None, count)
+                elif own:
+                    S.SUPPORTS.clear()
+                    S.grow_maximal((a,), sorted(own, key=lambda m: (m[1], m[0])), need, layout, [], True, True, count)
+                rows += [(miner, layout, k, int(v)) for k, v in count.items() if k != "entries"]
+            return pd.DataFrame(rows, columns=["miner", "layout", "counter", "value"])
+
+        return search
+
+    for layout in ("tids", "diffs"):
+        some = class_lists(e, layout, own=True).groupBy("a").applyInPandas(searched(layout), "miner string, layout string, counter string, value long")
+        out = some if out is None else out.unionByName(some)
+    largest = F.col("counter").isin("peak_lists", "longest_combine")
+    return out.groupBy("miner", "layout", "counter").agg(F.sum("value").alias("s"), F.max("value").alias("m")).select("miner", "layout", "counter", F.when(largest, F.col("m")).otherwise(F.col("s")).alias("value"))
+
+
 def initialization_cost(long: DataFrame, minsup) -> DataFrame:
     """Bytes read to get frequent pairs by intersecting all lists and by one pass over baskets; intersections a pair filter saves."""
     e = encode(long, minsup)

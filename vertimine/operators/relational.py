@@ -83,6 +83,23 @@ def as_of(left: DataFrame, right: DataFrame, key: str, ts: str, value: str) -> D
     return rows.withColumn("last", F.last("v", ignorenulls=True).over(w)).where("side = 1").select("row.*", F.col("last").alias(f"last_{value}"))
 
 
+def within(points: DataFrame, ranges: DataFrame, x: str, low: str, high: str, width: float) -> DataFrame:
+    """Points and the ranges [low, high) they lie in. Both meet under cells of ``width``, so it is an equi-join: a point has one cell, a range those it
+    reaches over (choose a width near the usual length of a range). Null ends and points are in nothing."""
+    cell = lambda c: F.floor(F.col(c) / F.lit(width))
+    p = points.where(F.col(x).isNotNull()).withColumn("cell", cell(x))
+    r = ranges.where(F.col(low) < F.col(high)).withColumn("cell", F.explode(F.sequence(cell(low), cell(high))))
+    return p.join(r, "cell").where((F.col(x) >= F.col(low)) & (F.col(x) < F.col(high))).drop("cell")
+
+
+def planning_estimates(long: DataFrame, error: float = 0.02) -> DataFrame:
+    """(records, items, median_support, heaviest) from sketches in one pass and one small aggregate, for choosing a layout before anything is exact:
+    distinct counts by HyperLogLog, the median item support by an approximate percentile."""
+    per = long.groupBy("item").agg(F.count("*").alias("s"))
+    items = per.agg(F.percentile_approx("s", 0.5, 10_000).alias("median_support"), F.max("s").alias("heaviest"))
+    return long.agg(F.approx_count_distinct("tid", error).alias("records"), F.approx_count_distinct("item", error).alias("items")).join(items)
+
+
 def compare_families(frequent: DataFrame, closed: DataFrame, maximal: DataFrame) -> DataFrame:
     """name, n of what set algebra says of three results: maximal within closed within frequent, and the sizes of the differences."""
     part = lambda df, name: df.agg(F.lit(name).alias("name"), F.count("*").alias("n"))

@@ -20,7 +20,8 @@ from vertimine.plans.oracles import levels_sql
 from vertimine.plans.workloads import baskets, duckdb_sql, fraction
 
 #: shares from high to low, and the levels that the SQL goes to
-GRIDS = {"W1": (("0.02", "0.005", "0.002"), 5), "W2": (("0.01", "0.005"), 4), "W4": (("0.7", "0.6", "0.5"), 6), "W6": (("0.9", "0.7", "0.5", "0.3"), 9), "W7": (("0.5", "0.3"), 8), "W9": (("0.6", "0.5", "0.4"), 9), "W12": (("0.54", "0.5"), 3), "W16": (("0.8", "0.7"), 7)}
+GRIDS = {"W1": (("0.02", "0.005", "0.002", "0.001"), 6), "W2": (("0.01", "0.005", "0.002"), 5), "W4": (("0.7", "0.6", "0.5", "0.4"), 7), "W5": (("0.3", "0.2", "0.15"), 5), "W6": (("0.9", "0.7", "0.5", "0.3", "0.2"), 11),
+    "W8": (("0.05", "0.01"), 5), "W10": (("0.1", "0.05"), 6), "W11": (("0.5", "0.3"), 5), "W7": (("0.5", "0.3"), 8), "W9": (("0.6", "0.5", "0.4"), 9), "W12": (("0.54", "0.5"), 3), "W16": (("0.8", "0.7"), 7)}
 
 
 def thresholds(grid, n: int):

@@ -7,10 +7,21 @@ import tempfile
 from pyspark.sql import DataFrame
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """A copy in the folder of spark.checkpoint.dir (one of our own only where none is set), so a lost executor loses nothing."""
-    spark = df.sparkSession
+def shared_folder(spark) -> str:
+    """The folder of spark.checkpoint.dir. Only a local session without one, as in tests, gets a folder of its own."""
+    where = spark.conf.get("spark.checkpoint.dir", None)
     context = spark.sparkContext._jsc.sc()
+    if not where and context.getCheckpointDir().isDefined():
+        where = context.getCheckpointDir().get()
+    if not where and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a shared folder")
+    where = where or tempfile.mkdtemp(prefix="levels-")
     if not context.getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="levels-"))
+        spark.sparkContext.setCheckpointDir(where)
+    return where
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """A copy in the shared folder, so a lost executor loses nothing."""
+    shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)

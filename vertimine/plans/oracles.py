@@ -29,3 +29,7 @@ FORM = "array_to_string(s, '|') AS itemset, k::INT AS k, c::BIGINT AS support"
 def family_sql(workload: str, minsup: str | int, family: str = "family", max_k: int | None = None, select: str = FORM, levels: int = LEVELS) -> str:
     where = f" WHERE k <= {max_k}" if max_k else ""
     return f"{levels_sql(workload, minsup, max_k or levels)} SELECT {select} FROM {family}{where}"
+
+
+#: each split of a family set in two parts: antecedent x, consequent y, by the bits of a number
+PARTS = "parts AS (SELECT s, c, list_filter(s, lambda i, j: (m >> (j - 1)) & 1 = 1) AS x, list_filter(s, lambda i, j: (m >> (j - 1)) & 1 = 0) AS y FROM (SELECT s, c, unnest(range(1, (1 << len(s)) - 1)) AS m FROM family WHERE k > 1) q)"

@@ -9,7 +9,7 @@ from vertimine.operators import metrics as M
 from vertimine.operators.closed import mine_closed
 from vertimine.operators.frequent import expand_class, mine_frequent
 from vertimine.operators.maximal import mine_maximal
-from vertimine.plans.oracles import FORM, family_sql, levels_sql
+from vertimine.plans.oracles import FORM, PARTS, family_sql, levels_sql
 from vertimine.plans.workloads import baskets, duckdb_sql
 
 #: workload -> (minimum support, levels that the SQL goes to)
@@ -71,11 +71,14 @@ for _w in MAIN:
 for _w in ("W1", "W6"):
     for _name in ("levelwise_frequent", "bitvector_frequent", "prefixtree_frequent", "partition_frequent", "sql_vertical_frequent"):
         _mined(_name, _w, getattr(B, _name))
+    _mined("bitvector_rungroup", _w, lambda b, s: B.bitvector_frequent(b, s, codec="rungroup"))
+    _add(f"work_{_w}", lambda spark, d, w=_w: M.work(baskets(spark, d, w), EVERY[w][0]), None)
 for _w in ("W4", "W6"):
     _mined("lookahead_maximal", _w, B.lookahead_maximal, "maximal")
     _mined("projection_maximal", _w, B.projection_maximal, "maximal")
 for _name in ("prefixtree_closed", "levelwise_closed"):
     _mined(_name, "W6", getattr(B, _name), "closed")
+_mined("prefixtree_closed", "W1", B.prefixtree_closed, "closed")
 _mined("two_ended_maximal", "W6", B.two_ended_maximal, "maximal")
 _mined("bruteforce_frequent", "W6", B.bruteforce_frequent)
 _add("random_maximal_W6", lambda spark, d: B.random_maximal(baskets(spark, d, "W6"), "0.3"), None)
@@ -95,9 +98,9 @@ _measured("closure_support", "W6", lambda b, s: A.closure_support(mine_closed(b,
 _measured("support_of", "W6", lambda b, s: A.support_of(b, E.encode(b, s).spark.createDataFrame([("price>=050k|status!=F",), ("price>=050k|price>=100k",)], "itemset string")), "SELECT array_to_string(s, '|') AS itemset, c::BIGINT AS support FROM f2 WHERE array_to_string(s, '|') IN ('price>=050k|status!=F', 'price>=050k|price>=100k')")
 _measured("class_of", "W6", lambda b, s: A.class_of(mine_frequent(b, s), 1), "SELECT array_to_string(s, '|') AS itemset, s[1] AS class FROM family")
 _measured("expand_class", "W6", lambda b, s: expand_class(b, s, ["price>=050k"]), "SELECT item, count(*) AS support, count(*) >= (SELECT m FROM need) AS frequent FROM long WHERE item > 'price>=050k' AND tid IN (SELECT tid FROM long WHERE item = 'price>=050k') GROUP BY item")
-RULES = "SELECT array_to_string(x.s, '|') AS antecedent, array_to_string(list_filter(f.s, lambda i: NOT list_contains(x.s, i)), '|') AS consequent, f.c::BIGINT AS support, f.c / x.c AS confidence FROM family f JOIN family x ON len(x.s) < len(f.s) AND list_has_all(f.s, x.s) WHERE f.c / x.c > 0.8"
+RULES = "SELECT array_to_string(p.x, '|') AS antecedent, array_to_string(p.y, '|') AS consequent, p.c::BIGINT AS support, p.c / a.c AS confidence FROM parts p JOIN family a ON a.s = p.x WHERE p.c / a.c > 0.8"
 for _w in ("W1", "W6", "W15"):
-    _measured("rules", _w, lambda b, s: A.association_rules(mine_frequent(b, s), 0.8), RULES)
+    _add(f"rules_{_w}", lambda spark, d, w=_w: A.association_rules(mine_frequent(baskets(spark, d, w), EVERY[w][0]), 0.8), f"{levels_sql(_w, *EVERY[_w])}, {PARTS} {RULES}")
 _measured("to_horizontal", "W6", lambda b, s: (lambda e: E.to_horizontal(E.vertical(e)).selectExpr("tid", "size(items) AS n"))(E.encode(b, s)), "SELECT tid, count(*)::INT AS n FROM b GROUP BY tid")
 _measured("diff_root", "W6", lambda b, s: (lambda e: E.diff_root(e).groupBy("item").agg({"block": "count"}).join(e.decode(E.diff_root(e).selectExpr("array(item) AS ranks", "size(tids) AS support", "item"), "item").groupBy("item", "itemset").sum("support"), "item").selectExpr("itemset", "`sum(support)` AS diff_entries"))(E.encode(b, s)), "SELECT s[1] AS itemset, (p - c)::BIGINT AS diff_entries FROM f1")
 _add("totals_W14", lambda spark, d: M.totals(baskets(spark, d, "W14"), 3),

@@ -9,7 +9,7 @@ from vertimine.operators import relational as R
 from vertimine.operators.closed import mine_closed
 from vertimine.operators.frequent import mine_frequent
 from vertimine.operators.maximal import mine_maximal
-from vertimine.plans.oracles import FORM, levels_sql
+from vertimine.plans.oracles import FORM, PARTS, levels_sql
 from vertimine.plans.workloads import baskets, duckdb_sql
 
 Q: dict = {}
@@ -43,7 +43,7 @@ def top_by_length(spark, d):
     return R.top_by_length(mine_frequent(baskets(spark, d, "W6"), "0.3"), 3)
 
 
-@_add("rule_measures_W6", f"{W6}, n AS (SELECT count(DISTINCT tid) AS n FROM long) SELECT array_to_string(x.s, '|') AS antecedent, array_to_string(y.s, '|') AS consequent, f.c::BIGINT AS support, round(f.c / x.c * n / y.c, 6) AS lift, round(f.c / n - x.c / n * (y.c / n), 6) AS leverage FROM n, family f JOIN family x ON len(x.s) < len(f.s) AND list_has_all(f.s, x.s) JOIN family y ON y.s = list_filter(f.s, lambda i: NOT list_contains(x.s, i)) WHERE f.c / x.c > 0.8")
+@_add("rule_measures_W6", f"{W6}, {PARTS}, n AS (SELECT count(DISTINCT tid) AS n FROM long) SELECT array_to_string(p.x, '|') AS antecedent, array_to_string(p.y, '|') AS consequent, p.c::BIGINT AS support, round(p.c / a.c * n / b.c, 6) AS lift, round(p.c / n - a.c / n * (b.c / n), 6) AS leverage FROM n, parts p JOIN family a ON a.s = p.x JOIN family b ON b.s = p.y WHERE p.c / a.c > 0.8")
 def rule_measures(spark, d):
     b = baskets(spark, d, "W6")
     f = mine_frequent(b, "0.3").persist()
@@ -110,6 +110,26 @@ def sql_surface(spark, d):
     return spark.sql("SELECT s.subset, count(*) AS holders FROM maximal m, LATERAL itemset_subsets(m.itemset, 2) s JOIN frequent f ON f.itemset = s.subset GROUP BY s.subset")
 
 
+BANDS = [(k, 25_000.0 * k, 25_000.0 * k + 60_000.0) for k in range(20)]
+
+
+@_add("price_bands", f"SELECT band, count(*) AS orders, sum(o_orderkey)::BIGINT AS keys FROM orders JOIN (VALUES {', '.join(map(str, BANDS))}) v(band, low, high) ON o_totalprice >= low AND o_totalprice < high GROUP BY band")
+def price_bands(spark, d):
+    """Overlapping price ranges as a range join."""
+    bands = spark.createDataFrame(BANDS, "band int, low double, high double")
+    return R.within(_read(spark, d, "orders").select("o_orderkey", "o_totalprice"), bands, "o_totalprice", "low", "high", 50_000.0).groupBy("band").agg(F.count("*").alias("orders"), F.sum("o_orderkey").alias("keys"))
+
+
+for _w in ("W1", "W6", "W9"):
+    @_add(f"planning_estimates_{_w}", "SELECT true AS records, true AS items, true AS median_support, true AS heaviest")
+    def planning_estimates(spark, d, w=_w):
+        """Whether each estimate is within a tenth of the exact figure."""
+        b = baskets(spark, d, w)
+        exact = b.groupBy("item").agg(F.count("*").alias("s")).agg(F.count("*").alias("i"), F.percentile_approx("s", 0.5, 1_000_000).alias("m"), F.max("s").alias("h")).join(b.agg(F.count_distinct("tid").alias("r")))
+        near = lambda x, y: F.abs(F.col(x) - F.col(y)) <= F.greatest(F.lit(1), F.col(y) * 0.1)
+        return R.planning_estimates(b).join(exact).select(*[near(x, y).alias(x) for x, y in (("records", "r"), ("items", "i"), ("median_support", "m"), ("heaviest", "h"))])
+
+
 def queries() -> dict:
     return {k: make for k, (make, _) in Q.items()}
 
