@@ -51,7 +51,7 @@ from pyspark.sql import functions as F
 from vertimine.llm.graph import components
 from vertimine.llm.textkit import U, Words, drop, group_starts, mix, ship, slices, whole_groups, windows, written
 
-FLUSH_ROWS = 3_000_000
+FLUSH_ROWS = 2_000_000
 
 
 def shingle_sets(words: Words, n: int) -> tuple[np.ndarray, np.ndarray]:

@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 U = np.uint64
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2 << 20
 BLOCK = 1 << 15
 
 LOWER = np.arange(256, dtype=np.uint8)
