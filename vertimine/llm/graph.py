@@ -12,7 +12,8 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """(node, component) for every node of ``edges`` (a, b: long); a component is named by its smallest node.
 
     Each round links all larger neighbours of a node to its smallest one, then all
-    smaller ones, so paths halve while the number of edges never grows. Minima are
+    smaller ones, so paths halve while the number of edges never grows. The pass that finds
+    the minima also tells if only stars are left; edges that come as stars need no round. Minima are
     combined before the shuffle; the join that brings a node's minimum back to its edges
     reads two plain exchanges (the minima are a written table by then), so that adaptive
     execution can split a hub. Null ends are dropped; loops count as a node."""
@@ -21,17 +22,19 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     nodes = now
     for _ in range(most_rounds):
         both = now.select(F.col("hi").alias("u"), F.col("lo").alias("v")).unionAll(now.where("hi != lo").select(F.col("lo").alias("u"), F.col("hi").alias("v")))
-        low = written(spark, both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), "edges")
-        large = both.where("v > u").join(low, "u").select(F.col("v").alias("hi"), F.col("m").alias("lo")).where("hi != lo").distinct()
+        u, v = F.col("u"), F.col("v")
+        low = written(spark, both.groupBy("u").agg(F.least(F.min("v"), u).alias("m"), F.count_if(v < u).alias("up"), F.count_if(v > u).alias("down")), "edges")
+        state = low.agg(F.coalesce(F.max("up"), F.lit(0)).alias("parents"), F.count_if((F.col("up") > 0) & (F.col("down") > 0)).alias("inner")).first()
+        if state.parents <= 1 and not state.inner:  # only stars are left
+            drop(low)
+            break
+        large = both.where("v > u").join(low.select("u", "m"), "u").select(v.alias("hi"), F.col("m").alias("lo"))
         low2 = written(spark, large.groupBy("hi").agg(F.min("lo").alias("m")), "edges")
         small = large.join(low2, "hi")
         before, now = now, written(spark, small.where("lo != m").select(F.col("lo").alias("hi"), F.col("m").alias("lo")).unionAll(low2.select("hi", F.col("m").alias("lo"))).where("hi != lo").distinct(), "edges")
         drop(low, low2, *(() if before is nodes else (before,)))
-        ends = now.select(F.col("hi").alias("node"), F.lit(1).alias("h"), F.lit(0).alias("l")).unionAll(now.select("lo", F.lit(0), F.lit(1))).groupBy("node").agg(F.sum("h").alias("h"), F.sum("l").alias("l"))
-        state = ends.agg(F.coalesce(F.max("h"), F.lit(0)).alias("parents"), F.count_if((F.col("h") > 0) & (F.col("l") > 0)).alias("inner")).first()
-        if state.parents <= 1 and not state.inner:  # only stars are left
-            break
     else:
         raise RuntimeError(f"components are not settled after {most_rounds} rounds")
     roots = nodes.select(F.col("hi").alias("node")).unionAll(nodes.select(F.col("lo").alias("node"))).distinct()
+    now = now.where("hi != lo")
     return roots.join(now, roots.node == now.hi, "left").select("node", F.coalesce("lo", "node").alias("component"))

@@ -437,12 +437,13 @@ def _meet(rows: DataFrame, keys: list[str], block_rows: int, compare) -> DataFra
     everywhere = F.when(leads, F.sequence(F.lit(0).cast("long"), F.col("n_chunks") - 1)).otherwise(F.array("chunk"))
     names = rows.columns
     first = written(spark, compare(held.select(*names, F.explode(everywhere).alias("pair"), own)), "links")
-    joined = components(first).select(F.col("node").alias("doc"), "component")
+    joined = written(spark, components(first).select(F.col("node").alias("doc"), "component"), "labels")
+    stars = joined.select(F.col("doc").alias("a"), F.col("component").alias("b"))  # joins what first joins, and needs no more rounds
     large = held.where("n_chunks > 1").join(joined, "doc", "left").withColumn("label", F.coalesce("component", "doc")).select(*names, "n_chunks", "chunk", "label")
     of = large.groupBy(*keys, "label").agg(F.count("*").alias("n")).groupBy(*keys).agg(F.max_by("label", "n").alias("main"), F.sum("n").alias("all"), F.max("n").alias("n"))
     left = written(spark, of.where("n < all").select(*keys, "main", F.ceil((F.col("all") - F.col("n")) / F.lit(block_rows)).alias("n_rest")), "clusters")
     if left.isEmpty():
-        return first
+        return stars
     # pair r * (n_chunks + n_rest) + c: chunk r of what is outside the largest cluster meets chunk c of that cluster, or chunk c - n_chunks of its own kind
     apart = large.join(left, keys).withColumn("rest", F.col("label") != F.col("main")).withColumn("r", F.pmod(F.xxhash64("doc"), F.col("n_rest")))
     width = F.col("n_chunks") + F.col("n_rest")
@@ -450,7 +451,7 @@ def _meet(rows: DataFrame, keys: list[str], block_rows: int, compare) -> DataFra
     beside = F.transform(F.sequence(F.lit(0).cast("long"), F.col("n_chunks") - 1), lambda c: F.col("r") * width + c)
     among = F.transform(F.sequence(F.lit(0).cast("long"), F.col("n_rest") - 1), lambda q: F.least(q, F.col("r")) * width + F.col("n_chunks") + F.greatest(q, F.col("r")))
     dealt = apart.select(*names, F.explode(F.when(F.col("rest"), F.concat(beside, among)).otherwise(in_main)).alias("pair"), "label")
-    return first.unionByName(compare(dealt))
+    return stars.unionByName(compare(dealt))
 
 
 def _take_apart(reps: DataFrame, profile: DataFrame, similarity: str, block_rows: int) -> DataFrame:
