@@ -176,8 +176,22 @@ def _emit(n: int, similarity: str):
     return run
 
 
+def spanning_stars(pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(node, smallest node of its component) of all other nodes that the rows of ``pairs`` name."""
+    nodes, at = np.unique(pairs, return_inverse=True)
+    x, y = at.reshape(-1, 2).T
+    root = np.arange(len(nodes))
+    while (root[x] != root[y]).any():
+        p, q = root[x], root[y]
+        np.minimum.at(root, np.maximum(p, q), np.minimum(p, q))
+        while (root != root[root]).any():
+            root = root[root]
+    other = root != np.arange(len(nodes))
+    return nodes[other], nodes[root[other]]
+
+
 def _stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Edges from the smallest id under a key to the others, and those that map tasks had found."""
+    """Edges from the smallest id under a key to the others, and those that map tasks had found, as stars that join as much in each flush."""
     for got in whole_groups(batches, ["k"]):
         first = group_starts(got, ["k"])
         lead = np.repeat(got["a"][first], np.diff([*first, len(got["k"])]))
@@ -185,8 +199,8 @@ def _stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         star = ~ready & (got["a"] != lead)
         pairs = np.stack([np.concatenate([got["a"][ready], lead[star]]), np.concatenate([got["b"][ready], got["b"][star]])], axis=1)
         if len(pairs):
-            pairs = np.unique(pairs, axis=0)
-            yield pa.record_batch({"a": pairs[:, 0].copy(), "b": pairs[:, 1].copy()})
+            b, a = spanning_stars(pairs)
+            yield pa.record_batch({"a": a, "b": b})
 
 
 class Trie:
@@ -342,7 +356,7 @@ def _verify(similarity: str):
 
 def candidate_edges(docs: DataFrame, n: int, similarity: str) -> DataFrame:
     rows = docs.where("doc_id is not null").select("doc_id", "text").mapInArrow(_emit(n, similarity), "k long, a long, b long")
-    return rows.repartition("k").sortWithinPartitions("k", "a").mapInArrow(_stars, "a long, b long").distinct()
+    return rows.repartition("k").sortWithinPartitions("k", "a").mapInArrow(_stars, "a long, b long")
 
 
 def _profile(n: int):
