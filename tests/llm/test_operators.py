@@ -9,7 +9,7 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from vertimine.llm import chat, decontaminate, jaccard_join, lm_score, media, quality, sentencepiece, substring_dedup, textkit, token_counts, url_filter
+from vertimine.llm import chat, decontaminate, graph, jaccard_join, lm_score, media, quality, sentencepiece, substring_dedup, textkit, token_counts, url_filter
 
 W = [f"w{i}" for i in range(400)]
 PASSAGE = " ".join(W[:60])
@@ -126,6 +126,24 @@ def test_groups_of_any_size_meet(spark):
         assert all(got.get(1000 * g + x, 1000 * g + x) == 1000 * g + r for g in (1, 2) for x, r in want.items())
 
 
+@pytest.mark.parametrize("share", [1 << 20, 7])
+def test_components_from_forests(spark, monkeypatch, share):
+    """Edges in one share or dealt to many: the same components, with loops, repeated edges, null ends, a path, a hub and no edges at all."""
+    monkeypatch.setattr(graph, "FOREST_EDGES", share)
+    rng = np.random.default_rng(5)
+    edges = [(int(a), int(b)) for a, b in rng.integers(0, 90, (60, 2))] + [(k, k + 1) for k in range(200, 230)] + [(300, k) for k in range(290, 320)] + [(500, 500), (7, None), (None, 600), (None, None)]
+    edges += edges[:20] + [(b, a) for a, b in edges[20:30]]
+    root = {x: x for e in edges if None not in e for x in e}
+    for _ in root:
+        for a, b in edges:
+            if a in root and b in root and root[a] != root[b]:
+                low, high = sorted((root[a], root[b]))
+                root = {x: low if r == high else r for x, r in root.items()}
+    rows = [(r.node, r.component) for r in graph.components(spark.createDataFrame(edges, "a long, b long")).collect()]
+    assert sorted(rows) == sorted(root.items())
+    assert graph.components(spark.createDataFrame([], "a long, b long")).collect() == []
+
+
 def test_copies_are_linear(spark, monkeypatch):
     text, near = " ".join(W[:80]), " ".join([*W[:79], "end"])
     frame = spark.range(20_000).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 7 == 0, near).otherwise(text).alias("text"))

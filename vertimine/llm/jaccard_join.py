@@ -48,7 +48,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.graph import components
+from vertimine.llm.graph import components, spanning_stars
 from vertimine.llm.textkit import U, Words, drop, group_starts, mix, ship, slices, whole_groups, windows, written
 
 FLUSH_ROWS = 2_000_000
@@ -176,20 +176,6 @@ def _emit(n: int, similarity: str):
     return run
 
 
-def spanning_stars(pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(node, smallest node of its component) of all other nodes that the rows of ``pairs`` name."""
-    nodes, at = np.unique(pairs, return_inverse=True)
-    x, y = at.reshape(-1, 2).T
-    root = np.arange(len(nodes))
-    while (root[x] != root[y]).any():
-        p, q = root[x], root[y]
-        np.minimum.at(root, np.maximum(p, q), np.minimum(p, q))
-        while (root != root[root]).any():
-            root = root[root]
-    other = root != np.arange(len(nodes))
-    return nodes[other], nodes[root[other]]
-
-
 def _stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Edges from the smallest id under a key to the others, and those that map tasks had found, as stars that join as much in each flush."""
     for got in whole_groups(batches, ["k"]):
@@ -200,7 +186,7 @@ def _stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pairs = np.stack([np.concatenate([got["a"][ready], lead[star]]), np.concatenate([got["b"][ready], got["b"][star]])], axis=1)
         if len(pairs):
             b, a = spanning_stars(pairs)
-            yield pa.record_batch({"a": a, "b": b})
+            yield pa.record_batch({"a": a[a != b], "b": b[a != b]})
 
 
 class Trie:
