@@ -1,11 +1,40 @@
 """What a result may cost: whole plans and tasks, not only rows."""
 
+from vertimine.operators import encode as E
+from vertimine.operators.closed import mine_closed
+from vertimine.operators.frequent import class_baskets, mine_frequent
+from vertimine.operators.maximal import mine_maximal
 from vertimine.plans.workloads import baskets
 
 SMALL = "/root/testdata/sf0.001"
 
 
+def table(spark, held):
+    return spark.createDataFrame([(t, i) for t, items in held.items() for i in items], "tid long, item string")
+
+
+def rows(df):
+    return {r.itemset: r.support for r in df.collect()}
+
+
 def test_common_items_are_asked_once(spark):
     """As a subquery they were planned and broadcast again in each of 13 branches."""
     plan = baskets(spark, SMALL, "W7")._jdf.queryExecution().optimizedPlan().toString()
     assert "Anti" not in plan
+
+
+def test_equal_baskets_are_one_group(spark):
+    long = table(spark, {t: ("abc", "ab", "bd")[t % 3] for t in range(3000)})
+    e = E.encode(long, 1000)
+    assert E.baskets(e).count() == 3 and class_baskets(e, every=True).count() <= 9
+    assert rows(mine_frequent(long, 1000, "tids", physical="levels")) == rows(mine_frequent(long, 1000)) == {"a": 2000, "b": 3000, "c": 1000, "d": 1000, "a|b": 2000, "a|c": 1000, "b|c": 1000, "b|d": 1000, "a|b|c": 1000}
+    assert rows(mine_closed(long, 1000)) == {"b": 3000, "a|b": 2000, "a|b|c": 1000, "b|d": 1000}
+
+
+def test_items_without_partners_have_no_task(spark, monkeypatch):
+    monkeypatch.setattr(E, "LITERAL_ITEMS", 2)
+    held = {t: [f"x{t // 3}"] for t in range(60)} | {100 + t: "ab" for t in range(3)}
+    long = table(spark, held)
+    assert class_baskets(E.encode(long, 3), every=True).select("a").distinct().count() == 2
+    want = {f"x{k}": 3 for k in range(20)} | {"a|b": 3}
+    assert rows(mine_closed(long, 3)) == rows(mine_maximal(long, 3)) == want
