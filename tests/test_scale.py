@@ -1,6 +1,8 @@
 """What a result may cost: whole plans and tasks, not only rows."""
 
+from vertimine.operators import baselines as B
 from vertimine.operators import encode as E
+from vertimine.operators import families as A
 from vertimine.operators.closed import mine_closed
 from vertimine.operators.frequent import class_baskets, mine_frequent
 from vertimine.operators.maximal import mine_maximal
@@ -38,3 +40,18 @@ def test_items_without_partners_have_no_task(spark, monkeypatch):
     assert class_baskets(E.encode(long, 3), every=True).select("a").distinct().count() == 2
     want = {f"x{k}": 3 for k in range(20)} | {"a|b": 3}
     assert rows(mine_closed(long, 3)) == rows(mine_maximal(long, 3)) == want
+
+
+def test_baselines_count_equal_baskets_once(spark, monkeypatch):
+    def refuse(*_):
+        raise AssertionError("every transaction would meet every candidate")
+
+    long = table(spark, {t: ("abc", "ab", "bd")[t % 3] for t in range(60)})
+    want = {"a": 40, "b": 60, "c": 20, "d": 20, "a|b": 40, "a|c": 20, "b|c": 20, "b|d": 20, "a|b|c": 20}
+    monkeypatch.setattr(B, "horizontal", refuse)
+    assert rows(B.levelwise_frequent(long, 20)) == want
+    assert rows(B.levelwise_closed(long, 20)) == {"b": 60, "a|b": 40, "a|b|c": 20, "b|d": 20}
+    monkeypatch.setattr(B, "CHUNK", 2)  # several rows of candidates for a bucket
+    assert rows(B.bitvector_frequent(long, 20, codec="rungroup")) == want
+    asked = spark.createDataFrame([(k,) for k in (*want, "a|d", "a|b|d", "x")], "itemset string")
+    assert rows(A.support_of(long, asked)) == want | {"a|d": 0, "a|b|d": 0, "x": 0}
