@@ -55,3 +55,12 @@ def test_baselines_count_equal_baskets_once(spark, monkeypatch):
     assert rows(B.bitvector_frequent(long, 20, codec="rungroup")) == want
     asked = spark.createDataFrame([(k,) for k in (*want, "a|d", "a|b|d", "x")], "itemset string")
     assert rows(A.support_of(long, asked)) == want | {"a|d": 0, "a|b|d": 0, "x": 0}
+
+
+def test_running_workload_reads_a_table(spark):
+    from __spark_entry__ import queries
+
+    for name in ("db_size_W14", "codec_bounds"):
+        files = queries()[name](spark, SMALL).count() and baskets(spark, SMALL, "W1" if name == "codec_bounds" else "W14").inputFiles()
+        assert any(("lineitem" if name == "codec_bounds" else "customer") in f for f in files)
+    assert {r.item for r in queries()["codec_bounds"](spark, SMALL).collect()} == {r.item for r in baskets(spark, SMALL, "W1").select("item").distinct().collect()}
