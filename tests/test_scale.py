@@ -64,3 +64,15 @@ def test_running_workload_reads_a_table(spark):
         files = queries()[name](spark, SMALL).count() and baskets(spark, SMALL, "W1" if name == "codec_bounds" else "W14").inputFiles()
         assert any(("lineitem" if name == "codec_bounds" else "customer") in f for f in files)
     assert {r.item for r in queries()["codec_bounds"](spark, SMALL).collect()} == {r.item for r in baskets(spark, SMALL, "W1").select("item").distinct().collect()}
+
+
+def test_expansion_mines_once(spark):
+    made = spark.sparkContext.accumulator(0)
+
+    def count(pdf):
+        made.add(1)
+        return pdf
+
+    kind = "itemset string, k int, support long"
+    result = spark.createDataFrame([("a|b|c", 3, 2)], kind).groupBy("k").applyInPandas(count, kind)
+    assert rows(A.expand_closed(result)) == {k: 2 for k in ("a", "b", "c", "a|b", "a|c", "b|c", "a|b|c")} and made.value == 1
