@@ -76,3 +76,24 @@ def test_ranges(spark):
     ranges = spark.createDataFrame([("a", 0.0, 10.0), ("b", 9.5, 9.5), ("c", -3.2, 25.0), ("d", None, 4.0), ("e", 5.0, 1.0)], "name string, low double, high double")
     got = {(r.name, r.id) for r in R.within(points, ranges, "x", "low", "high", 4.0).collect()}
     assert got == {(n, i) for n, lo, hi in (("a", 0.0, 10.0), ("c", -3.2, 25.0)) for i in range(-20, 60) if lo <= i / 2 < hi}
+
+
+def test_grid_is_encoded_once(spark):
+    """Baskets, pairs and items of each share are those of a run of its own; rows with nulls and repeated rows count as before, and no row is cached."""
+    from pyspark.sql import functions as F
+
+    from vertimine.operators.encode import baskets as different
+    from vertimine.operators.encode import encode, encode_grid, frequent_pairs
+
+    rows = [(t, f"i{k}") for t in range(60) for k in range(9) if t % (k + 1) == 0 or (t * 7 + k) % 5 == 0]
+    long = spark.createDataFrame(rows + rows[:20] + [(None, "i1"), (3, None), (99, "only")], "tid long, item string")
+    grid = ("0.5", 15, "0.2", 1)
+    for share, e in zip(grid, encode_grid(long, grid), strict=True):
+        own = encode(long, share)
+        assert (e.n, e.need, e.items, e.supports) == (own.n, own.need, own.items, own.supports)
+        assert sorted(map(tuple, different(e).select("items", "n", "h1", "h2").collect())) == sorted(map(tuple, different(own).select("items", "n", "h1", "h2").collect()))
+        assert sorted(map(tuple, frequent_pairs(e).select("a", "b", "support").collect())) == sorted(map(tuple, frequent_pairs(own).select("a", "b", "support").collect()))
+    spark.catalog.clearCache()
+    assert not encode_grid(long.where(F.lit(False)), ("0.5",))[0].items
+    found = encode_grid(long, grid)
+    assert not any(e.long.storageLevel.useMemory for e in found)

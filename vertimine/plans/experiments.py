@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from vertimine.operators import baselines as B
 from vertimine.operators import metrics as M
 from vertimine.operators.closed import mine_closed
-from vertimine.operators.encode import encode, to_abs
+from vertimine.operators.encode import encode, encode_grid, to_abs
 from vertimine.operators.families import shorter
 from vertimine.operators.frequent import mine_frequent, run_frequent
 from vertimine.operators.maximal import mine_maximal
@@ -71,10 +71,10 @@ def family_growth(long: DataFrame, grid) -> DataFrame:
 
 
 def work_by_share(long: DataFrame, grid) -> DataFrame:
-    """share, miner, layout, intersections, entries_touched: what diff lists save on dense baskets and cost on sparse ones."""
+    """share, miner, layout, intersections, entries_touched: what diff lists save on dense baskets and cost on sparse ones. The rows are read once for all shares."""
     out = None
-    for s in grid:
-        r = M.counters(long, s).withColumn("share", F.lit(s))
+    for s, e in zip(grid, encode_grid(long, grid)):
+        r = M.counters_of(e).withColumn("share", F.lit(s))
         out = r if out is None else out.unionByName(r)
     return out
 
