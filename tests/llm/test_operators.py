@@ -564,3 +564,39 @@ def test_pipeline(spark):
         w = words(r.text)
         bench |= {tuple(w[p:p + 10]) for p in range(len(w) - 9)}
     assert got == {i: t for i, t in kept.items() if not any(tuple(words(t)[p:p + 10]) in bench for p in range(len(words(t)) - 9))}
+
+
+def test_lm_words_in_bulk(monkeypatch):
+    """Counts and codes of a slice equal those of one text after the other; no text is split into Python words, which took half a microsecond each."""
+    rare = [f"r{i % 7}" for i in range(40)]
+    texts = [None, "", " \t\x0b a  B\x1cb a zzz", " x", "Ünï ÜÄ q r ", "q" * 10 + " \r\n", " ".join(rare), "a b a"]
+    ids = [1, None, 3, 4, 5, 6, 7, 7]
+    batch = pa.record_batch({"doc_id": pa.array(ids, pa.int64()), "text": pa.array(texts, pa.string())})
+    split = [(t or "").encode().lower().split() for t in texts]
+    want = Counter(w for s in split for w in s) + Counter({b" end": len(texts)})
+    for held in (1, lm_score.HELD):
+        monkeypatch.setattr(lm_score, "HELD", held)
+        got: Counter = Counter()
+        for part in lm_score._count(iter([batch, batch.slice(2, 0)])):
+            for w, c in zip(part.column("word").to_pylist(), part.column("c").to_pylist()):
+                got[w] += c
+        assert got == want
+    voc = lm_score.Vocabulary([(b" end", len(texts)), (b"a", 4), (b"b", 2), (b"x", 1)], sum(want.values()), len(want), 3)
+
+    class Shared:
+        value = voc
+
+    [out] = lm_score._encode(Shared)(iter([batch]))
+    out.validate(full=True)
+    for words, code, at, own, known, base in zip(split, *(out.column(c).to_pylist() for c in ("ids", "rare_at", "rare", "n_known", "base"))):
+        code, at = np.frombuffer(code, voc.kind), np.frombuffer(at, np.int32)
+        assert len(code) == len(words) + 1 and code[-1] == 0 and len(set(own)) == len(own)
+        missing = [w for w in words if w not in voc.index]
+        assert [own[i] for i in at] == missing and (code == lm_score.RARE).sum() == len(missing)
+        assert [int(c) for c in code[:-1] if c != lm_score.RARE] == [int(voc.ids[voc.index[w]]) for w in words if w in voc.index]
+        assert known == len(words) - len(missing) + 1
+        assert abs(base - sum(np.log10({b"a": 4, b"b": 2, b"x": 1}[w] + 0.1) for w in words if w in voc.index) - np.log10(len(texts) + 0.1)) < 1e-9
+    r = np.random.default_rng(1)
+    model = lm_score.Gru(9, 5, 2)
+    h, x = r.normal(size=(6, lm_score.HIDDEN)).astype("f4"), r.integers(0, 9, 6)
+    assert np.allclose(model.stepper()(h, x), model.step(h, x), atol=1e-6)

@@ -41,15 +41,18 @@ from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import at_most, drop, ship, slices, written
+from vertimine.llm.textkit import NON_BLANK, Words, at_most, drop, ship, slices, written
 
 HEAD, GROWTH, CLASS_SIZE, HIDDEN = 1023, 0.4, 32, 16
 BANDS = 48
 RARE = (1 << 16) - 1  # in place of an id: a word to be joined with its count
 KNOWN = 150_000
+HELD = 1_000_000  # counts of words that a counting task holds
+FOUND = {"word": pa.array([], pa.binary()), "c": pa.array([], pa.int64())}
 SHARD_TOKENS, ROUNDS, FAN = 1_000_000, 1, 32
 LANES, WINDOW, TRAIN_LANES, TRAIN_WINDOW, TRAIN_STEPS = 384, 48, 256, 20, 300
 END = " end"  # no word holds a blank
@@ -57,34 +60,41 @@ f32 = np.float32
 LOG10 = math.log(10)
 
 
-def tokens_of(text: str | None) -> list[bytes]:
-    return (text or "").encode().lower().split()
-
-
 def _is_held_out(column: str = "doc_id"):
     return F.coalesce(F.pmod(F.crc32(F.col(column).cast("string").cast("binary")), F.lit(10)) == 0, F.lit(False))
 
 
 # ---------------------------------------------------------------- counts
 
+def _words(column: pa.Array) -> tuple[Words, np.ndarray, pa.Array]:
+    """The tokens of a text column without ends: spans, each token's place in the array of different words, that array."""
+    words = Words(column, lower=True)
+    border = np.zeros(len(words) + 1, np.int32)
+    np.cumsum(words.end - words.start, out=border[1:])
+    bytes_ = pa.py_buffer(words.data[NON_BLANK[words.data]])
+    found = pa.Array.from_buffers(pa.binary(), len(words), [None, pa.py_buffer(border), bytes_]).dictionary_encode()
+    return words, found.indices.to_numpy(), found.dictionary
+
+
 def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    total: Counter = Counter()
+    held: list[pa.Table] = []
     ends = 0
 
-    def out(c):
-        return pa.record_batch({"word": pa.array(list(c), pa.binary()), "c": pa.array(list(c.values()), pa.int64())})
+    def united():
+        return pa.concat_tables(held).group_by("word").aggregate([("c", "sum")]).rename_columns(["word", "c"]) if held else pa.table(FOUND)
 
     for batch in batches:
         for part in slices(batch):
-            for text in part.column("text").to_pylist():
-                total.update(tokens_of(text))
-                ends += 1
-            if len(total) > 500_000:
-                yield out(total)
-                total.clear()
+            _, place, distinct = _words(part.column("text"))
+            held.append(pa.table({"word": distinct, "c": np.bincount(place, minlength=len(distinct))}))
+            ends += part.num_rows
+            if sum(map(len, held)) > HELD:
+                held = [united()]
+                if len(held[0]) > HELD // 2:
+                    yield from held.pop().to_batches()
     if ends:
-        total[END.encode()] += ends
-    yield out(total)
+        held.append(pa.table({"word": pa.array([END.encode()], pa.binary()), "c": pa.array([ends], pa.int64())}))
+    yield from united().to_batches()
 
 
 def word_counts(docs: DataFrame) -> DataFrame:
@@ -205,6 +215,30 @@ class Gru:
         n = np.tanh(g[:, 2 * k:] + r * hu[:, 2 * k:])
         return n + z * (h - n)
 
+    def stepper(self):
+        """``step`` for many calls: gates and candidate in arrays of their own; bias and halves are in the weights."""
+        k, half, one = HIDDEN, f32(0.5), f32(1)
+        rows = self.embed + self.bias
+        rows_g, rows_n = rows[:, :2 * k] * half, rows[:, 2 * k:].copy()
+        u_g, u_n = self.u[:, :2 * k] * half, self.u[:, 2 * k:] * half
+
+        def step(h: np.ndarray, x: np.ndarray) -> np.ndarray:
+            g = h @ u_g
+            g += rows_g.take(x, axis=0)
+            np.tanh(g, out=g)
+            g += one  # twice the gates
+            n = h @ u_n
+            n *= g[:, k:]
+            n += rows_n.take(x, axis=0)
+            np.tanh(n, out=n)
+            out = h - n
+            out *= g[:, :k]
+            out *= half
+            out += n
+            return out
+
+        return step
+
 
 def prior(vocabulary: Vocabulary, model: Gru) -> Gru:
     """Output biases at the corpus's class, band and word frequencies; unused outputs are shut."""
@@ -236,7 +270,7 @@ def _sums_of_exp(x: np.ndarray) -> tuple[np.ndarray, np.ndarray | None]:
 
 def _softmax(x: np.ndarray) -> np.ndarray:
     """In place."""
-    x /= _sums_of_exp(x)[0][:, None]
+    x *= (f32(1) / _sums_of_exp(x)[0])[:, None]
     return x
 
 
@@ -246,6 +280,11 @@ def _log_sums(x: np.ndarray) -> np.ndarray:
     return np.log(total) if moved is None else np.log(total) + moved
 
 
+def _sorted_order(x: np.ndarray) -> np.ndarray:
+    """Stable; numbers of two bytes are sorted by their digits."""
+    return np.argsort(x.astype(np.uint16) if x.max(initial=0) < 1 << 16 else x, kind="stable")
+
+
 def likelihood(model: Gru, states: np.ndarray, target: np.ndarray, n_head: int) -> np.ndarray:
     """log probability of class or band and, for head words, of the word in its class."""
     group = np.where(target < n_head, target // CLASS_SIZE, model.n_class + target - n_head)
@@ -255,7 +294,7 @@ def likelihood(model: Gru, states: np.ndarray, target: np.ndarray, n_head: int)
     logp -= _log_sums(logits)
     logp = logp.astype(np.float64)
     inner = np.flatnonzero(target < n_head)
-    order = inner[np.argsort(group[inner], kind="stable")]
+    order = inner[_sorted_order(group[inner])]
     cuts = np.searchsorted(group[order], np.arange(model.n_class + 1))
     own, x = states[order], np.empty((len(order), CLASS_SIZE), f32)
     for c, (p, q) in enumerate(zip(cuts, cuts[1:])):
@@ -294,26 +333,33 @@ def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0
         target, x, real = grid[at:at + TRAIN_WINDOW], source[at:at + TRAIN_WINDOW], live[at:at + TRAIN_WINDOW].ravel()
         span = len(x)
         keep = (x != end_id).astype(f32)[:, :, None]
-        a = model.embed[x]
-        a += model.bias
-        b, z_r, n, hu = np.empty((span, lanes, k), f32), np.empty((span, lanes, 2 * k), f32), np.empty((span, lanes, k), f32), np.empty((span, lanes, 3 * k), f32)
+        rows, half = model.embed + model.bias, f32(0.5)
+        in_g, in_n = (rows[:, :2 * k] * half).take(x, axis=0), rows[:, 2 * k:].take(x, axis=0)  # gates and candidate lie apart
+        u_g, u_n = model.u[:, :2 * k].copy(), model.u[:, 2 * k:].copy()
+        half_g = u_g * half
+        b, z_r, n, hu = np.empty((span, lanes, k), f32), np.empty((span, lanes, 2 * k), f32), np.empty((span, lanes, k), f32), np.empty((span, lanes, k), f32)
         states = np.empty((span, lanes, k), f32)
         for s in range(span):
             np.multiply(h, keep[s], out=b[s])  # a document's first token follows an end and an empty state
             for lane, state in carried.get(at + s, ()):
                 b[s, lane] = state
-            np.matmul(b[s], model.u, out=hu[s])
-            zr = np.add(a[s, :, :2 * k], hu[s, :, :2 * k], out=z_r[s])
-            zr *= f32(0.5)
+            zr = np.matmul(b[s], half_g, out=z_r[s])
+            zr += in_g[s]
             np.tanh(zr, out=zr)
-            zr *= f32(0.5)
-            zr += f32(0.5)
-            np.tanh(a[s, :, 2 * k:] + zr[:, k:] * hu[s, :, 2 * k:], out=n[s])
-            h = np.add(n[s], zr[:, :k] * (b[s] - n[s]), out=states[s])
+            zr *= half
+            zr += half
+            own = np.multiply(zr[:, k:], np.matmul(b[s], u_n, out=hu[s]), out=n[s])
+            own += in_n[s]
+            np.tanh(own, out=own)
+            h = np.subtract(b[s], own, out=states[s])
+            h *= zr[:, :k]
+            h += own
         y, flat = target.ravel(), states.reshape(-1, k)
         n_all = int(real.sum())
         group = np.where(y < n_head, y // CLASS_SIZE, model.n_class + y - n_head)
-        d = _softmax(flat @ model.out + model.out_bias)
+        d = flat @ model.out
+        d += model.out_bias
+        d = _softmax(d)
         d[np.arange(len(y)), group] -= 1
         if n_all < len(y):
             d[~real] = 0
@@ -322,7 +368,7 @@ def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0
         shadow.out[...], shadow.out_bias[...] = flat.T @ d, ones @ d
         ds = d @ model.out.T
         inner = np.flatnonzero((y < n_head) & real)
-        inner = inner[np.argsort(group[inner], kind="stable")]
+        inner = inner[_sorted_order(group[inner])]
         cuts = np.searchsorted(group[inner], np.arange(model.n_class + 1)).tolist()
         own, e = flat[inner], np.empty((len(inner), CLASS_SIZE), f32)
         used = [(c, p, q) for c, (p, q) in enumerate(zip(cuts, cuts[1:])) if q > p]
@@ -336,26 +382,33 @@ def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0
             np.matmul(e[p:q], model.word[c].T, out=back[p:q])
         ds[inner] += back
         ds = ds.reshape(span, lanes, k)
-        z, r = z_r[:, :, :k], z_r[:, :, k:]
-        to_n, to_z, to_r = (1 - z) * (1 - n * n), (b - n) * z * (1 - z), hu[:, :, 2 * k:] * r * (1 - r)
-        da, du = np.empty((span, lanes, 3 * k), f32), np.empty((span, lanes, 3 * k), f32)
-        carry, u = np.zeros((lanes, k), f32), model.u.T
+        z, r = z_r[:, :, :k].copy(), z_r[:, :, k:].copy()
+        to_n, to_z, to_r = (1 - z) * (1 - n * n), (b - n) * z * (1 - z), hu * r * (1 - r)
+        d_g, d_n, d_u = np.empty((span, lanes, 2 * k), f32), np.empty((span, lanes, k), f32), np.empty((span, lanes, k), f32)
+        carry, back_g, back_n = np.zeros((lanes, k), f32), u_g.T.copy(), u_n.T.copy()
         for s in range(span - 1, -1, -1):
-            dh = ds[s] + carry
-            dn = np.multiply(dh, to_n[s], out=da[s, :, 2 * k:])
-            np.multiply(dh, to_z[s], out=da[s, :, :k])
-            np.multiply(dn, to_r[s], out=da[s, :, k:2 * k])
-            du[s, :, :2 * k] = da[s, :, :2 * k]
-            np.multiply(dn, r[s], out=du[s, :, 2 * k:])
-            carry = dh * z[s] + du[s] @ u
+            dh = carry
+            dh += ds[s]
+            dn = np.multiply(dh, to_n[s], out=d_n[s])
+            np.multiply(dh, to_z[s], out=d_g[s, :, :k])
+            np.multiply(dn, to_r[s], out=d_g[s, :, k:])
+            np.multiply(dn, r[s], out=d_u[s])
+            carry = d_g[s] @ back_g
+            carry += d_u[s] @ back_n
+            dh *= z[s]
+            carry += dh
             carry *= keep[s]
             for lane, _ in carried.get(at + s, ()):
                 carry[lane] = 0
-        da, places = da.reshape(-1, 3 * k), x.ravel()
-        order = np.argsort(places, kind="stable")
+        d_g, d_n, d_u, places = d_g.reshape(-1, 2 * k), d_n.reshape(-1, k), d_u.reshape(-1, k), x.ravel()
+        order = _sorted_order(places)
         first = np.flatnonzero(np.diff(places[order], prepend=-1))
-        shadow.embed[places[order[first]]] = np.add.reduceat(da[order], first, axis=0)
-        shadow.bias[...], shadow.u[...] = ones @ da, b.reshape(-1, k).T @ du.reshape(-1, 3 * k)
+        met = places[order[first]]
+        for part, to in ((d_g, slice(0, 2 * k)), (d_n, slice(2 * k, None))):
+            shadow.embed[met, to] = np.add.reduceat(part.take(order, axis=0), first, axis=0)
+            shadow.bias[to] = ones @ part
+        b_rows = b.reshape(-1, k).T
+        shadow.u[:, :2 * k], shadow.u[:, 2 * k:] = b_rows @ d_g, b_rows @ d_u
         gradient /= f32(n_all or 1)
         m += np.multiply(np.subtract(gradient, m, out=change), f32(0.1), out=change)
         v += np.multiply(np.subtract(np.multiply(gradient, gradient, out=change), v, out=change), f32(0.005), out=change)
@@ -369,26 +422,36 @@ def train(model: Gru, ids: np.ndarray, end_id: int, n_head: int, rate: float = 0
 
 # ---------------------------------------------------------------- token ids
 
+def _binary(values: np.ndarray, border: np.ndarray) -> pa.Array:
+    """The bytes of the values between borders."""
+    return pa.Array.from_buffers(pa.binary(), len(border) - 1, [None, pa.py_buffer((border * values.itemsize).astype(np.int32)), pa.py_buffer(values)])
+
+
 def _encode(vocabulary):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         voc = vocabulary.value
+        listed = pa.array(list(voc.index), pa.binary())  # in the order of their places
         for batch in batches:
             for part in slices(batch):
-                key, ids, rare_at, rare, n_known, base, inner = out = [[] for _ in range(7)]
-                for doc, text in zip(part.column("doc_id").to_pylist(), part.column("text").to_pylist()):
-                    words = tokens_of(text)
-                    at = voc.places(words)
-                    seen, missing = at[at >= 0], np.flatnonzero(at < 0).tolist()
-                    index: dict[bytes, int] = {}
-                    rare_at.append(np.array([index.setdefault(words[i], len(index)) for i in missing], np.int32).tobytes())
-                    rare.append(list(index))
-                    ids.append(np.append(np.where(at < 0, RARE, voc.ids[at]), 0).astype(voc.kind).tobytes())
-                    key.append(hashlib.blake2b(f"{doc} {text or ''}".encode(), digest_size=16).digest())
-                    n_known.append(len(seen) + (voc.ends > 0))
-                    base.append(float(voc.log_count[seen].sum()) + math.log10(voc.ends + 0.1))
-                    inner.append(float(voc.inner[seen].sum()))
-                kinds = (pa.binary(), pa.binary(), pa.binary(), pa.list_(pa.binary()), pa.int64(), pa.float64(), pa.float64())
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), *(pa.array(c, t) for c, t in zip(out, kinds))], ["doc_id", "document", "ids", "rare_at", "rare", "n_known", "base", "inner"])
+                words, place, distinct = _words(part.column("text"))
+                at = pc.fill_null(pc.index_in(distinct, value_set=listed), -1).to_numpy()
+                known = at >= 0  # of each different word, as what follows
+                code, log_count, share = np.where(known, voc.ids[at], RARE).astype(voc.kind), np.where(known, voc.log_count[at], 0.0), np.where(known, voc.inner[at], 0.0)
+                row, rows, missing = words.row_of_word(), words.rows, np.flatnonzero(~known[place])
+                ids = np.insert(code[place], words.first[1:], 0)
+                # each rare word of a document once, and for each of its rare tokens the place of its word
+                each, which = np.unique(row[missing] * len(distinct) + place[missing], return_inverse=True)
+                own = np.searchsorted(each, np.arange(rows + 1) * len(distinct))
+                rare = pa.ListArray.from_arrays(pa.array(own, pa.int32()), distinct.take(pa.array(each % max(1, len(distinct)))))
+                n_rare = np.bincount(row[missing], minlength=rows)
+                rare_at = (which - own[row[missing]]).astype(np.int32)
+                key = [hashlib.blake2b(f"{doc} ".encode() + words.raw[a:b].tobytes(), digest_size=16).digest() for doc, a, b in zip(part.column("doc_id").to_pylist(), words.byte_offsets, words.byte_offsets[1:])]
+                base, inner = (np.bincount(row, weights=of[place], minlength=rows).astype(np.float64) for of in (log_count, share))
+                columns = {
+                    "doc_id": part.column("doc_id"), "document": pa.array(key, pa.binary()), "ids": _binary(ids, words.first + np.arange(rows + 1)), "rare_at": _binary(rare_at, np.append(0, np.cumsum(n_rare))), "rare": rare,
+                    "n_known": words.count - n_rare + int(voc.ends > 0), "base": base + math.log10(voc.ends + 0.1), "inner": inner,
+                }
+                yield pa.record_batch(columns)
 
     return run
 
@@ -592,15 +655,15 @@ def score_lanes(model: Gru, documents: list[np.ndarray], end_id: int, n_head: in
         heapq.heappush(load, (n + len(documents[i]), k))
     queue.sort(key=lambda q: -sum(len(documents[i]) for i in q))
     streams = [np.concatenate([documents[i] for i in q]) for q in queue]
-    owners = [np.repeat(np.array(q), [len(documents[i]) for i in q]) for q in queue]
+    owners = [np.repeat(np.array(q, np.int32), [len(documents[i]) for i in q]) for q in queue]
     lengths = np.array([len(s) for s in streams])
     out = np.zeros(len(documents))
-    h = np.zeros((lanes, HIDDEN), f32)
+    h, step = np.zeros((lanes, HIDDEN), f32), model.stepper()
     x = np.full(lanes, end_id)
     for at in range(0, int(lengths.max(initial=0)), WINDOW):
         span = min(WINDOW, int(lengths[0]) - at)
         live = (lengths[None, :] > at + np.arange(span)[:, None])
-        grid, owner = np.full((span, lanes), end_id), np.zeros((span, lanes), np.int64)
+        grid, owner = np.full((span, lanes), end_id, np.int32), np.zeros((span, lanes), np.int32)
         for k in range(int(live[0].sum())):
             piece = streams[k][at:at + span]
             grid[:len(piece), k] = piece
@@ -609,7 +672,8 @@ def score_lanes(model: Gru, documents: list[np.ndarray], end_id: int, n_head: in
         done = 0
         for t, n in enumerate(live.sum(axis=1).tolist()):
             h, x = h[:n], x[:n]
-            h = model.step(h * (x != end_id)[:, None], x)  # a document's first token follows an end and an empty state
+            inside = x != end_id
+            h = step(h if inside.all() else h * inside[:, None], x)  # a document's first token follows an end and an empty state
             states[done:done + n] = h
             done += n
             x = grid[t, :n]
@@ -622,8 +686,8 @@ def _score(weights, vocabulary):
         voc = vocabulary.value
         model = Gru(voc.n_head + voc.n_bands, voc.n_out, voc.n_class).load(weights.value)
         for batch in batches:
-            for part in slices(batch, "ids", limit=(3 << 19) * np.dtype(voc.kind).itemsize):
-                ids = [np.frombuffer(x, voc.kind).astype(np.int64) for x in part.column("ids").to_pylist()]
+            for part in slices(batch, "ids", limit=(9 << 19) * np.dtype(voc.kind).itemsize):
+                ids = [np.frombuffer(x, voc.kind).astype(np.int32) for x in part.column("ids").to_pylist()]
                 n = np.array([len(x) for x in ids])
                 base, inner = (part.column(c).to_numpy() for c in ("base", "inner"))
                 yield pa.record_batch({
