@@ -600,3 +600,17 @@ def test_lm_words_in_bulk(monkeypatch):
     model = lm_score.Gru(9, 5, 2)
     h, x = r.normal(size=(6, lm_score.HIDDEN)).astype("f4"), r.integers(0, 9, 6)
     assert np.allclose(model.stepper()(h, x), model.step(h, x), atol=1e-6)
+
+
+@pytest.mark.parametrize("mean", [3, 40])
+def test_rows_are_sorted_alone(mean):
+    """Long rows need no sort under row numbers, which took most of the time of shingle sets and quality features."""
+    r = np.random.default_rng(2)
+    border = np.concatenate([[0], np.cumsum(r.integers(0, 2 * mean, 500))])
+    values = r.integers(0, 50, border[-1]).astype(np.uint64)
+    want = [sorted(values[a:b].tolist()) for a, b in zip(border, border[1:])]
+    got = textkit.sort_rows(values, border)
+    assert [got[a:b].tolist() for a, b in zip(border, border[1:])] == want
+    row = np.repeat(np.arange(500), np.diff(border))
+    assert quality._distinct(values, row, 500).tolist() == [len(set(w)) for w in want]
+    assert not len(textkit.sort_rows(values[:0], np.zeros(4, int)))

@@ -49,7 +49,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from vertimine.llm.graph import components, spanning_stars
-from vertimine.llm.textkit import U, Words, drop, group_starts, mix, ship, slices, whole_groups, windows, written
+from vertimine.llm.textkit import U, Words, drop, group_starts, mix, ship, slices, sort_rows, whole_groups, windows, written
 
 FLUSH_ROWS = 2_000_000
 
@@ -73,8 +73,9 @@ def shingle_sets(words: Words, n: int) -> tuple[np.ndarray, np.ndarray]:
     if not parts:
         return np.zeros(0, U), np.zeros(words.rows + 1, np.int64)
     h, r = np.concatenate(parts), np.concatenate(rows)
-    order = np.lexsort((h, r))
+    order = np.argsort(r, kind="stable")
     h, r = h[order], r[order]
+    h = sort_rows(h, np.searchsorted(r, np.arange(words.rows + 1)))
     new = np.ones(len(h), bool)
     new[1:] = (h[1:] != h[:-1]) | (r[1:] != r[:-1])
     h, r = h[new], r[new]
@@ -151,13 +152,14 @@ def _emit(n: int, similarity: str):
             k, doc = np.concatenate(keys), np.concatenate(docs)
             keys.clear()
             docs.clear()
-            order = np.lexsort((doc, k))
+            order = np.argsort(k)
             k, doc = k[order], doc[order]
             first = group_starts({"k": k}, ["k"])
-            lead = np.repeat(doc[first], np.diff([*first, len(k)]))
+            least = np.minimum.reduceat(doc, first)
+            lead = np.repeat(least, np.diff([*first, len(k)]))
             pairs = np.unique(np.stack([lead[doc > lead], doc[doc > lead]], axis=1), axis=0)
             spread = mix(pairs[:, 0].astype(U) * U(3) ^ mix(pairs[:, 1].astype(U)))
-            return pa.record_batch({"k": np.concatenate([k[first], spread]).view(np.int64), "a": np.concatenate([doc[first], pairs[:, 0]]), "b": np.concatenate([doc[first], pairs[:, 1]])})
+            return pa.record_batch({"k": np.concatenate([k[first], spread]).view(np.int64), "a": np.concatenate([least, pairs[:, 0]]), "b": np.concatenate([least, pairs[:, 1]])})
 
         for batch in batches:
             for part in slices(batch):

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import NON_BLANK, U, Words, at_most, ship, slices, windows
+from vertimine.llm.textkit import NON_BLANK, U, Words, at_most, ship, slices, sort_rows, windows
 
 CUT = 0.3
 KINDS = 8
@@ -45,11 +45,11 @@ def _ratio(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 def _distinct(values: np.ndarray, row: np.ndarray, rows: int) -> np.ndarray:
-    order = np.lexsort((values, row))
-    v, r = values[order], row[order]
+    """Different values of each row; row numbers ascend."""
+    v = sort_rows(values, np.searchsorted(row, np.arange(rows + 1)))
     new = np.ones(len(v), bool)
-    new[1:] = (v[1:] != v[:-1]) | (r[1:] != r[:-1])
-    return np.bincount(r[new], minlength=rows).astype(float)
+    new[1:] = (v[1:] != v[:-1]) | (row[1:] != row[:-1])
+    return np.bincount(row[new], minlength=rows).astype(float)
 
 
 def features(column: pa.Array) -> np.ndarray:

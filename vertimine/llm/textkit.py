@@ -155,6 +155,17 @@ def windows(words: np.ndarray, size: int, lane: int = 0) -> np.ndarray:
     return mix((total[size:] - total[:-size]) * powers(base, n - size + 1, True))
 
 
+def sort_rows(values: np.ndarray, border: np.ndarray) -> np.ndarray:
+    """A copy with each row's values ascending; a row lies between two borders. Rows are sorted one by one, which costs less than one sort under row numbers unless they are short."""
+    if len(values) < 16 * len(border):
+        return values[np.lexsort((values, np.repeat(np.arange(len(border) - 1), np.diff(border))))]
+    out = values.copy()
+    many = np.flatnonzero(np.diff(border) > 1)
+    for a, b in zip(border[many].tolist(), border[many + 1].tolist()):
+        out[a:b].sort()
+    return out
+
+
 def text_tag(words: Words) -> np.ndarray:
     """32 bits of each row's bytes: tells rows apart that repeat a doc_id."""
     out = np.zeros(words.rows, np.int64)
