@@ -1,6 +1,8 @@
 import hashlib
 import math
 import re
+import subprocess
+import sys
 import zlib
 from collections import Counter
 
@@ -614,3 +616,48 @@ def test_rows_are_sorted_alone(mean):
     row = np.repeat(np.arange(500), np.diff(border))
     assert quality._distinct(values, row, 500).tolist() == [len(set(w)) for w in want]
     assert not len(textkit.sort_rows(values[:0], np.zeros(4, int)))
+
+
+KEPT = """
+import re
+from pathlib import Path
+
+import numpy as np
+import pyarrow as pa
+
+from vertimine.llm import jaccard_join, sentencepiece
+
+
+class Shared:
+    value = Path(sentencepiece.MODEL).read_bytes()
+
+
+def held():
+    return sum(map(int, re.findall(r"Pss_Anon:\\\\s+(\\\\d+)", Path("/proc/self/smaps_rollup").read_text()))) / 1024
+
+
+kept = []
+for task in range(7):
+    rng = np.random.default_rng(task)
+    text = pa.array([" ".join(f"word{x:x}" for x in rng.integers(0, 1 << 40, 400)) for _ in range(250)])
+    rows = pa.record_batch({"doc_id": pa.array(range(250)), "text": text})
+    assert sum(b.num_rows for b in sentencepiece._code(Shared, 2, True)(iter([rows]))) == 250
+    assert sum(b.num_rows for b in jaccard_join._emit(5, "0.8")(iter([rows]))) > 250
+    kept.append(held())
+print(kept[-1] - kept[1], kept)
+"""
+
+
+def test_worker_keeps_no_memory_of_its_tasks():
+    """A Python worker serves task after task; what a tokenizer's threads had cached stayed with the worker, for each model a task had built."""
+    run = subprocess.run([sys.executable, "-c", KEPT.replace("\\\\", "\\")], capture_output=True, text=True, timeout=300)
+    assert not run.returncode, run.stderr
+    assert float(run.stdout.split()[0]) < 30, run.stdout
+
+
+def test_lean_sends_the_same_rows_in_pieces():
+    rows = 3 * textkit.SENT_ROWS + 5
+    given = [pa.record_batch({"a": np.arange(n)}) for n in (rows, 0, 7)]
+    got = list(textkit.lean(lambda batches: (b for b in batches))(iter(given)))
+    assert [b.num_rows for b in got] == [textkit.SENT_ROWS] * 3 + [5, 7]
+    assert pa.Table.from_batches(got).equals(pa.concat_tables([pa.Table.from_batches([b]) for b in given]).combine_chunks())

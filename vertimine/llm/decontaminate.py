@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import ALNUM, U, Words, ship, slices, windows, written
+from vertimine.llm.textkit import ALNUM, U, Words, lean, ship, slices, windows, written
 
 SHINGLE = 3
 SIEVE_BITS = 27
@@ -151,6 +151,7 @@ def _equal(words: Words, begin: int, block: Block, w: int) -> bool:
 
 
 def _judge(shared, with_text: bool):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         block = shared.value
         for batch in batches:
@@ -176,6 +177,7 @@ def _judge(shared, with_text: bool):
 def _count(tables: dict[int, np.ndarray]):
     """Occurrences of the shingles of a broadcast benchmark."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = {k: np.zeros(len(t), np.int64) for k, t in tables.items()}
         sieve = {k: _filter(t) for k, t in tables.items()}
@@ -242,6 +244,7 @@ def _joined(words: Words, a: int, b: int) -> str:
 def _window_rows(window: int):
     """The shingles of each window of a text, with the window's words (no word holds a line break)."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, limit=1 << 20):
@@ -278,6 +281,7 @@ def _passes(bits: np.ndarray, hashes: np.ndarray) -> np.ndarray:
 
 
 def _counts_through(sieve):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
         n = 0
@@ -308,6 +312,7 @@ def _counts_through(sieve):
 def _contexts(sieve, window: int):
     """Places of shingles that pass the bitmap, with the words that any window over them could have."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch):
@@ -350,6 +355,7 @@ def _by_shuffles(docs: DataFrame, items: DataFrame, window: int, with_text: bool
     return out.select("doc_id", *(["text"] if with_text else []), "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<string>")).alias("items"), *more)
 
 
+@lean
 def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for part in slices(batch):

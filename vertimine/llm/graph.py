@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import drop, written
+from vertimine.llm.textkit import drop, lean, written
 
 #: edges that one task turns into a forest at a time
 FOREST_EDGES = 1 << 20
@@ -28,6 +28,7 @@ def spanning_stars(pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return nodes, nodes[root]
 
 
+@lean
 def _forests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The edges of a task as stars that join as much; a star's smallest node has a loop."""
     held = [np.stack([b.column("hi").to_numpy(), b.column("lo").to_numpy()], axis=1) for b in batches if b.num_rows]

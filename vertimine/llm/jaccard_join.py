@@ -49,7 +49,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from vertimine.llm.graph import components, spanning_stars
-from vertimine.llm.textkit import U, Words, drop, group_starts, mix, ship, slices, sort_rows, whole_groups, windows, written
+from vertimine.llm.textkit import U, Words, drop, group_starts, lean, mix, ship, slices, sort_rows, whole_groups, windows, written
 
 FLUSH_ROWS = 2_000_000
 
@@ -126,7 +126,7 @@ def segment_keys(scheme: Scheme, h: np.ndarray, first: np.ndarray) -> Iterator[t
     for c in range(1, int(last.max(initial=0)) + 1):
         rows = np.flatnonzero((own <= c) & (last >= c) & (size > 0))
         m, sent = scheme.segments(c)
-        for some in np.array_split(rows, max(1, len(rows) * m >> 20)):
+        for some in np.array_split(rows, max(1, len(rows) * m >> 18)):
             if not len(some):
                 continue
             length = size[some]
@@ -144,6 +144,7 @@ def segment_keys(scheme: Scheme, h: np.ndarray, first: np.ndarray) -> Iterator[t
 
 
 def _emit(n: int, similarity: str):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scheme = Scheme(similarity)
         keys, docs, held = [], [], 0
@@ -153,11 +154,15 @@ def _emit(n: int, similarity: str):
             keys.clear()
             docs.clear()
             order = np.argsort(k)
-            k, doc = k[order], doc[order]
+            k = k[order]
+            doc = doc[order]
+            del order  # arrays of a whole flush go as soon as they have served
             first = group_starts({"k": k}, ["k"])
             least = np.minimum.reduceat(doc, first)
-            lead = np.repeat(least, np.diff([*first, len(k)]))
-            pairs = np.unique(np.stack([lead[doc > lead], doc[doc > lead]], axis=1), axis=0)
+            lead = np.repeat(least, np.diff(first, append=len(k)))
+            later = doc > lead
+            pairs = np.unique(np.stack([lead[later], doc[later]], axis=1), axis=0)
+            del doc, lead, later
             spread = mix(pairs[:, 0].astype(U) * U(3) ^ mix(pairs[:, 1].astype(U)))
             return pa.record_batch({"k": np.concatenate([k[first], spread]).view(np.int64), "a": np.concatenate([least, pairs[:, 0]]), "b": np.concatenate([least, pairs[:, 1]])})
 
@@ -178,11 +183,12 @@ def _emit(n: int, similarity: str):
     return run
 
 
+@lean
 def _stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Edges from the smallest id under a key to the others, and those that map tasks had found, as stars that join as much in each flush."""
     for got in whole_groups(batches, ["k"]):
         first = group_starts(got, ["k"])
-        lead = np.repeat(got["a"][first], np.diff([*first, len(got["k"])]))
+        lead = np.repeat(got["a"][first], np.diff(first, append=len(got["k"])))
         ready = got["a"] != got["b"]
         star = ~ready & (got["a"] != lead)
         pairs = np.stack([np.concatenate([got["a"][ready], lead[star]]), np.concatenate([got["b"][ready], got["b"][star]])], axis=1)
@@ -314,6 +320,7 @@ def link_block(sets: list[np.ndarray], owners: list[int], scheme: Scheme, labels
 
 
 def _sets(n: int):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch):
@@ -327,6 +334,7 @@ def _sets(n: int):
 
 
 def _verify(similarity: str):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scheme = Scheme(similarity)
         for got in whole_groups(batches, ["block", "pair"]):
@@ -349,6 +357,7 @@ def candidate_edges(docs: DataFrame, n: int, similarity: str) -> DataFrame:
 
 def _profile(n: int):
     """Set size, digest of the set, and parity bitmap of each row."""
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch):
@@ -366,6 +375,7 @@ def _profile(n: int):
 
 
 def _bins(similarity: str):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scheme = Scheme(similarity)
         for b in batches:
@@ -387,6 +397,7 @@ def _fold(maps: list[bytes]) -> np.ndarray:
 
 def _close(similarity: str):
     """Edges that join sets whose bitmaps allow a link, enough of them for the components."""
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scheme = Scheme(similarity)
         keys = ["block", "bin", "pair"]

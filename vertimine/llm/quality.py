@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import NON_BLANK, U, Words, at_most, ship, slices, sort_rows, windows
+from vertimine.llm.textkit import NON_BLANK, U, Words, at_most, lean, ship, slices, sort_rows, windows
 
 CUT = 0.3
 KINDS = 8
@@ -86,6 +86,7 @@ def features(column: pa.Array) -> np.ndarray:
 N_FEATURES = 3 * (KINDS + 7) + 5
 
 
+@lean
 def _measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for part in slices(batch):
@@ -134,6 +135,7 @@ class Ranking:
 
 
 def _score(shared, name: str):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch):
@@ -166,6 +168,7 @@ def score_documents(docs: DataFrame, ranking: Ranking, name: str = "score") -> D
 
 
 def _score_only(shared):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch):

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import ship, slices
+from vertimine.llm.textkit import lean, ship, slices
 
 MARKER = "▁"
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
@@ -123,9 +123,21 @@ def _hidden(i: int) -> str:
     return f" {i}"  # normalised text has no blank
 
 
+def normaliser(model: Model):
+    """The model's character map, extra blanks, dummy prefix and markers."""
+    from tokenizers import Regex, normalizers
+
+    steps = [normalizers.Precompiled(model.charsmap)] if model.charsmap else []
+    if model.drop_extra_blanks:
+        steps += [normalizers.Replace(Regex(f"^ +|[ {MARKER}]+$"), ""), normalizers.Replace(Regex(" {2,}"), " ")]
+    if model.dummy_prefix:
+        steps.append(normalizers.Prepend(" "))
+    return normalizers.Sequence([*steps, normalizers.Replace(" ", MARKER)])
+
+
 def build(model: Model, normalise: bool = True):
     """A tokenizers.Tokenizer with the model's behaviour on text without user-defined pieces."""
-    from tokenizers import Regex, Tokenizer, models, normalizers
+    from tokenizers import Tokenizer, models
 
     if not model.escape_blanks or model.blanks_at_end:
         raise ValueError("only models with escaped blanks before words")
@@ -139,18 +151,12 @@ def build(model: Model, normalise: bool = True):
             if kind == NORMAL:
                 pairs = [(p[:c], p[c:]) for c in range(1, len(p)) if p[:c] in vocab and p[c:] in vocab]
                 merges += [(-score, i, vocab[a], vocab[b], (a, b)) for a, b in pairs]
-        core = models.BPE(vocab, [m[-1] for m in sorted(merges)], unk_token=names[model.unk_id], fuse_unk=True, byte_fallback=model.byte_fallback)
+        core = models.BPE(vocab, [m[-1] for m in sorted(merges)], unk_token=names[model.unk_id], fuse_unk=True, byte_fallback=model.byte_fallback, cache_capacity=0)  # the library would keep its cache for as long as the process lives
     else:
         raise ValueError(f"model type {model.kind}")
     out = Tokenizer(core)
-    if not normalise:
-        return out
-    steps = [normalizers.Precompiled(model.charsmap)] if model.charsmap else []
-    if model.drop_extra_blanks:
-        steps += [normalizers.Replace(Regex(f"^ +|[ {MARKER}]+$"), ""), normalizers.Replace(Regex(" {2,}"), " ")]
-    if model.dummy_prefix:
-        steps.append(normalizers.Prepend(" "))
-    out.normalizer = normalizers.Sequence([*steps, normalizers.Replace(" ", MARKER)])
+    if normalise:
+        out.normalizer = normaliser(model)
     return out
 
 
@@ -161,7 +167,7 @@ class Codec:
         os.environ["RAYON_NUM_THREADS"] = str(threads)
         os.environ["TOKENIZERS_PARALLELISM"] = "true" if threads > 1 else "false"
         self.model = m = parse_model(data)
-        self.normalizer = build(m).normalizer
+        self.normalizer = normaliser(m)
         self.tokenizer = build(m, False)  # texts come normalised, pieces of text with their markers
         user = sorted((p for p, _, k in m.pieces if k == USER), key=lambda p: (-len(p), p))
         if any(m.charsmap and self.normalizer.normalize_str(p).removeprefix(MARKER) != p for p in user):
@@ -199,8 +205,8 @@ class Codec:
         if len(self.known) + len(new) > CACHE:
             self.known.clear()
             new = list({w for c in cut for w in c})
-        for k in range(0, len(new), 20_000):
-            for w, ids in zip(new[k:k + 20_000], self._encode(new[k:k + 20_000])):
+        for k in range(0, len(new), 4_000):
+            for w, ids in zip(new[k:k + 4_000], self._encode(new[k:k + 4_000])):
                 self.known[w] = ids.tobytes()
         return [self._one_unknown(np.frombuffer(b"".join(map(self.known.__getitem__, c)), np.int32)) for c in cut]
 
@@ -232,12 +238,13 @@ class Decoder:
 
 
 def _code(shared, threads: int, with_text: bool):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = Codec(shared.value, threads)
         back = Decoder(codec.model)
         is_byte = np.array([k == BYTE for _, _, k in codec.model.pieces])
         for batch in batches:
-            for part in slices(batch, limit=2 << 20):
+            for part in slices(batch, limit=1 << 20):
                 texts = [t or "" for t in part.column("text").to_pylist()]
                 ids = codec.encode(texts)
                 decoded = [back.decode(x) for x in ids]

@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from vertimine.llm.textkit import Words, group_starts, mix, ship, slices, text_tag, whole_groups, windows
+from vertimine.llm.textkit import Words, group_starts, lean, mix, ship, slices, text_tag, whole_groups, windows
 
 U = np.uint64
 LAST = (1 << 63) - 1
@@ -78,6 +78,7 @@ def _anchors(words: Words, hashes: np.ndarray, window: int) -> tuple[np.ndarray,
 
 
 def _emit_anchors(window: int):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
 
@@ -87,7 +88,7 @@ def _emit_anchors(window: int):
             order = np.lexsort((loc, doc, h))
             h, doc, loc = h[order], doc[order], loc[order]
             first = group_starts({"h": h}, ["h"])
-            size = np.diff([*first, len(h)])
+            size = np.diff(first, append=len(h))
             lead = np.repeat(doc[first], size)
             several = np.repeat(np.maximum.reduceat(doc, first) > doc[first], size)
             open_ = np.zeros(len(h), bool)
@@ -122,10 +123,11 @@ def _emit_anchors(window: int):
     return run
 
 
+@lean
 def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for got in whole_groups(batches, ["k"]):
         first = group_starts(got, ["k"])
-        size = np.repeat(np.diff([*first, len(got["k"])]), np.diff([*first, len(got["k"])]))
+        size = np.repeat(np.diff(first, append=len(got["k"])), np.diff(first, append=len(got["k"])))
         take = (size > 1) | (got["loc"] & 1 == 1)
         yield pa.record_batch({"doc": got["doc"][take], "loc": got["loc"][take]})
 
@@ -156,6 +158,7 @@ def _same_in_row(hashes: np.ndarray, row: np.ndarray, picked: np.ndarray) -> np.
 def _emit_windows(window: int):
     period, size, _ = _shape(window)
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
 
@@ -165,7 +168,7 @@ def _emit_windows(window: int):
             read = np.lexsort((loc, doc, b, a))
             a, b, doc, loc = a[read], b[read], doc[read], loc[read]
             first = group_starts({"a": a, "b": b}, ["a", "b"])
-            lead = np.repeat(doc[first], np.diff([*first, len(a)]))
+            lead = np.repeat(doc[first], np.diff(first, append=len(a)))
             open_ = np.zeros(len(a), bool)
             open_[first] = True
             open_[1:] |= (doc[1:] == lead[1:]) & ((loc[1:] ^ loc[:-1]) & 0x1FFFFFFFF != 0)
@@ -215,15 +218,17 @@ def _emit_windows(window: int):
     return run
 
 
+@lean
 def _later(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for got in whole_groups(batches, ["k", "k2"]):
         first = group_starts(got, ["k", "k2"])
-        lead = np.repeat(got["doc"][first], np.diff([*first, len(got["k"])]))
+        lead = np.repeat(got["doc"][first], np.diff(first, append=len(got["k"])))
         take = (got["doc"] > lead) | (got["loc"] & 1 == 1)
         yield pa.record_batch({"doc": got["doc"][take], "loc": got["loc"][take], "n": got["n"][take]})
 
 
 def _cut(window: int):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch):
@@ -260,6 +265,7 @@ def _cut(window: int):
     return run
 
 
+@lean
 def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         kept = [hashlib.sha256(x.encode()).hexdigest() for x in b.column("kept").to_pylist()]

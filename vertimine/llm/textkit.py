@@ -7,12 +7,14 @@ multiple of the slice (or of one document, if that is longer).
 
 from __future__ import annotations
 
+import ctypes
 import os
 import shutil
 import tempfile
 import uuid
 from collections.abc import Iterator
 from contextlib import contextmanager
+from functools import wraps
 
 import numpy as np
 import pyarrow as pa
@@ -22,6 +24,7 @@ from pyspark.sql import functions as F
 
 U = np.uint64
 SLICE_BYTES = 2 << 20
+SENT_ROWS = 1 << 16
 BLOCK = 1 << 15
 
 LOWER = np.arange(256, dtype=np.uint8)
@@ -206,6 +209,32 @@ def whole_groups(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator
         yield carry
 
 
+def give_back() -> None:
+    """Freed memory goes back to the system; an allocator would keep it for as long as the worker lives, and a worker serves all later tasks."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc has it
+    if trim:
+        trim(0)
+
+
+def lean(run):
+    """A task's function that hands on at most ``SENT_ROWS`` rows at once and gives freed memory back after larger batches and at its end."""
+    @wraps(run)
+    def out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        give_back()  # what the task before left when its last rows were sent
+        for batch in run(batches):
+            rows = batch.num_rows
+            for at in range(0, rows, SENT_ROWS):
+                yield batch.slice(at, SENT_ROWS)
+            if rows > SENT_ROWS:
+                batch = None
+                give_back()
+        batch = None
+        give_back()
+
+    return out
+
+
 def group_starts(columns: dict[str, np.ndarray], keys: list[str]) -> np.ndarray:
     n = len(columns[keys[0]])
     new = np.ones(n, bool)
