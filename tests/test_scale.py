@@ -6,6 +6,7 @@ from vertimine.operators import families as A
 from vertimine.operators.closed import mine_closed
 from vertimine.operators.frequent import class_baskets, mine_frequent
 from vertimine.operators.maximal import mine_maximal
+from vertimine.operators.metrics import family_sizes
 from vertimine.plans.workloads import baskets
 
 SMALL = "/root/testdata/sf0.001"
@@ -76,3 +77,29 @@ def test_expansion_mines_once(spark):
     kind = "itemset string, k int, support long"
     result = spark.createDataFrame([("a|b|c", 3, 2)], kind).groupBy("k").applyInPandas(count, kind)
     assert rows(A.expand_closed(result)) == {k: 2 for k in ("a", "b", "c", "a|b", "a|c", "b|c", "a|b|c")} and made.value == 1
+
+
+def test_many_items_stay_off_the_driver(spark, monkeypatch):
+    """More than the literals of a plan are ranked in a written table: neither collected nor sent with each plan."""
+    held = {t: [f"x{t // 3}"] for t in range(60)} | {100 + t: "abc" for t in range(3)} | {200 + t: "bcd" for t in range(4)} | {300 + t: ["c", f"x{t}"] for t in range(9)}
+    long = table(spark, held)
+    orders = {o: E.encode(long, 3, o) for o in E.ORDERS}
+    of = lambda e: (e.n, e.need, e.size, e.total, e.items, e.supports, sorted(map(tuple, E.frequent_pairs(e).collect())))
+    want = {o: of(e) for o, e in orders.items()}
+    results = [rows(mine(long, 3)) for mine in (mine_frequent, mine_closed, mine_maximal)]
+    sizes = {tuple(r) for r in family_sizes(long, 3).collect()}
+    taken, whole = [], type(long).toArrow
+
+    def watched(df):
+        taken.append(whole(df))
+        return taken[-1]
+
+    monkeypatch.setattr(E, "LITERAL_ITEMS", 2)
+    monkeypatch.setattr(type(long), "toArrow", watched)
+    monkeypatch.setattr(E, "_table", None)  # no plan holds the names
+    for broadcast in (E.BROADCAST_ITEMS, 2):
+        monkeypatch.setattr(E, "BROADCAST_ITEMS", broadcast)
+        assert [rows(mine(long, 3)) for mine in (mine_frequent, mine_closed, mine_maximal)] == results
+        assert {tuple(r) for r in family_sizes(long, 3).collect()} == sizes
+    assert max(t.num_rows for t in taken) <= 3
+    assert {o: of(E.encode(long, 3, o)) for o in E.ORDERS} == want
