@@ -103,3 +103,14 @@ def test_many_items_stay_off_the_driver(spark, monkeypatch):
         assert {tuple(r) for r in family_sizes(long, 3).collect()} == sizes
     assert max(t.num_rows for t in taken) <= 3
     assert {o: of(E.encode(long, 3, o)) for o in E.ORDERS} == want
+
+
+def test_many_items_are_ordered_by_class_size_once(spark, monkeypatch):
+    """Pairs and baskets come over to the new ranks, as they do for few items, instead of being counted and grouped again."""
+    long = table(spark, {t: [f"x{t // 3}"] for t in range(60)} | {100 + t: "abc" for t in range(3)} | {200 + t: "bcd" for t in range(4)})
+    want = rows(mine_maximal(long, 3, physical="class_tasks"))
+    monkeypatch.setattr(E, "LITERAL_ITEMS", 2)
+    e = E.encode(long, 3, "class_size")
+    assert e.f2 is not None and e.held is None
+    assert {(tuple(e.items[i] for i in r["items"]), r.n) for r in E.paired_baskets(e).collect()} == {(tuple(sorted(s, key=e.items.index)), n) for s, n in (("abc", 3), ("bcd", 4))}
+    assert rows(mine_maximal(long, 3)) == want == {f"x{k}": 3 for k in range(20)} | {"a|b|c": 3, "b|c|d": 4}
