@@ -114,3 +114,21 @@ def test_many_items_are_ordered_by_class_size_once(spark, monkeypatch):
     assert e.f2 is not None and e.held is None
     assert {(tuple(e.items[i] for i in r["items"]), r.n) for r in E.paired_baskets(e).collect()} == {(tuple(sorted(s, key=e.items.index)), n) for s, n in (("abc", 3), ("bcd", 4))}
     assert rows(mine_maximal(long, 3)) == want == {f"x{k}": 3 for k in range(20)} | {"a|b|c": 3, "b|c|d": 4}
+
+
+def test_candidates_are_made_once(spark):
+    """Both sides of the comparison of candidates ran the class tasks anew."""
+    from vertimine.operators.closed import keep_closed
+    from vertimine.operators.maximal import antichain
+
+    kind = "ranks array<int>, support long"
+    found = spark.createDataFrame([([1, 2], 2), ([1], 2), ([3], 5)], kind)
+    made = spark.sparkContext.accumulator(0)
+
+    def count(pdf):
+        made.add(len(pdf))
+        return pdf
+
+    for runs, last in enumerate((antichain, lambda c: keep_closed(c, ["support"])), 1):
+        assert {tuple(r.ranks) for r in last(found.groupBy("support").applyInPandas(count, kind)).collect()} == {(1, 2), (3,)}
+        assert made.value == 3 * runs
